@@ -25,7 +25,7 @@ U = np.uint64
 #: Units that are hashed at a time; longer texts are taken in overlapping stretches.
 STRETCH = 1 << 20
 #: Contents that are compared with each other in one group; larger groups are dealt out and meet by window hashes.
-GROUP = 250
+GROUP = 500
 BASES = (U(0x9E3779B97F4A7C15), U(0xD6E8FEB86659FD93))
 
 
@@ -79,7 +79,7 @@ class Shape:
         return self.window - self.gram + 1
 
 
-BYTES = Shape(400, 160, 121, False)
+BYTES = Shape(400, 160, 41, False)
 WORDS = Shape(35, 8, 14, True)
 
 
@@ -248,8 +248,13 @@ def repeated_windows(texts: DataFrame, shape: Shape, compare: Compare, group: in
         for batch in batches:
             data = [t.encode("utf-8", "surrogatepass") for t in batch["text"]]
             h1, h2, n = (batch[c].to_numpy() for c in ("h1", "h2", "n"))
-            for text, cuts in runs_of(shape, data, False):
-                yield pd.DataFrame({"gram": cuts.gram.view(np.int64), "h1": h1[text], "h2": h2[text], "n": n[text]})
+            for text, cuts in runs_of(shape, data, False):  # a gram counts once for a text of the lot, as often as it occurs
+                order = np.lexsort((cuts.gram, text))
+                gram, text = cuts.gram[order], text[order]
+                first = np.flatnonzero(np.concatenate(([True], (gram[1:] != gram[:-1]) | (text[1:] != text[:-1]))))
+                times = np.diff(np.append(first, len(gram))) * n[text[first]]
+                gram, text = gram[first], text[first]
+                yield pd.DataFrame({"gram": gram.view(np.int64), "h1": h1[text], "h2": h2[text], "n": np.minimum(times, 2).astype(np.int32)})
 
     seen = written(texts.mapInPandas(grams, "gram long, h1 long, h2 long, n int"), "grams")
     often = seen.groupBy("gram").agg(F.sum("n").alias("n")).filter(F.col("n") > 1).select("gram")
