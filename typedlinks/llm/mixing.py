@@ -7,7 +7,7 @@ import heapq
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import PREFIX, SPACES, text_or_empty, with_stream_position
+from .common import PREFIX, SPACES, text_or_empty, with_stream_position, written
 
 P = PREFIX
 #: Weights that sources take in turn, by code point.
@@ -133,7 +133,7 @@ def mix_digest(docs: DataFrame, seed: int = 42) -> DataFrame:
     """doc_id, size, source_size, target, taken of every row."""
     key = F.xxhash64("doc_id", "source", P + "text")
     slim = docs.select("doc_id", "source", word_count(F.col("text")).alias(P + "n"), F.xxhash64(text_or_empty()).alias(P + "text"))
-    return mixed(slim, F.col(P + "n"), seed, key=key).select("doc_id", "size", "source_size", "target", "taken")
+    return mixed(written(slim, "sizes"), F.col(P + "n"), seed, key=key).select("doc_id", "size", "source_size", "target", "taken")
 
 
 def copies_of_mix(docs: DataFrame, seed: int = 42) -> DataFrame:
