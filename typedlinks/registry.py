@@ -1,6 +1,1090 @@
-"""Queries of the engine and their SQL."""
+"""Queries of the engine and, where SQL can say the same, their DuckDB SQL."""
 
 from __future__ import annotations
 
-QUERIES: dict = {}
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from . import workloads as W
+from .functions import vec
+from .operators import baselines, geometry, loop, measures, mixture
+from .operators.loop import MutualRefiner
+from .operators.network import Network, between, choose_target
+from .operators.rank import AuthorityRanker, HubAuthorityRanker, SimpleRanker, TypedPopularityRanker, WalkRanker, global_shares, one_cluster, propagate
+from .plans import oracle as Q
+from .sources import synth
+from .sources.store import cut
+from .streaming import links as S
+
+Query = Callable[[SparkSession, str], DataFrame]
+QUERIES: dict[str, Query] = {}
 ORACLE_SQL: dict[str, str] = {}
+K = 3
+
+
+def query(sql: str | None = None, name: str | None = None) -> Callable[[Query], Query]:
+    def keep(f: Query) -> Query:
+        key = name or f.__name__
+        QUERIES[key] = f
+        if sql is not None:
+            ORACLE_SQL[key] = sql
+        return f
+
+    return keep
+
+
+T = W.table
+
+# --- networks in SQL
+
+SP = "SELECT l_suppkey AS x, l_partkey AS y, COUNT(*) AS w FROM lineitem GROUP BY 1, 2"
+TOKENS = "SELECT source || '|' || lang AS grp, lang, doc_id, UNNEST(regexp_extract_all(lower(text), '[a-zà-öø-ÿ]+')) AS word FROM documents"
+DW = f"SELECT grp AS x, word AS y, COUNT(*) AS w FROM ({TOKENS}) GROUP BY 1, 2"
+PEERS = "SELECT a.l_partkey AS y1, b.l_partkey AS y2, COUNT(*) AS w FROM (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem) a JOIN (SELECT DISTINCT l_orderkey, l_partkey FROM lineitem) b ON a.l_orderkey = b.l_orderkey AND a.l_partkey <> b.l_partkey GROUP BY 1, 2"
+SUPPLIER_PEERS = PEERS.replace("partkey", "suppkey")
+HREF = "SELECT page_id AS x, href AS y, COUNT(*) AS w FROM (SELECT page_id, UNNEST(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages) GROUP BY 1, 2"
+EU = "SELECT event_type AS x, user_id AS y, COUNT(*) AS w FROM events GROUP BY 1, 2"
+GROUP_START = "SELECT x, (CAST(replace(split_part(x, '|', 1), 'src', '') AS INT) + ascii(split_part(x, '|', 2))) % {k} AS k FROM (SELECT DISTINCT x FROM {links})"
+
+
+def sp(spark: SparkSession, d: str) -> Network:
+    return Network(cut(W.supplier_part(spark, d).links, "links")).counted()
+
+
+def dw(spark: SparkSession, d: str) -> Network:
+    return Network(cut(W.group_word(spark, d).links, "links")).counted()
+
+
+def modulo(net: Network, k: int = K) -> DataFrame:
+    return loop.initial_labels(net, k, "modulo")
+
+
+def rounded(df: DataFrame, *cols: str, digits: int = 6) -> DataFrame:
+    return df.withColumns({c: F.round(c, digits) for c in cols})
+
+
+# --- networks
+
+
+@query(SP)
+def sp_links(spark, d):
+    return W.supplier_part(spark, d).links
+
+
+@query("SELECT l_suppkey AS x, l_partkey AS y, COUNT(*) AS w FROM lineitem WHERE l_shipdate >= TIMESTAMP '1994-01-01' AND l_shipdate < TIMESTAMP '1996-01-01' GROUP BY 1, 2")
+def sp_links_in_range(spark, d):
+    return Network.from_observations(between(T(spark, d, "lineitem"), "l_shipdate", "1994-01-01", "1996-01-01"), "l_suppkey", "l_partkey").links
+
+
+@query(PEERS)
+def sp_part_peers(spark, d):
+    return W.part_peers(spark, d)
+
+
+@query(SUPPLIER_PEERS)
+def sp_supplier_links(spark, d):
+    return W.supplier_peers(spark, d)
+
+
+@query(DW)
+def dw_links(spark, d):
+    return W.group_word(spark, d).links
+
+
+@query(HREF)
+def ph_links(spark, d):
+    return W.page_href(spark, d).links
+
+
+@query(EU)
+def eu_links(spark, d):
+    return W.event_user(spark, d).links
+
+
+@query(f"SELECT y AS x, x AS y, w FROM ({EU})")
+def eu_transposed(spark, d):
+    return W.event_user(spark, d).transpose().links
+
+
+@query(f"SELECT x, CAST(SUM(w) AS BIGINT) AS degree, COUNT(*) AS n_links FROM ({SP}) GROUP BY 1")
+def sp_degrees(spark, d):
+    return W.supplier_part(spark, d).degrees("x")
+
+
+@query(f"SELECT COUNT(DISTINCT x) AS m, COUNT(DISTINCT y) AS n, COUNT(*) AS links, CAST(SUM(w) AS BIGINT) AS weight, ROUND(COUNT(*) / COUNT(DISTINCT x), 6) AS links_per_target, ROUND(SUM(w) / COUNT(DISTINCT x), 6) AS weight_per_target, ROUND(COUNT(*) / (COUNT(DISTINCT x) * COUNT(DISTINCT y)), 6) AS density FROM ({SP})")
+def sp_stats(spark, d):
+    return rounded(W.supplier_part(spark, d).stats(), "links_per_target", "weight_per_target", "density")
+
+
+@query("SELECT 'l_suppkey' AS a, 'l_partkey' AS b, COUNT(DISTINCT l_suppkey) AS n_a, COUNT(DISTINCT l_partkey) AS n_b, CASE WHEN COUNT(DISTINCT l_partkey) < COUNT(DISTINCT l_suppkey) THEN 'l_partkey' ELSE 'l_suppkey' END AS target FROM lineitem UNION ALL SELECT 'page_id', 'href', COUNT(DISTINCT page_id), COUNT(DISTINCT href), CASE WHEN COUNT(DISTINCT href) < COUNT(DISTINCT page_id) THEN 'href' ELSE 'page_id' END FROM (SELECT page_id, UNNEST(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages)")
+def target_choice_all(spark, d):
+    return choose_target(T(spark, d, "lineitem"), "l_suppkey", "l_partkey").unionByName(choose_target(W.hrefs(T(spark, d, "pages"), "page_id"), "page_id", "href"))
+
+
+@query(f"WITH l AS ({SP}), t AS (SELECT y FROM l GROUP BY y ORDER BY SUM(w) DESC, y LIMIT 50) SELECT l.* FROM l JOIN t USING (y)")
+def sp_top_attributes(spark, d):
+    return W.supplier_part(spark, d).top_attributes(50).links.select("x", "y", "w")
+
+
+@query(f"WITH l AS ({SP}), s AS (SELECT y, SUM(w) AS d FROM l GROUP BY y), q AS (SELECT quantile_disc(d, 0.5) AS cut FROM s) SELECT l.x, l.y, l.w FROM l JOIN s USING (y), q WHERE s.d >= q.cut")
+def sp_pruned_attributes(spark, d):
+    return W.supplier_part(spark, d).prune_attributes(0.5).links.select("x", "y", "w")
+
+
+@query(f"SELECT x, y, w * CASE WHEN x % 2 = 0 THEN 2.5 ELSE 1 END::DOUBLE AS w FROM ({SP})")
+def sp_reweighted(spark, d):
+    rule = T(spark, d, "supplier").select(F.col("s_suppkey").alias("x")).filter("x % 2 = 0").withColumn("factor", F.lit(2.5))
+    out = W.supplier_part(spark, d).reweight(rule=rule).links
+    return out.select("x", "y", F.col("w").cast("double").alias("w"))
+
+
+@query(f"SELECT x, y, w FROM ({SP}) WHERE x % {K} = 0")
+def sp_induced_cluster0(spark, d):
+    net = W.supplier_part(spark, d)
+    return net.induced(modulo(net), 0).links.select("x", "y", "w")
+
+
+@query(f"SELECT x, y, w, CAST(x % {K} AS INT) AS k FROM ({SP})")
+def sp_labelled(spark, d):
+    net = W.supplier_part(spark, d)
+    return net.labelled(modulo(net)).select("x", "y", "w", "k")
+
+
+@query(f"SELECT y, CAST(COUNT(*) AS BIGINT) AS n, CAST(SUM(w) AS BIGINT) AS w FROM ({SP}) GROUP BY y")
+def adjacency_sizes(spark, d):
+    adj = W.supplier_part(spark, d).adjacency(chunk=16)
+    return adj.select("y", F.size("adj").alias("n"), F.aggregate("adj", F.lit(0).cast("long"), lambda s, e: s + e["w"]).alias("w")).groupBy("y").agg(F.sum("n").alias("n"), F.sum("w").alias("w"))
+
+
+@query(f"SELECT t AS node, COUNT(*) AS n FROM (SELECT 'part' AS t, p_partkey AS id FROM part UNION ALL SELECT 'supplier', s_suppkey FROM supplier) o WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE (t = 'part' AND l_partkey = id) OR (t = 'supplier' AND l_suppkey = id)) GROUP BY 1")
+def isolated_objects(spark, d):
+    parts = T(spark, d, "part").select(F.lit("part").alias("node"), F.col("p_partkey").alias("id")).join(T(spark, d, "lineitem").select(F.col("l_partkey").alias("id")), "id", "left_anti")
+    supp = T(spark, d, "supplier").select(F.lit("supplier").alias("node"), F.col("s_suppkey").alias("id")).join(T(spark, d, "lineitem").select(F.col("l_suppkey").alias("id")), "id", "left_anti")
+    return parts.unionByName(supp).groupBy("node").agg(F.count(F.lit(1)).alias("n"))
+
+
+# --- rankings
+
+
+@query(f"SELECT x, ROUND(SUM(w) / (SELECT SUM(w) FROM ({SP})), 6) AS score FROM ({SP}) GROUP BY x")
+def simple_rank_suppliers(spark, d):
+    return rounded(global_shares(W.supplier_part(spark, d), "x"), "score")
+
+
+@query(f"SELECT y, ROUND(SUM(w) / (SELECT SUM(w) FROM ({SP})), 6) AS score FROM ({SP}) GROUP BY y")
+def simple_rank_parts(spark, d):
+    return rounded(global_shares(W.supplier_part(spark, d), "y"), "score")
+
+
+@query(f"SELECT y, ROUND(SUM(w) / (SELECT SUM(w) FROM ({DW})), 6) AS score FROM ({DW}) GROUP BY y")
+def dw_simple_rank_words(spark, d):
+    return rounded(global_shares(W.group_word(spark, d), "y"), "score")
+
+
+def chain(links: str, k: int = K, start: str | None = None) -> tuple[Q.Chain, str, str]:
+    c = Q.Chain()
+    name = c.add(links, "links")
+    lab = c.add(GROUP_START.format(k=k, links=name), "start") if start == "group" else Q.modulo_labels(c, name, k)
+    return c, name, lab
+
+
+def _simple_sql(links: str, what: str, start: str | None = None) -> str:
+    c, net, lab = chain(links, K, start)
+    pky = Q.simple_rank(c, net, lab)
+    if what == "pky":
+        return c.select(f"SELECT y, CAST(k AS INT) AS k, ROUND(p, 6) AS score FROM {pky} WHERE ROUND(p, 6) > 0")
+    if what == "rin":
+        return c.select(f"SELECT x, CAST(k AS INT) AS k, ROUND(p, 6) AS score FROM {Q.within(c, net, lab)}")
+    return c.select(f"SELECT x, CAST(k AS INT) AS k, ROUND(p, 6) AS score FROM {Q.propagate(c, net, pky, K)}")
+
+
+def positive(rows: DataFrame) -> DataFrame:
+    return rows.filter(F.col("score") > 0)
+
+
+@query(_simple_sql(SP, "pky"))
+def cond_rank_parts(spark, d):
+    net = sp(spark, d)
+    return positive(vec.to_rows(SimpleRanker().rank(net, modulo(net), K).pky, "y", K))
+
+
+@query(_simple_sql(SP, "rin"))
+def within_rank_suppliers(spark, d):
+    net = sp(spark, d)
+    return rounded(SimpleRanker().rank(net, modulo(net), K).rin, "score")
+
+
+@query(_simple_sql(SP, "pkx"))
+def propagated_rank_suppliers(spark, d):
+    net = sp(spark, d)
+    return vec.to_rows(propagate(net, SimpleRanker().rank(net, modulo(net), K).pky, K), "x", K)
+
+
+@query(_simple_sql(DW, "pky", "group"))
+def cond_rank_words(spark, d):
+    net = dw(spark, d)
+    return positive(vec.to_rows(SimpleRanker().rank(net, W.language_start(net, K), K).pky, "y", K))
+
+
+@query(_simple_sql(DW, "rin", "group"))
+def within_rank_groups(spark, d):
+    net = dw(spark, d)
+    return rounded(SimpleRanker().rank(net, W.language_start(net, K), K).rin, "score")
+
+
+@query(_simple_sql(DW, "pkx", "group"))
+def propagated_rank_groups(spark, d):
+    net = dw(spark, d)
+    return vec.to_rows(propagate(net, SimpleRanker().rank(net, W.language_start(net, K), K).pky, K), "x", K)
+
+
+def _authority_sql(k: int, alpha: float, rounds: int, what: str, start: str = "uniform") -> str:
+    c = Q.Chain()
+    net, peers = c.add(SP, "links"), c.add(PEERS, "peers")
+    lab = Q.modulo_labels(c, net, k)
+    pky, rin = Q.authority(c, net, lab, k, alpha, rounds, peers, start)
+    key, table = ("y", pky) if what == "y" else ("x", rin)
+    return c.select(f"SELECT {key}, CAST(k AS INT) AS k, ROUND(p, 6) AS score FROM {table} WHERE ROUND(p, 6) > 0")
+
+
+def authority(spark, d, k: int, alpha: float, rounds: int, what: str, start: str = "uniform") -> DataFrame:
+    net = sp(spark, d).with_peers(cut(W.part_peers(spark, d), "peers"))
+    ranks = AuthorityRanker(alpha, rounds, start=start).rank(net, modulo(net, k) if k > 1 else one_cluster(net), k)
+    return positive(vec.to_rows(ranks.pky, "y", k) if what == "y" else rounded(ranks.rin, "score"))
+
+
+@query(_authority_sql(1, 0.95, 5, "x"))
+def authority_global_suppliers_r5(spark, d):
+    return authority(spark, d, 1, 0.95, 5, "x")
+
+
+@query(_authority_sql(1, 0.95, 5, "y"))
+def authority_global_parts_r5(spark, d):
+    return authority(spark, d, 1, 0.95, 5, "y")
+
+
+@query(_authority_sql(1, 1.0, 5, "y"))
+def authority_alpha1_r5(spark, d):
+    return authority(spark, d, 1, 1.0, 5, "y")
+
+
+@query(_authority_sql(K, 0.95, 3, "y"))
+def authority_cond_parts_r3(spark, d):
+    return authority(spark, d, K, 0.95, 3, "y")
+
+
+@query(_authority_sql(K, 0.95, 3, "x", "simple"))
+def authority_warm_r3(spark, d):
+    return authority(spark, d, K, 0.95, 3, "x", "simple")
+
+
+def _hub_sql(rounds: int) -> str:
+    c = Q.Chain()
+    net = c.add(SP, "links")
+    ry = c.add(f"SELECT y, 1 / SQRT(COUNT(*) OVER ()) AS p FROM (SELECT DISTINCT y FROM {net})")
+    rx = ""
+    for _ in range(rounds):
+        rx = c.add(f"SELECT x, s / SQRT(SUM(s * s) OVER ()) AS p FROM (SELECT l.x, SUM(l.w * r.p) AS s FROM {net} l JOIN {ry} r USING (y) GROUP BY 1)")
+        ry = c.add(f"SELECT y, s / SQRT(SUM(s * s) OVER ()) AS p FROM (SELECT l.y, SUM(l.w * r.p) AS s FROM {net} l JOIN {rx} r USING (x) GROUP BY 1)")
+    return c.select(f"SELECT y, ROUND(p, 6) AS score FROM {ry}")
+
+
+@query(_hub_sql(5))
+def hub_authority_r5(spark, d):
+    return rounded(HubAuthorityRanker(5, 2).scores(sp(spark, d))[1], "score")
+
+
+def _walk_sql(edges: str, rounds: int, damping: float, seeds: str | None = None) -> str:
+    c = Q.Chain()
+    e = c.add(edges, "edges")
+    nodes = c.add(f"SELECT src AS id FROM {e} UNION SELECT dst FROM {e}", "nodes")
+    jump = c.add(f"SELECT id, 1.0 / COUNT(*) OVER () AS j FROM {nodes}" if seeds is None else f"SELECT n.id, CASE WHEN s.id IS NULL THEN 0.0 ELSE 1.0 END / SUM(CASE WHEN s.id IS NULL THEN 0.0 ELSE 1.0 END) OVER () AS j FROM {nodes} n LEFT JOIN ({seeds}) s ON s.id = n.id", "jump")
+    share = c.add(f"SELECT src, dst, w / SUM(w) OVER (PARTITION BY src) AS s FROM {e}", "share")
+    state = c.add(f"SELECT id, j AS p FROM {jump}")
+    for _ in range(rounds):
+        inflow = c.add(f"SELECT t.dst AS id, SUM(t.s * r.p) AS i FROM {share} t JOIN {state} r ON r.id = t.src GROUP BY 1")
+        state = c.add(f"SELECT j.id, {damping} * COALESCE(f.i, 0) + (1 - {damping} * (SELECT COALESCE(SUM(i), 0) FROM {inflow})) * j.j AS p FROM {jump} j LEFT JOIN {inflow} f ON f.id = j.id")
+    return c.select(f"SELECT id, ROUND(p, 6) AS score FROM {state}")
+
+
+@query(_walk_sql(PEERS.replace("AS y1", "AS src").replace("AS y2", "AS dst"), 5, 0.85))
+def walk_rank_parts_r5(spark, d):
+    edges = cut(W.part_peers(spark, d).withColumnsRenamed({"y1": "src", "y2": "dst"}), "edges")
+    return rounded(WalkRanker(0.85, 5).scores(edges), "score")
+
+
+_DOC_WORD = f"SELECT 'd' || doc_id AS src, 'w' || word AS dst, COUNT(*) AS w FROM ({TOKENS}) GROUP BY 1, 2"
+
+
+@query(_walk_sql(f"SELECT * FROM ({_DOC_WORD}) UNION ALL SELECT dst, src, w FROM ({_DOC_WORD})", 3, 0.85, "SELECT DISTINCT 'd' || doc_id AS id FROM labels WHERE quality = 1 AND toxic = 0"))
+def trust_rank_words_r3(spark, d):
+    return rounded(W.junk_resistant(spark, d, 3)[1], "score")
+
+
+def _typed_sql(rounds: int) -> str:
+    c = Q.Chain()
+    one = "SELECT 'supplier' AS st, CAST(l_suppkey AS VARCHAR) AS s, 'part' AS dt, CAST(l_partkey AS VARCHAR) AS d, COUNT(*) AS w FROM lineitem GROUP BY ALL UNION ALL SELECT 'supplier', CAST(l_suppkey AS VARCHAR), 'customer', CAST(o_custkey AS VARCHAR), COUNT(*) FROM lineitem JOIN orders ON o_orderkey = l_orderkey GROUP BY ALL"
+    e = c.add(f"SELECT * FROM ({one}) UNION ALL SELECT dt, d, st, s, w FROM ({one})", "edges")
+    f = c.add("SELECT * FROM (VALUES ('supplier', 'part', 1.0), ('supplier', 'customer', 1.0), ('part', 'supplier', 0.7), ('customer', 'supplier', 0.3)) v(st, dt, f)", "factors")
+    share = c.add(f"SELECT st, s, dt, d, f.f * w / SUM(w) OVER (PARTITION BY st, s, dt) AS v FROM {e} JOIN {f} f USING (st, dt)", "share")
+    state = c.add(f"SELECT t AS type, i AS id, 1.0 / COUNT(*) OVER (PARTITION BY t) AS p FROM (SELECT st AS t, s AS i FROM {e} UNION SELECT dt, d FROM {e})")
+    for _ in range(rounds):
+        state = c.add(f"SELECT type, id, v / SUM(v) OVER (PARTITION BY type) AS p FROM (SELECT h.dt AS type, h.d AS id, SUM(h.v * r.p) AS v FROM {share} h JOIN {state} r ON r.type = h.st AND r.id = h.s GROUP BY 1, 2)")
+    return c.select(f"SELECT type, id, ROUND(p, 6) AS score FROM {state}")
+
+
+@query(_typed_sql(3))
+def typed_popularity_r3(spark, d):
+    return rounded(W.typed_popularity(spark, d, 3), "score")
+
+
+# --- mixture and geometry on the first round of supplier-part
+
+
+def _first(em_rounds: int = 5) -> tuple[Q.Chain, str, Q.Steps, str]:
+    c, net, lab = chain(SP)
+    new, steps = Q.refine(c, [net], K, 1, lab, em_rounds)
+    return c, net, steps[0], new
+
+
+def first(spark, d):
+    net = sp(spark, d)
+    lab = modulo(net)
+    pky = cut(SimpleRanker().rank(net, lab, K).pky, "pky")
+    return net, lab, pky, cut(propagate(net, pky, K), "pkx")
+
+
+def _sql_of(what: str) -> str:
+    c, net, s, new = _first()
+    if what == "posterior":
+        return c.select(f"SELECT x, y, CAST(w AS DOUBLE) AS w, CAST(k AS INT) AS k, ROUND(p, 6) AS score FROM {Q.posterior(c, s.both, s.priors[0])} WHERE ROUND(p, 6) > 0")
+    if what.startswith("prior"):
+        return c.select(f"SELECT CAST(k AS INT) AS k, ROUND(p, 6) AS prior FROM {s.priors[int(what[5:])]}")
+    if what == "loglik":
+        parts = []
+        for r, u in enumerate(s.priors):
+            post = Q.posterior(c, s.both, u)
+            parts.append(f"SELECT CAST({r} AS INT) AS em_round, ROUND(SUM(w * LN(z)), 3) AS loglik FROM (SELECT DISTINCT x, y, w, z FROM {post})")
+        return c.select(" UNION ALL ".join(parts))
+    if what == "q":
+        post = Q.posterior(c, s.both, s.priors[0])
+        return c.select(f"SELECT ROUND(SUM(t.w * t.p * (LN(u.p) + LN(j.a))), 3) AS q_value FROM {post} t JOIN {s.both} j USING (x, y, k) JOIN {s.priors[1]} u USING (k)")
+    if what == "coef":
+        return c.select(f"SELECT x, CAST(k AS INT) AS k, ROUND(v, 6) AS score FROM {s.coef}")
+    if what == "uniform":
+        return c.select(f"SELECT x, CAST(k AS INT) AS k, ROUND(v, 6) AS score FROM {Q.coefficients(c, s.pkx, s.priors[0], K)}")
+    if what == "explain":
+        return c.select(f"SELECT p.y, ROUND(SUM(f.v * p.p), 6) AS score FROM {s.pky} p JOIN {s.coef} f ON f.k = p.k AND f.x = 0 GROUP BY 1")
+    if what == "centres":
+        return c.select(f"SELECT CAST(c AS INT) AS k, CAST(k AS INT) AS dim, ROUND(v, 6) AS centre FROM {s.centre}")
+    if what == "distances":
+        return c.select(f"SELECT x, CAST(c AS INT) AS k, ROUND(ABS(d), 6) AS distance FROM {s.dist}")
+    if what == "assignment":
+        return c.select(f"SELECT x, CAST(k AS INT) AS k FROM {new}")
+    if what == "change":
+        return c.select(f"SELECT ROUND(AVG(CASE WHEN n.k <> o.k THEN 1.0 ELSE 0.0 END), 6) AS change_ratio FROM {new} n JOIN {s.lab} o USING (x)")
+    if what == "overlap":
+        return c.select(f"SELECT CAST(a.k AS INT) AS i, CAST(b.k AS INT) AS j, ROUND(SUM(a.p * b.p) / ANY_VALUE(SQRT(na.n * nb.n)), 6) AS cosine FROM {s.pky} a JOIN {s.pky} b ON a.y = b.y AND a.k < b.k JOIN (SELECT k, SUM(p * p) AS n FROM {s.pky} GROUP BY k) na ON na.k = a.k JOIN (SELECT k, SUM(p * p) AS n FROM {s.pky} GROUP BY k) nb ON nb.k = b.k GROUP BY 1, 2")
+    return c.select(f"SELECT x, CAST(k AS INT) AS k FROM (SELECT x, k, ROW_NUMBER() OVER (PARTITION BY x ORDER BY ROUND(v, 9) DESC, k) AS r FROM {s.coef}) WHERE r = 1")
+
+
+@query(_sql_of("posterior"))
+def link_posterior(spark, d):
+    net, _, pky, pkx = first(spark, d)
+    post = mixture.link_posterior(net, pkx, pky, [1 / K] * K)
+    parts = F.array(*(F.struct(F.lit(i).alias("k"), F.round(f"p{i}", 6).alias("score")) for i in range(K)))
+    return positive(post.select("x", "y", "w", F.explode(parts).alias("e")).select("x", "y", "w", "e.k", "e.score"))
+
+
+def prior_table(spark, d, rounds: int) -> DataFrame:
+    net, _, pky, pkx = first(spark, d)
+    prior, _ = mixture.fit_prior(net, pkx, pky, K, rounds)
+    return spark.createDataFrame([(i, round(p, 6)) for i, p in enumerate(prior)], "k int, prior double")
+
+
+@query(_sql_of("prior1"))
+def prior_round1(spark, d):
+    return prior_table(spark, d, 1)
+
+
+@query(_sql_of("prior5"))
+def prior_round5(spark, d):
+    return prior_table(spark, d, 5)
+
+
+@query(_sql_of("loglik"))
+def loglik_by_round(spark, d):
+    net, _, pky, pkx = first(spark, d)
+    _, trace = mixture.fit_prior(net, pkx, pky, K, 5)
+    return spark.createDataFrame([(i, round(v, 3)) for i, v in enumerate(trace)], "em_round int, loglik double")
+
+
+@query(_sql_of("q"))
+def q_value(spark, d):
+    net, _, pky, pkx = first(spark, d)
+    old = [1 / K] * K
+    new, _ = mixture.fit_prior(net, pkx, pky, K, 1)
+    return spark.createDataFrame([(round(mixture.q_value(net, pkx, pky, old, new), 3),)], "q_value double")
+
+
+def coefficient_table(spark, d, rounds: int = 5):
+    net, lab, pky, pkx = first(spark, d)
+    return net, lab, pky, cut(mixture.coefficients(pkx, mixture.fit_prior(net, pkx, pky, K, rounds)[0]), "coef")
+
+
+@query(_sql_of("coef"))
+def coefficients_round5(spark, d):
+    return vec.to_rows(coefficient_table(spark, d)[3], "x", K, "c")
+
+
+@query(_sql_of("uniform"))
+def coefficients_uniform_prior(spark, d):
+    return vec.to_rows(coefficient_table(spark, d, 0)[3], "x", K, "c")
+
+
+@query(_sql_of("explain"))
+def explain_supplier0(spark, d):
+    _, _, pky, coef = coefficient_table(spark, d)
+    return rounded(mixture.explain(coef, pky, 0, K), "score")
+
+
+@query(_sql_of("centres"))
+def centres(spark, d):
+    _, lab, _, coef = coefficient_table(spark, d)
+    c = geometry.centres(coef, lab)
+    parts = F.array(*(F.struct(F.lit(i).alias("dim"), F.round(f"m{i}", 6).alias("centre")) for i in range(K)))
+    return c.select("k", F.explode(parts).alias("e")).select("k", "e.dim", "e.centre")
+
+
+@query(_sql_of("distances"))
+def distances(spark, d):
+    _, lab, _, coef = coefficient_table(spark, d)
+    return geometry.distances(coef, geometry.centres(coef, lab)).withColumn("distance", F.round(F.abs("distance"), 6))
+
+
+@query(_sql_of("assignment"))
+def assignment(spark, d):
+    _, lab, _, coef = coefficient_table(spark, d)
+    return geometry.assign(geometry.distances(coef, geometry.centres(coef, lab)))
+
+
+@query(_sql_of("coefficient"))
+def assignment_by_coefficient(spark, d):
+    return geometry.assign_by_coefficient(coefficient_table(spark, d)[3])
+
+
+@query(_sql_of("change"))
+def change_ratio(spark, d):
+    _, lab, _, coef = coefficient_table(spark, d)
+    return rounded(geometry.change_ratio(lab, geometry.assign(geometry.distances(coef, geometry.centres(coef, lab)))), "change_ratio")
+
+
+@query("SELECT CAST(range AS INT) AS k FROM range(5) WHERE range NOT IN (SELECT DISTINCT l_suppkey % 3 FROM lineitem)")
+def empty_clusters(spark, d):
+    return geometry.empty_clusters(modulo(W.supplier_part(spark, d)), 5)
+
+
+@query(_sql_of("overlap"))
+def cluster_overlap_sp(spark, d):
+    return rounded(loop.cluster_overlap(first(spark, d)[2], K), "cosine")
+
+
+# --- the loop
+
+
+def labels_sql(links: str, rounds: int, k: int = K, start: str | None = None, **more) -> str:
+    c, net, lab = chain(links, k, start)
+    if more.get("ranker") == "authority":
+        more["peers"] = c.add(PEERS, "peers")
+    lab, _ = Q.refine(c, [net], k, rounds, lab, **more)
+    return c.select(f"SELECT x, CAST(k AS INT) AS k FROM {lab}")
+
+
+def refined(net, rounds: int, k: int = K, init="modulo", **more) -> loop.Fit:
+    return MutualRefiner(k, max_iter=rounds, eps=-1.0, init=init, final_rank=False, **more).fit(net)
+
+
+@query(labels_sql(SP, 3))
+def refine_simple_sp_3it(spark, d):
+    return refined(sp(spark, d), 3).labels
+
+
+@query(labels_sql(DW, 3, 4, "group"))
+def refine_simple_dw_3it(spark, d):
+    net = dw(spark, d)
+    return refined(net, 3, 4, W.language_start(net, 4)).labels
+
+
+@query(labels_sql(SP, 2, ranker="authority", rank_rounds=3))
+def refine_authority_sp_2it(spark, d):
+    net = sp(spark, d).with_peers(cut(W.part_peers(spark, d), "peers"))
+    return refined(net, 2, ranker=AuthorityRanker(0.95, 3)).labels
+
+
+@query(labels_sql(SP, 2, em_rounds=0))
+def refine_uniform_prior_sp_2it(spark, d):
+    return refined(sp(spark, d), 2, prior="uniform").labels
+
+
+@query(labels_sql(DW, 2, 2, "group", by="coefficient"))
+def refine_by_coefficient_dw_2it(spark, d):
+    net = dw(spark, d)
+    return MutualRefiner(2, max_iter=2, eps=-1.0, init=W.language_start(net, 2), assign_by="coefficient", final_rank=False).fit(net).labels
+
+
+def _trace_sql() -> str:
+    c, net, lab = chain(DW, 4, "group")
+    last, steps = Q.refine(c, [net], 4, 3, lab)
+    labs = [s.lab for s in steps] + [last]
+    return c.select(" UNION ALL ".join(f"SELECT CAST({i + 1} AS INT) AS iter, ROUND(AVG(CASE WHEN a.k <> b.k THEN 1.0 ELSE 0.0 END), 6) AS changed FROM {labs[i]} a JOIN {labs[i + 1]} b USING (x)" for i in range(3)))
+
+
+@query(_trace_sql())
+def refine_dw_trace(spark, d):
+    net = dw(spark, d)
+    h = refined(net, 3, 4, W.language_start(net, 4)).history
+    return spark.createDataFrame([(r["iter"], round(r["changed"], 6)) for r in h], "iter int, changed double")
+
+
+@query()
+def refine_bad_start_dw(spark, d):
+    return W.bad_start_trace(spark, d)
+
+
+@query()
+def refine_bad_start_by_coefficient(spark, d):
+    return W.bad_start_trace(spark, d, "coefficient")
+
+
+@query()
+def refine_seeded_dw(spark, d):
+    return W.warm_starts(spark, d)
+
+
+def _top_sql(what: str) -> str:
+    c, net, lab = chain(SP)
+    last, steps = Q.refine(c, [net], K, 2, lab)
+    table, key = (Q.simple_rank(c, net, last), "y") if what == "attribute" else (Q.within(c, net, last), "x")
+    return c.select(f"SELECT CAST(k AS INT) AS k, CAST(r AS INT) AS place, {key} AS id, ROUND(p, 6) AS score FROM (SELECT *, ROW_NUMBER() OVER (PARTITION BY k ORDER BY ROUND(p, 9) DESC, {key}) AS r FROM {table}) WHERE r <= 10")
+
+
+@query(_top_sql("attribute"))
+def top10_parts_per_cluster(spark, d):
+    return rounded(MutualRefiner(K, max_iter=2, eps=-1.0, init="modulo").fit(sp(spark, d)).top(10, "attribute"), "score")
+
+
+@query(_top_sql("target"))
+def top10_suppliers_per_cluster(spark, d):
+    return rounded(MutualRefiner(K, max_iter=2, eps=-1.0, init="modulo").fit(sp(spark, d)).top(10, "target"), "score")
+
+
+def _planted_sql(setting: int, rounds: int) -> str:
+    p = synth.SETTINGS[setting]
+    zx, zy = synth.zipf_mass(p.nx, p.s_x), synth.zipf_mass(p.ny, p.s_y)
+    t = "CASE " + " ".join(f"WHEN i.range = {i} AND j.range = {j} THEN {v}::DOUBLE" for i, r in enumerate(p.transition) for j, v in enumerate(r)) + " END"
+    w = f"CAST(ROUND({p.links}.0::DOUBLE * {t} / (POW(a.range::DOUBLE, {p.s_x}::DOUBLE) * {zx}::DOUBLE) / (POW(b.range::DOUBLE, {p.s_y}::DOUBLE) * {zy}::DOUBLE), 0) AS BIGINT)"
+    links = f"SELECT i.range * 1000000 + a.range AS x, j.range * 1000000 + b.range AS y, {w} AS w FROM range({p.k}) i, range(1, {p.nx + 1}) a, range({p.k}) j, range(1, {p.ny + 1}) b"
+    c = Q.Chain()
+    net = c.add(f"SELECT * FROM ({links}) WHERE w > 0", "links")
+    lab = c.add(f"SELECT x, (x % 1000000 * (x // 1000000 + 1)) % {K} AS k FROM (SELECT DISTINCT x FROM {net})", "start")
+    lab, _ = Q.refine(c, [net], K, rounds, lab)
+    return c.select(f"SELECT x, CAST(k AS INT) AS k FROM {lab}")
+
+
+def _planted(setting: int) -> None:
+    @query(_planted_sql(setting, 2), f"refine_sy_set{setting}")
+    def run(spark, d):
+        net = W.planted_network(spark, setting)[0]
+        mixed = F.expr(f"CAST((x % 1000000 * (x div 1000000 + 1)) % {K} AS INT)")
+        return refined(net, 2, init=net.links.select("x").distinct().withColumn("k", mixed)).labels
+
+
+for _s in synth.SETTINGS:
+    _planted(_s)
+
+
+def _fold_sql(table: str, key: str) -> str:
+    c, net, lab = chain(DW, 4, "group")
+    last, steps = Q.refine(c, [net], 4, 1, lab)
+    s = steps[0]
+    new = c.add(f"SELECT x, y, COUNT(*) AS w FROM (SELECT {key} AS x, UNNEST(regexp_extract_all(lower(text), '[a-zà-öø-ÿ]+')) AS y FROM {table}) GROUP BY 1, 2", "unseen")
+    sums = c.add(f"SELECT r.k, SUM(l.w * r.p) AS s FROM {net} l JOIN {s.pky} r USING (y) GROUP BY 1")
+    g = c.add(f"SELECT l.x, r.k, SUM(l.w * r.p) AS s FROM {new} l JOIN {s.pky} r USING (y) GROUP BY 1, 2")
+    pkx = c.add(f"SELECT t.x, t.k, COALESCE(g.s, 0) / m.s AS p FROM (SELECT x, k FROM (SELECT DISTINCT x FROM {new}), {Q.clusters(4)}) t LEFT JOIN {g} g ON g.x = t.x AND g.k = t.k JOIN {sums} m ON m.k = t.k")
+    coef = Q.coefficients(c, pkx, s.priors[-1], 4)
+    near = Q.assign(c, Q.distances(c, coef, s.centre))
+    return c.select(f"SELECT f.x, CAST(n.k AS INT) AS k, CAST(f.k AS INT) AS dim, ROUND(f.v, 6) AS score FROM {coef} f JOIN {near} n USING (x)")
+
+
+def folded(spark, d, name: str, key: str) -> DataFrame:
+    net = dw(spark, d)
+    fit = refined(net, 1, 4, W.language_start(net, 4))
+    out = fit.predict(Network.from_observations(W.words(T(spark, d, name), key), key, "word"))
+    parts = F.array(*(F.struct(F.lit(i).alias("dim"), F.round(f"c{i}", 6).alias("score")) for i in range(4)))
+    return out.select("x", "k", F.explode(parts).alias("e")).select("x", "k", "e.dim", "e.score")
+
+
+@query(_fold_sql("benchmark", "item_id"))
+def foldin_benchmark(spark, d):
+    return folded(spark, d, "benchmark", "item_id")
+
+
+@query(_fold_sql("conversations", "conv_id"))
+def foldin_conversations(spark, d):
+    return folded(spark, d, "conversations", "conv_id")
+
+
+# --- other shapes
+
+
+def _one_type_sql() -> str:
+    c, net, lab = chain(PEERS.replace("AS y1", "AS x").replace("AS y2", "AS y"), 4)
+    lab, _ = Q.refine(c, [net], 4, 2, lab)
+    return c.select(f"SELECT x, CAST(k AS INT) AS k FROM {lab}")
+
+
+@query(_one_type_sql())
+def one_type_parts_2it(spark, d):
+    return refined(Network(cut(Network.one_type(W.part_peers(spark, d)).links, "links")), 2, 4).labels
+
+
+CUSTOMERS = "SELECT l_suppkey AS x, o_custkey AS y, COUNT(*) AS w FROM lineitem JOIN orders ON o_orderkey = l_orderkey GROUP BY 1, 2"
+BRANDS = "SELECT l_suppkey AS x, p_brand AS y, COUNT(*) AS w FROM lineitem JOIN part ON p_partkey = l_partkey GROUP BY 1, 2"
+
+
+def _blocks_sql(links: list[str], weights: list[float] | None = None) -> str:
+    c = Q.Chain()
+    names = [c.add(s) for s in links]
+    lab, _ = Q.refine(c, names, K, 2, Q.modulo_labels(c, names[0], K), weights=weights)
+    return c.select(f"SELECT x, CAST(k AS INT) AS k FROM {lab}")
+
+
+@query(_blocks_sql([SUPPLIER_PEERS.replace("AS y1", "AS x").replace("AS y2", "AS y"), SP]))
+def two_block_suppliers_2it(spark, d):
+    nets = [Network(cut(Network.one_type(W.supplier_peers(spark, d)).links, "links")), sp(spark, d)]
+    return refined(nets, 2).labels
+
+
+def star_nets(spark, d):
+    return [Network(cut(n.links, "links")) for n in W.star(spark, d)]
+
+
+@query(_blocks_sql([SP, CUSTOMERS, BRANDS]))
+def star_suppliers_2it(spark, d):
+    return refined(star_nets(spark, d), 2).labels
+
+
+@query(_blocks_sql([SP, CUSTOMERS, BRANDS], [1.0, 0.5, 2.0]))
+def star_weighted_2it(spark, d):
+    return refined(star_nets(spark, d), 2, block_weights=[1.0, 0.5, 2.0]).labels
+
+
+# --- baselines
+
+
+@query(f"WITH l AS ({SP}), n AS (SELECT x, COUNT(*) AS d FROM l GROUP BY x), c AS (SELECT a.x AS a, b.x AS b, COUNT(*) AS c FROM l a JOIN l b USING (y) GROUP BY 1, 2) SELECT c.a, c.b, ROUND(c.c / (p.d + q.d - c.c), 6) AS s FROM c JOIN n p ON p.x = c.a JOIN n q ON q.x = c.b")
+def jaccard_suppliers(spark, d):
+    return rounded(baselines.jaccard(sp(spark, d)), "s")
+
+
+@query(f"WITH l AS ({SP}), n AS (SELECT x, SUM(w) AS d FROM l GROUP BY x), c AS (SELECT a.x AS a, b.x AS b, SUM(LEAST(a.w, b.w)) AS c FROM l a JOIN l b USING (y) GROUP BY 1, 2) SELECT c.a, c.b, ROUND(c.c / (p.d + q.d - c.c), 6) AS s FROM c JOIN n p ON p.x = c.a JOIN n q ON q.x = c.b")
+def jaccard_weighted_suppliers(spark, d):
+    return rounded(baselines.jaccard(sp(spark, d), weighted=True), "s")
+
+
+def _simrank_sql(rounds: int) -> str:
+    c = Q.Chain()
+    net = c.add(f"SELECT * FROM ({SP}) WHERE x < 10 AND y < 60", "links")
+    p = {"x": c.add(f"SELECT x AS o, y AS n, 1.0 / COUNT(*) OVER (PARTITION BY x) AS p FROM {net}"), "y": c.add(f"SELECT y AS o, x AS n, 1.0 / COUNT(*) OVER (PARTITION BY y) AS p FROM {net}")}
+    s = {r: c.add(f"SELECT DISTINCT o AS a, o AS b, 1.0::DOUBLE AS s FROM {p[r]}") for r in "xy"}
+    for _ in range(rounds):
+        new = {}
+        for r, other in (("x", "y"), ("y", "x")):
+            half = c.add(f"SELECT p.o AS l, s.b AS m, SUM(p.p * s.s) AS v FROM {p[r]} p JOIN {s[other]} s ON s.a = p.n GROUP BY 1, 2")
+            new[r] = c.add(f"SELECT h.l AS a, p.o AS b, CASE WHEN h.l = p.o THEN 1.0 ELSE 0.8 * SUM(h.v * p.p) END AS s FROM {half} h JOIN {p[r]} p ON p.n = h.m GROUP BY 1, 2")
+        s = new
+    return c.select(f"SELECT a, b, ROUND(s, 6) AS s FROM {s['x']}")
+
+
+@query(_simrank_sql(2))
+def simrank_suppliers_r2(spark, d):
+    return rounded(baselines.simrank(Network(sp(spark, d).links.filter("x < 10 AND y < 60")), rounds=2)[0], "s")
+
+
+@query(f"SELECT CAST(x % {K} AS INT) AS k, y AS id, CAST(r AS INT) AS place FROM (SELECT x % {K} AS x, y, ROW_NUMBER() OVER (PARTITION BY x % {K} ORDER BY SUM(w) DESC, y) AS r FROM ({SP}) GROUP BY 1, 2) WHERE r <= 10")
+def two_stage_top10(spark, d):
+    net = sp(spark, d)
+    ranks = loop.two_stage(net, modulo(net), K)
+    best = Window.partitionBy("k").orderBy(F.desc("score"), "y")
+    return vec.to_rows(ranks.pky, "y", K, digits=12).withColumn("place", F.row_number().over(best)).filter("place <= 10").select("k", F.col("y").alias("id"), "place")
+
+
+@query()
+def ncut_jaccard_dw(spark, d):
+    net = dw(spark, d)
+    labels = baselines.baseline_jaccard_ncut(net, 4)
+    return measures.nmi(measures.contingency(labels, W.group_truth(spark, d)))
+
+
+@query()
+def ncut_subspace_dw(spark, d):
+    net = dw(spark, d)
+    labels = baselines.ncut_subspace(cut(baselines.jaccard(net), "sim"), 4, rounds=20)
+    return measures.nmi(measures.contingency(labels, W.group_truth(spark, d)))
+
+
+@query()
+def jaccard_candidates_sp(spark, d):
+    return rounded(baselines.jaccard_candidates(sp(spark, d)), "s")
+
+
+# --- measures
+
+GROUP_LABELS = GROUP_START.format(k=4, links=f"({DW})")
+TRUTH = "SELECT DISTINCT source || '|' || lang AS x, lang AS t FROM documents"
+
+
+@query(f"SELECT CAST(l.k AS INT) AS i, t.t AS j, COUNT(*) AS n FROM ({GROUP_LABELS}) l JOIN ({TRUTH}) t USING (x) GROUP BY 1, 2")
+def contingency_dw(spark, d):
+    net = dw(spark, d)
+    return measures.contingency(W.language_start(net, 4), W.group_truth(spark, d))
+
+
+@query(f"SELECT CAST(l.k AS INT) AS i, t.t AS j, COUNT(*) AS n, CAST(GROUPING_ID(l.k, t.t) AS INT) AS level FROM ({GROUP_LABELS}) l JOIN ({TRUTH}) t USING (x) GROUP BY CUBE (l.k, t.t)")
+def contingency_cube(spark, d):
+    net = dw(spark, d)
+    return measures.contingency_cube(W.language_start(net, 4), W.group_truth(spark, d))
+
+
+def _nmi_sql(cells: str) -> str:
+    return f"WITH c AS ({cells}), a AS (SELECT SUM(n) AS n FROM c), r AS (SELECT i, SUM(n) AS n FROM c GROUP BY i), s AS (SELECT j, SUM(n) AS n FROM c GROUP BY j) SELECT ROUND((SELECT SUM(c.n / a.n * LN(c.n * a.n / (r.n * s.n))) FROM c JOIN r USING (i) JOIN s USING (j), a) / SQRT((SELECT SUM(r.n / a.n * LN(r.n / a.n)) FROM r, a) * (SELECT SUM(s.n / a.n * LN(s.n / a.n)) FROM s, a)), 6) AS nmi"
+
+
+@query(_nmi_sql(f"SELECT l.k AS i, t.t AS j, COUNT(*)::DOUBLE AS n FROM ({GROUP_LABELS}) l JOIN ({TRUTH}) t USING (x) GROUP BY 1, 2"))
+def nmi_dw(spark, d):
+    net = dw(spark, d)
+    return rounded(measures.nmi(measures.contingency(W.language_start(net, 4), W.group_truth(spark, d))), "nmi")
+
+
+@query("SELECT 1.0::DOUBLE AS nmi")
+def nmi_truth_self(spark, d):
+    t = W.group_truth(spark, d)
+    return rounded(measures.nmi(measures.contingency(t.select("x", F.col("t").alias("k")), t)), "nmi")
+
+
+@query(f"SELECT ROUND(SUM(m) / SUM(s), 6) AS purity FROM (SELECT i, MAX(n) AS m, SUM(n) AS s FROM (SELECT l.k AS i, t.t AS j, COUNT(*) AS n FROM ({GROUP_LABELS}) l JOIN ({TRUTH}) t USING (x) GROUP BY 1, 2) GROUP BY i)")
+def purity_dw(spark, d):
+    net = dw(spark, d)
+    return rounded(measures.purity(measures.contingency(W.language_start(net, 4), W.group_truth(spark, d))), "purity")
+
+
+_HEAD = "SELECT t.t, ROUND(COUNT(*) / {n}, 6) AS share FROM (SELECT x FROM ({dw}) {where} GROUP BY x ORDER BY SUM(w) DESC, x LIMIT {n}) JOIN ({truth}) t USING (x) GROUP BY 1"
+
+
+@query(_HEAD.format(n=10, dw=DW, where="", truth=TRUTH))
+def head_mix_global(spark, d):
+    net = dw(spark, d)
+    return rounded(measures.head_mix(global_shares(net, "x"), W.group_truth(spark, d), 10), "share")
+
+
+@query(_HEAD.format(n=10, dw=DW, where="WHERE x LIKE '%|de'", truth=TRUTH))
+def head_mix_conditional(spark, d):
+    net = dw(spark, d)
+    own = Network(net.links.filter(F.col("x").endswith("|de")))
+    return rounded(measures.head_mix(global_shares(own, "x"), W.group_truth(spark, d), 10), "share")
+
+
+@query()
+def cluster_overlap_dw(spark, d):
+    net = dw(spark, d)
+    truth = W.group_truth(spark, d)
+    code = F.when(F.col("t") == "de", 0).when(F.col("t") == "en", 1).when(F.col("t") == "es", 2).otherwise(3)
+    return rounded(loop.cluster_overlap(SimpleRanker().rank(net, truth.select("x", code.alias("k")), 4).pky, 4), "cosine")
+
+
+@query(f"SELECT 2 AS t, 1 AS t1, 5 AS t2, {K} AS k, COUNT(DISTINCT x) AS m, COUNT(*) AS links, 2 * (COUNT(*) + 5 * ({K} * COUNT(*) + {K} + COUNT(DISTINCT x) * {K}) + COUNT(DISTINCT x) * {K} * {K}) AS operations FROM ({SP})")
+def cost_terms(spark, d):
+    c = refined(sp(spark, d), 2).cost()
+    return spark.createDataFrame([tuple(c[n] for n in ("t", "t1", "t2", "k", "m", "links", "operations"))], "t int, t1 int, t2 int, k int, m long, links long, operations long")
+
+
+@query(f"WITH s AS (SELECT y, SUM(w) AS d FROM ({SP}) GROUP BY y), a AS (SELECT y FROM s ORDER BY d DESC, y LIMIT 20), b AS (SELECT y FROM (SELECT y, SUM(w) AS d FROM ({SP}) WHERE x % 3 = 0 GROUP BY y) ORDER BY d DESC, y LIMIT 20) SELECT ROUND(COUNT(*) / 20, 6) AS overlap FROM (SELECT * FROM a INTERSECT SELECT * FROM b)")
+def head_overlap(spark, d):
+    net = sp(spark, d)
+    return rounded(measures.rank_overlap(global_shares(net, "y"), global_shares(net.induced(modulo(net), 0), "y"), 20, "y"), "overlap")
+
+
+@query()
+def spearman_rankers(spark, d):
+    net = sp(spark, d)
+    auth = AuthorityRanker(1.0, 3).rank(net, one_cluster(net), 1).pky.select("y", F.col("p0").alias("score"))
+    return rounded(measures.spearman(global_shares(net, "y"), auth, "y"), "spearman")
+
+
+# --- experiments (rows depend on chance or time; checked by tests of their trends)
+
+
+@query()
+def experiment_accuracy(spark, d):
+    return W.accuracy(spark, (1,), datasets=1, runs=1, simrank_rounds=2)
+
+
+@query()
+def experiment_em_rounds(spark, d):
+    return W.em_rounds(spark, (0, 5), seeds=1)
+
+
+@query()
+def experiment_bibliography(spark, d):
+    k = 3 if T(spark, d, "supplier").count() < 100 else 15
+    return rounded(W.bibliography(spark, d, k, rounds=2, max_iter=1).top(10, "target"), "score")
+
+
+@query()
+def experiment_language(spark, d):
+    return spark.createDataFrame([("simple", W.language_fit(spark, d, max_iter=5)[1])], "ranker string, nmi double")
+
+
+@query()
+def experiment_negative_control(spark, d):
+    return spark.createDataFrame([(W.negative_control(spark, d),)], "nmi double")
+
+
+@query()
+def experiment_pruning(spark, d):
+    return W.pruning(spark, d, (0.0, 0.8)).drop("seconds")
+
+
+def _typed_network(spark, d) -> DataFrame:
+    return TypedPopularityRanker({("supplier", "part"): 1.0, ("part", "supplier"): 1.0}, 2).scores(W.typed_links(spark, d).filter("src_type <> 'customer' AND dst_type <> 'customer'"))
+
+
+@query()
+def typed_popularity_two_types(spark, d):
+    return rounded(_typed_network(spark, d), "score")
+
+
+# --- relational surface around the methods
+
+
+@query("SELECT l_suppkey AS x, COUNT(*) AS n FROM lineitem JOIN part ON p_partkey = l_partkey WHERE p_brand IN ('Brand#11', 'Brand#12', 'Brand#21') AND l_quantity BETWEEN 5 AND 30 GROUP BY 1")
+def links_brand_filter(spark, d):
+    parts = T(spark, d, "part").filter(F.col("p_brand").isin("Brand#11", "Brand#12", "Brand#21")).select(F.col("p_partkey").alias("l_partkey"))
+    return T(spark, d, "lineitem").filter(F.col("l_quantity").between(5, 30)).join(parts, "l_partkey", "left_semi").groupBy(F.col("l_suppkey").alias("x")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT p_partkey AS y FROM part WHERE NOT EXISTS (SELECT 1 FROM lineitem WHERE l_partkey = p_partkey AND l_quantity > 48)")
+def parts_never_linked(spark, d):
+    seen = T(spark, d, "lineitem").filter("l_quantity > 48").select(F.col("l_partkey").alias("p_partkey"))
+    return T(spark, d, "part").join(seen, "p_partkey", "left_anti").select(F.col("p_partkey").alias("y"))
+
+
+@query(f"WITH a AS (SELECT y, SUM(w) AS d FROM ({SP}) WHERE x % 3 = 0 GROUP BY y), b AS (SELECT y, SUM(w) AS d FROM ({SP}) WHERE x % 3 = 1 GROUP BY y) SELECT COALESCE(a.y, b.y) AS y, CAST(COALESCE(a.d, 0) AS BIGINT) AS d0, CAST(COALESCE(b.d, 0) AS BIGINT) AS d1 FROM a FULL JOIN b USING (y)")
+def rank_compare(spark, d):
+    net = W.supplier_part(spark, d)
+    part = lambda i: net.links.filter(F.col("x") % 3 == i).groupBy("y").agg(F.sum("w").alias(f"d{i}"))
+    return part(0).join(part(1), "y", "full").na.fill(0)
+
+
+@query("SELECT r_name, n_name, CAST(SUM(c_acctbal > 0)::BIGINT AS BIGINT) AS n, CAST(GROUPING_ID(r_name, n_name) AS INT) AS level FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
+def rollup_region_nation_rank(spark, d):
+    rows = T(spark, d, "customer").join(F.broadcast(T(spark, d, "nation")), F.col("c_nationkey") == F.col("n_nationkey")).join(F.broadcast(T(spark, d, "region")), F.col("n_regionkey") == F.col("r_regionkey"))
+    return rows.rollup("r_name", "n_name").agg(F.sum((F.col("c_acctbal") > 0).cast("long")).alias("n"), F.grouping_id("r_name", "n_name").cast("int").alias("level"))
+
+
+@query(f"SELECT y, CAST(SUM(CASE WHEN x % 3 = 0 THEN w ELSE 0 END) AS BIGINT) AS k0, CAST(SUM(CASE WHEN x % 3 = 1 THEN w ELSE 0 END) AS BIGINT) AS k1, CAST(SUM(CASE WHEN x % 3 = 2 THEN w ELSE 0 END) AS BIGINT) AS k2 FROM ({SP}) GROUP BY y")
+def pky_pivot(spark, d):
+    net = W.supplier_part(spark, d)
+    out = net.labelled(modulo(net)).groupBy("y").pivot("k", [0, 1, 2]).agg(F.sum("w"))
+    return out.select("y", *(F.coalesce(F.col(str(i)), F.lit(0)).cast("long").alias(f"k{i}") for i in range(3)))
+
+
+@query(f"SELECT x, CAST(NTILE(4) OVER (ORDER BY d DESC, x) AS INT) AS quarter, CAST(DENSE_RANK() OVER (ORDER BY d DESC) AS INT) AS dense FROM (SELECT x, SUM(w) AS d FROM ({SP}) GROUP BY x)")
+def rank_quantiles(spark, d):
+    deg = W.supplier_part(spark, d).degrees("x")
+    return deg.select("x", F.ntile(4).over(Window.orderBy(F.desc("degree"), "x")).alias("quarter"), F.dense_rank().over(Window.orderBy(F.desc("degree"))).alias("dense"))
+
+
+@query(f"SELECT x, ROUND(SUM(d) OVER (ORDER BY d DESC, x ROWS UNBOUNDED PRECEDING) / SUM(d) OVER (), 6) AS mass FROM (SELECT x, SUM(w) AS d FROM ({SP}) GROUP BY x)")
+def rank_mass_curve(spark, d):
+    deg = W.supplier_part(spark, d).degrees("x")
+    return deg.select("x", F.round(F.sum("degree").over(Window.orderBy(F.desc("degree"), "x").rowsBetween(Window.unboundedPreceding, 0)) / F.sum("degree").over(Window.partitionBy()), 6).alias("mass"))
+
+
+@query("SELECT event_id, COUNT(*) OVER (PARTITION BY event_type ORDER BY epoch(ts) RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW) AS n FROM (SELECT event_id, event_type, date_trunc('second', ts) AS ts FROM events)")
+def events_moving_links(spark, d):
+    rows = T(spark, d, "events").withColumn("s", F.unix_timestamp("ts"))
+    return rows.select("event_id", F.count(F.lit(1)).over(Window.partitionBy("event_type").orderBy("s").rangeBetween(-3600, 0)).alias("n"))
+
+
+@query("SELECT l_suppkey AS x, COUNT(*) AS n FROM lineitem l JOIN (SELECT s_suppkey, TIMESTAMP '1994-01-01' + INTERVAL 1 DAY * (s_suppkey % 300) AS lo, TIMESTAMP '1996-01-01' + INTERVAL 1 DAY * (s_suppkey % 300) AS hi FROM supplier) v ON v.s_suppkey = l.l_suppkey AND l.l_shipdate >= v.lo AND l.l_shipdate < v.hi GROUP BY 1")
+def links_in_label_window(spark, d):
+    days = (F.col("s_suppkey") % 300).cast("int")
+    at = lambda t: F.lit(t).cast("timestamp") + F.make_dt_interval(days)
+    valid = T(spark, d, "supplier").select(F.col("s_suppkey").alias("l_suppkey"), at("1994-01-01").alias("lo"), at("1996-01-01").alias("hi"))
+    both = T(spark, d, "lineitem").join(valid, "l_suppkey").filter((F.col("l_shipdate") >= F.col("lo")) & (F.col("l_shipdate") < F.col("hi")))
+    return both.groupBy(F.col("l_suppkey").alias("x")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT e.event_id, e.event_type, p.event_id AS last_purchase FROM events e ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'purchase') p ON e.user_id = p.user_id AND e.event_id >= p.event_id")
+def label_asof_event(spark, d):
+    bought = F.when(F.col("event_type") == "purchase", F.col("event_id"))
+    w = Window.partitionBy("user_id").orderBy("event_id").rowsBetween(Window.unboundedPreceding, 0)
+    return T(spark, d, "events").select("event_id", "event_type", F.last(bought, ignorenulls=True).over(w).alias("last_purchase"))
+
+
+@query(f"WITH a AS (SELECT y FROM (SELECT y, SUM(w) AS d FROM ({SP}) WHERE x % 3 = 0 GROUP BY y) ORDER BY d DESC, y LIMIT 30), b AS (SELECT y FROM (SELECT y, SUM(w) AS d FROM ({SP}) GROUP BY y) ORDER BY d DESC, y LIMIT 30) SELECT * FROM a EXCEPT SELECT * FROM b")
+def head_only_conditional(spark, d):
+    net = W.supplier_part(spark, d)
+    best = lambda n: n.degrees("y").orderBy(F.desc("degree"), "y").limit(30).select("y")
+    return best(net.induced(modulo(net), 0)).subtract(best(net))
+
+
+_SHASH = _simple_sql(SP, "pkx")
+
+
+@query(_SHASH)
+def propagate_rank_shash(spark, d):
+    net = sp(spark, d)
+    hinted = Network(net.links.hint("shuffle_hash"), targets=net.targets)
+    return vec.to_rows(propagate(hinted, SimpleRanker().rank(net, modulo(net), K).pky, K), "x", K)
+
+
+@query(f"SELECT x, ROUND(w / (SELECT SUM(w) FROM ({SP})), 6) AS score FROM (SELECT x, SUM(w) AS w FROM ({SP}) l WHERE EXISTS (SELECT 1 FROM supplier WHERE s_suppkey = l.x AND s_acctbal > 0) GROUP BY x)")
+def simple_rank_sql(spark, d):
+    W.supplier_part(spark, d).links.createOrReplaceTempView("tl_links")
+    T(spark, d, "supplier").createOrReplaceTempView("tl_supplier")
+    return spark.sql("SELECT x, ROUND(w / (SELECT SUM(w) FROM tl_links), 6) AS score FROM (SELECT x, SUM(w) AS w FROM tl_links l WHERE EXISTS (SELECT 1 FROM tl_supplier WHERE s_suppkey = l.x AND s_acctbal > 0) GROUP BY x)")
+
+
+# --- scalar, user-defined and streaming surface
+
+
+@query(f"SELECT x, ROUND(SQRT(SUM(w * w)), 6) AS norm, MAX(w) AS top FROM ({SP}) GROUP BY x")
+def vec_ops(spark, d):
+    a = W.supplier_part(spark, d).links.groupBy("x").agg(F.collect_list(F.col("w").cast("double")).alias("v"))
+    return a.select("x", F.round(vec.array_norm(F.col("v")), 6).alias("norm"), F.array_max("v").cast("long").alias("top"))
+
+
+@query("SELECT host, COUNT(*) AS n FROM (SELECT regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host FROM pages) GROUP BY 1")
+def host_parse(spark, d):
+    return T(spark, d, "pages").groupBy(F.parse_url("url", F.lit("HOST")).alias("host")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query(f"SELECT lang, COUNT(*) AS n, COUNT(DISTINCT word) AS words FROM ({TOKENS}) GROUP BY 1")
+def token_counts(spark, d):
+    return W.words(T(spark, d, "documents"), "lang").groupBy("lang").agg(F.count(F.lit(1)).alias("n"), F.countDistinct("word").alias("words"))
+
+
+@query("SELECT CAST(EXTRACT(year FROM o_orderdate) AS INT) AS y, COUNT(*) AS n FROM orders GROUP BY 1")
+def date_windows(spark, d):
+    return T(spark, d, "orders").groupBy(F.year("o_orderdate").alias("y")).agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT CAST(json_extract(props, '$.k') AS INT) AS x, user_id AS y, COUNT(*) AS w FROM events GROUP BY 1, 2")
+def json_key_rank(spark, d):
+    return Network.from_observations(T(spark, d, "events").withColumn("k", F.from_json("props", "k int")["k"]), "k", "user_id").links
+
+
+@query(f"SELECT y, CAST(SUM(CASE WHEN x % 3 = 0 THEN w END) AS BIGINT) AS k0 FROM ({SP}) GROUP BY y HAVING k0 IS NOT NULL")
+def map_vectors(spark, d):
+    net = W.supplier_part(spark, d)
+    by = net.labelled(modulo(net)).groupBy("y", "k").agg(F.sum("w").alias("w")).groupBy("y").agg(F.map_from_entries(F.collect_list(F.struct("k", "w"))).alias("m"))
+    return by.select("y", F.try_element_at("m", F.lit(0)).alias("k0")).filter("k0 IS NOT NULL")
+
+
+@query(f"WITH g AS (SELECT x, SUM(CASE WHEN y % 2 = 0 THEN w ELSE 0 END) AS a, SUM(CASE WHEN y % 2 = 1 THEN w ELSE 0 END) AS b FROM ({SP}) GROUP BY x) SELECT x, ROUND(ABS(1 - (a + b) / (SQRT(a * a + b * b) * SQRT(2))), 6) AS d FROM g")
+def udf_cosine(spark, d):
+    """The cosine distance as a SQL function."""
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION tl_cosine(a DOUBLE, b DOUBLE, c DOUBLE, e DOUBLE) RETURNS DOUBLE RETURN 1 - (a * c + b * e) / (sqrt(a * a + b * b) * sqrt(c * c + e * e))")
+    even = F.sum(F.when(F.col("y") % 2 == 0, F.col("w")).otherwise(0)).cast("double")
+    odd = F.sum(F.when(F.col("y") % 2 == 1, F.col("w")).otherwise(0)).cast("double")
+    return W.supplier_part(spark, d).links.groupBy("x").agg(even.alias("a"), odd.alias("b")).select("x", F.expr("round(abs(tl_cosine(a, b, 1.0D, 1.0D)), 6)").alias("d"))
+
+
+@query(f"SELECT x, ROUND(AVG(w), 6) AS mean FROM ({SP}) GROUP BY x")
+def pandas_vector_mean(spark, d):
+    mean = F.pandas_udf(lambda w: float(w.mean()), "double", F.PandasUDFType.GROUPED_AGG)
+    return W.supplier_part(spark, d).links.groupBy("x").agg(F.round(mean("w"), 6).alias("mean"))
+
+
+@query(f"SELECT x, y, w FROM ({SP}) WHERE x < 5")
+def udtf_explode_links(spark, d):
+    from pyspark.sql.functions import udtf
+
+    class ExplodeLinks:
+        def eval(self, y: int, adj: list):
+            for e in adj:
+                yield e["x"], y, e["w"]
+
+    spark.udtf.register("tl_explode_links", udtf(ExplodeLinks, returnType="x: long, y: long, w: long"))
+    Network(W.supplier_part(spark, d).links.filter("x < 5")).adjacency().createOrReplaceTempView("tl_adjacency")
+    return spark.sql("SELECT t.x, t.y, t.w FROM tl_adjacency a, LATERAL tl_explode_links(a.y, a.adj) t")
+
+
+def events_copy(spark, d) -> str:
+    """The events as a directory of files, for file streams."""
+    from .sources.store import state_root
+
+    path = f"{state_root(spark)}/events-{abs(hash(d))}"
+    T(spark, d, "events").repartitionByRange(4, "ts").write.mode("overwrite").parquet(path)
+    return path
+
+
+@query("SELECT date_trunc('day', ts) AS start, event_type AS x, user_id AS y, COUNT(*) AS w FROM events GROUP BY ALL")
+def stream_tumbling_links(spark, d):
+    return S.run_to_end(S.tumbling_links(S.event_stream(spark, events_copy(spark, d))), "complete")
+
+
+@query("SELECT date_trunc('hour', ts) - INTERVAL 1 HOUR * (CAST(EXTRACT(hour FROM ts) AS INT) % 6) - INTERVAL 6 HOUR * s.range AS start, event_type AS x, COUNT(*) AS w FROM events, range(4) s GROUP BY ALL")
+def stream_sliding_links(spark, d):
+    return S.run_to_end(S.sliding_links(S.event_stream(spark, events_copy(spark, d))), "complete")
+
+
+@query("SELECT user_id, COUNT(*) AS n_sessions, CAST(SUM(n) AS BIGINT) AS n_events FROM (SELECT user_id, sid, COUNT(*) AS n FROM (SELECT user_id, SUM(CASE WHEN p IS NULL OR ts - p >= INTERVAL 30 MINUTE THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS sid FROM (SELECT *, LAG(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS p FROM events)) GROUP BY 1, 2) GROUP BY 1")
+def stream_sessions(spark, d):
+    out = S.run_to_end(S.sessions(S.event_stream(spark, events_copy(spark, d))), "complete")
+    return out.groupBy("user_id").agg(F.count(F.lit(1)).alias("n_sessions"), F.sum("n_events").alias("n_events"))
+
+
+@query("SELECT COUNT(*) AS n, COUNT(DISTINCT event_id) AS ids FROM events")
+def stream_dedup(spark, d):
+    out = S.run_to_end(S.deduplicated(S.event_stream(spark, events_copy(spark, d))))
+    return out.agg(F.count(F.lit(1)).alias("n"), F.countDistinct("event_id").alias("ids"))
+
+
+def _stream_fold_sql() -> str:
+    c = Q.Chain()
+    net = c.add(EU, "links")
+    lab = c.add(f"SELECT x, ascii(x) % 2 AS k FROM (SELECT DISTINCT x FROM {net})")
+    pky = Q.simple_rank(c, net, lab)
+    return c.select(f"SELECT l.x, CAST(r.k AS INT) AS k, ROUND(SUM(l.w * r.p), 6) AS score FROM {net} l JOIN {pky} r USING (y) GROUP BY 1, 2")
+
+
+@query(_stream_fold_sql())
+def stream_foldin(spark, d):
+    net = Network(cut(W.event_user(spark, d).links, "links"))
+    pky = cut(SimpleRanker().rank(net, net.links.select("x").distinct().select("x", (F.ascii("x") % 2).alias("k")), 2).pky, "pky")
+    out = S.run_to_end(S.folded_in(S.event_stream(spark, events_copy(spark, d)), pky, 2), "complete")
+    return vec.to_rows(out, "x", 2).filter("score > 0")
+
+
+@query("SELECT a.user_id AS key, a.event_id AS a_id, b.event_id AS b_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR")
+def stream_interval_join(spark, d):
+    path = events_copy(spark, d)
+    return S.run_to_end(S.co_events(S.event_stream(spark, path).filter("event_type = 'view'"), S.event_stream(spark, path).filter("event_type = 'purchase'")))
+
+
+@query()
+def stream_refit(spark, d):
+    def refit(net, labels):
+        known = net.links.select("x").distinct()
+        init = "random" if labels is None else known.join(labels, "x", "left").withColumn("k", F.coalesce("k", F.pmod(F.xxhash64("x"), F.lit(2)).cast("int")))
+        try:
+            return MutualRefiner(2, max_iter=2, init=init, final_rank=False, max_restarts=20).fit(net).labels
+        except loop.EmptyCluster:
+            return labels
+
+    return S.refit_each_batch(S.event_stream(spark, events_copy(spark, d), files_per_trigger=2), refit)
