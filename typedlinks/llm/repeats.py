@@ -23,7 +23,7 @@ from .common import scratch_path, text_key, text_or_empty, written
 
 U = np.uint64
 #: Units that are hashed at a time; longer texts are taken in overlapping stretches.
-STRETCH = 1 << 20
+STRETCH = 1 << 19
 #: Contents that are compared with each other in one group; larger groups are dealt out and meet by window hashes.
 GROUP = 500
 BASES = (U(0x9E3779B97F4A7C15), U(0xD6E8FEB86659FD93))

@@ -18,11 +18,11 @@ from .components import components
 P = PREFIX
 SEED = 42
 #: Shingles hashed at a time, and node pairs held at a time.
-LOT, FRONT = 1 << 16, 1 << 20
+LOT, FRONT = 1 << 16, 1 << 18
 #: Fingerprints that one task compares within one group; larger groups are dealt out in pairs of chunks.
 CHUNK = 1024
 #: Laid-out fingerprints for a task of the join.
-TASK = 400_000
+TASK = 150_000
 
 
 def sketch(text: str | None, words: int = 4, more: int = 0) -> list[int]:
