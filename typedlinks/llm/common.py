@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -68,3 +69,25 @@ def with_stream_position(df: DataFrame, group: str, order: str, ties: list[str],
         .withColumn(before, F.col(off) + F.coalesce(F.sum(weight).over(inside), F.lit(0)))
         .drop(cut, off)
     )
+
+
+def with_answers(df: DataFrame, text_col: str, added: dict[str, str], answer: Callable[[list[str | None]], list], keep_text: bool = False) -> DataFrame:
+    """``df`` (without its text, unless kept) plus the columns ``added`` (name: type) that ``answer`` gives for its texts.
+
+    ``answer`` returns a sequence for each column. Other columns pass as Arrow arrays, so nulls and large ids stay exact.
+    """
+    import pyarrow as pa
+
+    others = [c for c in df.columns if c not in added and (keep_text or c != text_col)]
+    schema = df.select(*others).schema
+    for name, kind in added.items():
+        schema = schema.add(name, kind)
+    kinds = {"string": pa.string(), "long": pa.int64(), "double": pa.float64(), "boolean": pa.bool_()}
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            got = answer(batch.column(batch.schema.get_field_index(text_col)).to_pylist())
+            arrays = [batch.column(batch.schema.get_field_index(c)) for c in others] + [pa.array(v, type=kinds[k]) for v, k in zip(got, added.values(), strict=True)]
+            yield pa.RecordBatch.from_arrays(arrays, names=[*others, *added])
+
+    return df.withColumn(text_col, F.col(text_col).cast("string")).mapInArrow(run, schema)

@@ -5,7 +5,7 @@ from __future__ import annotations
 import re
 import uuid
 from collections import defaultdict
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 from functools import reduce
 
@@ -13,7 +13,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import text_or_empty
+from .common import text_or_empty, with_answers
 
 _NOT_WORD = re.compile(r"[\W_]+")
 _built: dict[str, Finder] = {}
@@ -159,7 +159,7 @@ def blocks_of(benchmark: DataFrame, rate: float, least_piece: int, block_chars:
     chars = texts.agg(F.sum(F.length("text"))).first()[0] or 0
     n = -(-chars // block_chars) or 1
     for b in range(n):
-        rows = texts.filter(F.pmod(F.xxhash64("item_id", "text"), F.lit(n)) == b).orderBy("item_id", "text").collect()
+        rows = texts.filter(F.pmod(F.xxhash64("item_id"), F.lit(n)) == b).orderBy("item_id", "text").collect()
         ids, items = [], []
         for r in rows:
             t = plain(r["text"])
@@ -182,20 +182,14 @@ def leaks(docs: DataFrame, benchmark: DataFrame, rate: float = 0.1, least_piece:
     id_type = docs.schema["doc_id"].dataType.simpleString()
     item_type = benchmark.schema["item_id"].dataType.simpleString()
     for ids, items in blocks_of(benchmark, rate, least_piece, block_chars):
-        shared, names = spark.sparkContext.broadcast((uuid.uuid4().hex, items)), spark.sparkContext.broadcast(ids)
-
-        def search(batches: Iterator[pd.DataFrame], shared=shared, names=names) -> Iterator[pd.DataFrame]:
-            for batch in batches:
-                rows = []
-                for doc, text in zip(batch["doc_id"], batch["text"], strict=True):
-                    best: dict = {}
-                    for key, d in finder_of(shared).matches(plain(text if isinstance(text, str) else "")):
-                        name = names.value[key]
-                        best[name] = min(d, best.get(name, d))
-                    rows += [(doc, name, d) for name, d in best.items()]
-                yield pd.DataFrame({"doc_id": pd.Series([r[0] for r in rows], dtype=batch["doc_id"].dtype), "item_id": [r[1] for r in rows], "distance": pd.Series([r[2] for r in rows], dtype="int64")})
-
-        out.append(docs.select("doc_id", "text").mapInPandas(search, f"doc_id {id_type}, item_id {item_type}, distance long"))
+        shared = spark.sparkContext.broadcast((uuid.uuid4().hex, items))
+        first: dict = {}
+        owner = [first.setdefault(i, n) for n, i in enumerate(ids)]  # items of one id are told apart by their first one alone
+        found = with_answers(docs.select("doc_id", "text"), "text", {"found": "string"}, found_in(shared, owner))
+        names = spark.createDataFrame(list(enumerate(ids)), f"key int, item_id {item_type}")
+        hits = found.filter(F.length("found") > 0).select("doc_id", F.explode(F.split("found", ",")).alias("hit"))
+        keyed = hits.select("doc_id", F.split("hit", ":")[0].cast("int").alias("key"), F.split("hit", ":")[1].cast("long").alias("distance"))
+        out.append(keyed.join(F.broadcast(names), "key").select("doc_id", "item_id", "distance"))
     if not out:
         return spark.createDataFrame([], f"doc_id {id_type}, item_id {item_type}, distance long")
     return reduce(DataFrame.unionByName, out)
@@ -211,6 +205,21 @@ def without_leaks(docs: DataFrame, benchmark: DataFrame, rate: float = 0.1, leas
     return docs
 
 
+def found_in(shared, owner: list[int]) -> Callable[[list[str | None]], list]:
+    """For texts, the items found as ``key:distance``, comma-joined."""
+
+    def answer(texts: list[str | None]) -> list:
+        out = []
+        for t in texts:
+            best: dict[int, int] = {}
+            for k, d in finder_of(shared).matches(plain(t)):
+                best[owner[k]] = min(d, best.get(owner[k], d))
+            out.append(",".join(f"{k}:{d}" for k, d in best.items()))
+        return [out]
+
+    return answer
+
+
 def clean_test(shared):
     @F.pandas_udf("boolean")
     def clean(text: pd.Series) -> pd.Series:

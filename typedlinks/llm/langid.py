@@ -10,6 +10,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import with_answers
+
 UNKNOWN = "und"
 #: Characters that are scored at a time; a longer text is scored in pieces.
 CHUNK = 1 << 20
@@ -151,42 +153,21 @@ def fit(docs: DataFrame, rows_per_lang: int = 4000, hashing: Hashing = Hashing()
     return Model(langs, np.log(prior / prior.sum()), table, hashing)
 
 
-def identified(docs: DataFrame, model: Model) -> DataFrame:
-    """``docs`` with ``lang_pred`` and ``score``, the posterior probability of that language.
+def identified(docs: DataFrame, model: Model, keep_text: bool = True) -> DataFrame:
+    """``docs`` (its text only if kept) with ``lang_pred`` and ``score``, the posterior probability of that language.
 
     Only the whole text counts. A text that is null or has no letter is ``und`` with score 0; ties go to the first
     language by name; equal texts get equal answers; an empty table stays empty. Columns of these names are replaced.
     """
-    kept = [c for c in docs.columns if c not in ("lang_pred", "score")]
     shared = docs.sparkSession.sparkContext.broadcast(model)  # languages x buckets of 4 bytes: a bound fixed by Hashing
-
-    def answer(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            lang, score = shared.value.predict([t if isinstance(t, str) else None for t in batch["text"]])
-            yield batch.assign(lang_pred=pd.Series(lang, index=batch.index, dtype=object), score=score)
-
-    schema = docs.select(*kept).schema.add("lang_pred", "string").add("score", "double")
-    return docs.select(*kept).mapInPandas(answer, schema)
+    return with_answers(docs, "text", {"lang_pred": "string", "score": "double"}, lambda texts: shared.value.predict(texts), keep_text)
 
 
 def language_digest(docs: DataFrame) -> DataFrame:
     """doc_id, held_out, lang_pred, score of every row."""
     rows = docs.select("doc_id", "text", "lang")
     model = fit(rows)
-    return predicted(rows.select("doc_id", held_out().alias("held_out"), "text"), model)
-
-
-def predicted(rows: DataFrame, model: Model) -> DataFrame:
-    """As ``identified``, but the text itself doesn't come back from the workers."""
-    shared = rows.sparkSession.sparkContext.broadcast(model)
-
-    def answer(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            lang, score = shared.value.predict([t if isinstance(t, str) else None for t in batch["text"]])
-            yield batch.drop(columns="text").assign(lang_pred=pd.Series(lang, index=batch.index, dtype=object), score=score)
-
-    slim = rows.drop("text").schema.add("lang_pred", "string").add("score", "double")
-    return rows.mapInPandas(answer, slim)
+    return identified(rows.select("doc_id", held_out().alias("held_out"), "text"), model, keep_text=False)
 
 
 def accepted(docs: DataFrame, least: float = 0.5) -> DataFrame:

@@ -12,7 +12,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import PREFIX, written
+from .common import PREFIX, with_answers, written
 from .components import components
 
 P = PREFIX
@@ -58,16 +58,12 @@ def fingerprint(text: str | None, words: int = 4) -> int:
 
 def fingerprints(docs: DataFrame, words: int = 4, more: int = 0) -> DataFrame:
     """``docs`` without its text, with the fingerprint ``fp`` (a signed long) and ``more`` others; nothing is shuffled."""
-    schema = docs.drop("text").schema.add("fp", "long")
-    for i in range(more):
-        schema = schema.add(f"fp{i + 1}", "long")
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            made = np.array([sketch(t if isinstance(t, str) else None, words, more) for t in batch["text"]], dtype=np.uint64).reshape(len(batch), 1 + more)
-            yield batch.drop(columns="text").assign(fp=np.ascontiguousarray(made[:, 0]).view(np.int64), **{f"fp{i + 1}": np.ascontiguousarray(made[:, i + 1]).view(np.int64) for i in range(more)})
+    def run(texts: list[str | None]) -> list[np.ndarray]:
+        made = np.array([sketch(t, words, more) for t in texts], dtype=np.uint64).reshape(len(texts), 1 + more)
+        return [np.ascontiguousarray(made[:, i]).view(np.int64) for i in range(1 + more)]
 
-    return docs.mapInPandas(run, schema)
+    return with_answers(docs, "text", {"fp" if not i else f"fp{i}": "long" for i in range(1 + more)}, run)
 
 
 class Cover:
@@ -204,9 +200,10 @@ def near_links(nodes: DataFrame, budget: int = 4, chunk: int = CHUNK) -> DataFra
     paired = dealt.select("k", "top", "code", "own", other.alias("other")).select("k", "top", "code", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
 
     def join(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        rows = pd.concat(list(batches), ignore_index=True)
-        if rows.empty:
+        lots = list(batches)
+        if not lots:
             return
+        rows = pd.concat(lots, ignore_index=True)
         rows["code"] = rows["code"].to_numpy(np.int64).view(np.uint64)
         rows = rows.sort_values(["k", "x", "y", "top", "code"], kind="stable")
         same = (rows[["k", "x", "y", "top"]] == rows[["k", "x", "y", "top"]].shift()).all(axis=1)
