@@ -361,6 +361,55 @@ def test_one_of_each_group(spark, docs, empty):
     assert simhash.one_of_each(empty).count() == 0
 
 
+def test_one_of_each_equals_brute_force(spark, monkeypatch):
+    """Near copies at 0.8 and more go, those under it stay; one group is far larger than a chunk of the join."""
+    r = random.Random(8)
+    base = [[f"w{r.randrange(4000)}" for _ in range(150)] for _ in range(12)]
+    texts = [" ".join(b) for b in base]
+    for k in range(180):
+        own = list(base[0 if k < 90 else k % 12])
+        for _ in range(r.choice((1, 2, 5, 8))):
+            own[r.randrange(150)] = f"x{r.randrange(4000)}"
+        texts.append(" ".join(own))
+    sets = [set(simhash.shingle_set(t, 5).tolist()) for t in texts]
+    root = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
+                a, b = root[i], root[j]
+                root = [min(a, b) if x in (a, b) else x for x in root]
+    close, alike = simhash.close_links, simhash.alike
+    monkeypatch.setattr(simhash, "close_links", lambda *a: close(*a, chunk=16))
+    monkeypatch.setattr(simhash, "alike", lambda *a: alike(*a, share=3))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    kept = {row.doc_id for row in simhash.one_of_each(docs).collect()}
+    want = set(root)
+    assert want <= kept and len(kept - want) <= 2
+
+
+def test_close_nodes_finds_all_pairs():
+    r = np.random.default_rng(5)
+    base = r.integers(0, 1 << 63, (30, 4), dtype=np.uint64)
+    codes = base[r.integers(0, 30, 200)].copy()
+    for _ in range(12):
+        codes[np.arange(200), r.integers(0, 4, 200)] ^= np.uint64(1) << r.integers(0, 63, 200).astype(np.uint64)
+    codes = np.unique(codes, axis=0)
+    n = len(codes)
+    label, nearest, least = simhash.close_nodes(codes, np.zeros(n, int), 20, 24)
+    d = np.bitwise_count(codes[:, None] ^ codes[None]).sum(axis=2)
+    want = np.arange(n)
+    while True:
+        new = np.array([want[d[i] <= 20].min() for i in range(n)])
+        if (new == want).all():
+            break
+        want = new
+    assert (label == want).all()
+    for i in range(n):
+        lone = [j for j in range(n) if 20 < d[i, j] <= 24 and label[i] != label[j]]
+        none = nearest[i] == np.iinfo(np.int64).max
+        assert not (lone and none) and (none or 20 < d[i, nearest[i] & 0xFFFFFFFF] <= 24)
+
+
 # 8
 
 

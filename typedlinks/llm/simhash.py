@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
-from functools import reduce
 from itertools import combinations
 
 import numpy as np
@@ -243,30 +242,207 @@ def near_digest(docs: DataFrame) -> DataFrame:
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
-def one_of_each(docs: DataFrame, words: int = 5, budget: int = 8, similarity: float = 0.8, more: int = 3) -> DataFrame:
+def shingle_set(text: str | None, words: int) -> np.ndarray:
+    """The XXH64 values of a text's distinct word shingles, as signed longs in order; empty for a text without words."""
+    from xxhash import xxh64_intdigest
+
+    parts = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    if not parts:
+        return np.empty(0, dtype=np.int64)
+    found = {b" ".join(parts[k : k + words]) for k in range(max(1, len(parts) - words + 1))}
+    return np.sort(np.fromiter((xxh64_intdigest(g, SEED) for g in found), dtype=np.uint64, count=len(found)).view(np.int64))
+
+
+class Draws:
+    """Layouts of long codes: in each, some drawn bits lead, and codes that share them are joined as one trie.
+
+    ``lead`` bits leave about EACH of ``n`` evenly spread codes to a group. A pair at the threshold shares a bit with
+    probability ``agree``; there are as many layouts as find it with probability 1 - ``miss``.
+    """
+
+    EACH = 16
+
+    def __init__(self, n: int, bits: int, agree: float, miss: float = 0.02):
+        self.lead = min(60, max(2, math.ceil(math.log2(max(1, n) / self.EACH))))
+        self.count = max(1, math.ceil(math.log(miss) / math.log1p(-(agree**self.lead))))
+        rng = np.random.default_rng(20240611)
+        self.places = [rng.permutation(bits)[: self.lead] for _ in range(self.count)]
+
+    def top(self, codes: np.ndarray, layout: int) -> np.ndarray:
+        out = np.zeros(len(codes), dtype=np.int64)
+        for p in self.places[layout].tolist():
+            out = (out << 1) | ((codes[:, p // 64] >> np.uint64(63 - p % 64)) & np.uint64(1)).astype(np.int64)
+        return out
+
+
+def close_nodes(codes: np.ndarray, group: np.ndarray, sure: int, most: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Joins rows of several words of bits (sorted in their group): labels, and two open partners of each row.
+
+    The traversal is that of ``trie_join``. Rows within ``sure`` bits share a label, directly or through others. Of the
+    pairs beyond that and within ``most`` bits, each row keeps the nearest and the one of least index, as
+    ``distance << 32 | index`` and ``index << 32 | distance`` (the largest long: none).
+    """
+    n, bits = len(codes), 64 * codes.shape[1]
+    label = np.arange(n)
+    nearest, least = (np.full(n, np.iinfo(np.int64).max) for _ in range(2))
+    first = np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1])))
+    last = np.append(first[1:], n)
+    ones: dict[int, np.ndarray] = {}
+
+    def upto(depth: int) -> np.ndarray:
+        if depth not in ones:
+            bit = (codes[:, depth // 64] >> np.uint64(63 - depth % 64)) & np.uint64(1)
+            ones[depth] = np.concatenate(([0], np.cumsum(bit))).astype(np.int64)
+        return ones[depth]
+
+    def leaves(i: np.ndarray, j: np.ndarray) -> None:
+        d = np.zeros(len(i), dtype=np.int64)
+        for w in range(codes.shape[1]):
+            d = d + np.bitwise_count(codes[i, w] ^ codes[j, w])
+            near = d <= most
+            i, j, d = i[near], j[near], d[near]
+        merge(label, i[d <= sure], j[d <= sure])
+        i, j, d = i[d > sure], j[d > sure], d[d > sure]
+        for a, b in ((i, j), (j, i)):
+            np.minimum.at(nearest, a, (d << 32) | b)
+            np.minimum.at(least, a, (b << 32) | d)
+
+    wait = [(0, first, last, first, last, np.zeros(len(first), dtype=np.int64))]
+    while wait:
+        depth, a, b, c, d, diff = wait.pop()
+        own = (a == c) & (b == d)
+        changes = np.concatenate(([0], np.cumsum(label[1:] != label[:-1])))
+        keep = ~((changes[b - 1] == changes[a]) & (changes[d - 1] == changes[c]) & (label[a] == label[c]))
+        a, b, c, d, diff, own = a[keep], b[keep], c[keep], d[keep], diff[keep], own[keep]
+        lone = ~own & (b - a == 1) & (d - c == 1)
+        if lone.any():
+            leaves(a[lone], c[lone])
+            a, b, c, d, diff, own = (x[~lone] for x in (a, b, c, d, diff, own))
+        if not len(a):
+            continue
+        if depth == bits:  # equal codes
+            merge(label, a, b - 1)
+            merge(label, a, c)
+            continue
+        if len(a) > FRONT:
+            half = len(a) // 2
+            wait += [(depth, *(x[half:] for x in (a, b, c, d, diff))), (depth, *(x[:half] for x in (a, b, c, d, diff)))]
+            continue
+        set_ = upto(depth)
+        m, k = b - (set_[b] - set_[a]), d - (set_[d] - set_[c])
+        cross = ~own
+        parts = [(a, m, c, k, diff), (m, b, k, d, diff), (a, m, k, d, diff + 1), (m[cross], b[cross], c[cross], k[cross], diff[cross] + 1)]
+        a, b, c, d, diff = (np.concatenate(x) for x in zip(*parts, strict=True))
+        ok = (b > a) & (d > c) & (diff <= most)
+        wait.append((depth + 1, a[ok], b[ok], c[ok], d[ok], diff[ok]))
+    return label, nearest, least
+
+
+def close_links(nodes: DataFrame, prints: list[str], agree: float, sure: int, most: int, chunk: int = CHUNK) -> DataFrame:
+    """Links (a, b, d) between ``node`` values: d = 0 joins a to the least of those sure to be near, d > 0 is open.
+
+    A task gives three rows at most for each code it got. Groups of over ``chunk`` codes are dealt out in pairs of chunks.
+    """
+    n = nodes.count()
+    draws = Draws(n, 64 * len(prints), agree)
+    tasks = max(int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions")), n * draws.count // TASK)
+    columns = ", ".join(f"{p} long" for p in prints)
+
+    def lay(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            codes = batch[prints].to_numpy(np.int64).view(np.uint64)
+            for k in range(draws.count):
+                yield batch.assign(k=k, top=draws.top(codes, k))
+
+    laid = nodes.select("node", *prints).mapInPandas(lay, f"node long, {columns}, k int, top long")
+    large = laid.groupBy("k", "top").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > chunk).select("k", "top", F.ceil(F.col("n") / chunk).cast("int").alias("parts"))
+    dealt = laid.join(large, ["k", "top"], "left").withColumn("parts", F.coalesce("parts", F.lit(1))).withColumn("own", F.pmod(F.hash("node"), F.col("parts")).cast("int"))
+    other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
+    paired = dealt.withColumn("other", other).select("node", *prints, "k", "top", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
+
+    def join(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        lots = list(batches)
+        if not lots:
+            return
+        rows = pd.concat(lots, ignore_index=True)
+        codes = rows[prints].to_numpy(np.int64).view(np.uint64)
+        keys = rows[["k", "x", "y", "top"]].to_numpy(np.int64)
+        order = np.lexsort((*codes.T[::-1], *keys.T))
+        codes, keys, node = codes[order], keys[order], rows["node"].to_numpy()[order]
+        new = np.concatenate(([False], (keys[1:] != keys[:-1]).any(axis=1)))
+        label, nearest, least = close_nodes(codes, np.cumsum(new), sure, most)
+        root = np.full(len(node), np.iinfo(np.int64).max)
+        np.minimum.at(root, label, node)
+        root = root[label]
+        linked = np.flatnonzero(root != node)
+        yield pd.DataFrame({"a": node[linked], "b": root[linked], "d": np.int32(0)})
+        open_ = np.flatnonzero(nearest != np.iinfo(np.int64).max)
+        for at, d in ((nearest[open_] & 0xFFFFFFFF, nearest[open_] >> 32), (least[open_] >> 32, least[open_] & 0xFFFFFFFF)):
+            apart = label[open_] != label[at]
+            yield pd.DataFrame({"a": node[open_[apart]], "b": node[at[apart]], "d": d[apart].astype(np.int32)})
+
+    return paired.repartition(tasks, "k", "top", "x", "y").mapInPandas(join, "a long, b long, d int")
+
+
+def alike(pairs: DataFrame, texts: DataFrame, words: int, similarity: float, share: int = 200) -> DataFrame:
+    """The rows of ``pairs`` (u, v and others) whose texts have ``similarity`` or more in Jaccard terms.
+
+    ``texts`` has (node, text) once for each node. A node that is asked for by many is copied once for each ``share``.
+    """
+
+    def grams(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            yield pd.DataFrame({"node": batch["node"], "grams": [shingle_set(t, words) for t in batch["text"]]})
+
+    known = written(texts.select("node", "text").mapInPandas(grams, "node long, grams array<long>"), "shingles")
+    asked = pairs.groupBy("v").agg(F.ceil(F.count(F.lit(1)) / share).cast("int").alias("parts"))
+    many = asked.filter(F.col("parts") > 1)
+    part = F.pmod(F.hash("u"), F.coalesce("parts", F.lit(1)))
+    left = pairs.join(F.broadcast(many) if many.count() < 100_000 else many, "v", "left").withColumn("part", part).drop("parts")
+    right = known.join(asked, known["node"] == asked["v"]).select("v", F.col("grams").alias("theirs"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"))
+    both = left.join(known.select(F.col("node").alias("u"), F.col("grams").alias("ours")), "u").join(right, ["v", "part"])
+    shared = F.size(F.array_intersect("ours", "theirs"))
+    enough = shared >= similarity * (F.size("ours") + F.size("theirs") - shared) - 1e-9
+    return both.filter(enough).select(*pairs.columns)
+
+
+def one_of_each(docs: DataFrame, words: int = 5, similarity: float = 0.8, more: int = 3) -> DataFrame:
     """``docs`` less its near-duplicates: of each group the row with the smallest doc_id stays.
 
-    Groups come from the trie join of ``words``-word fingerprints within ``budget`` bits. A row goes only if 64 * (1 +
-    ``more``) bits in all say that it is as similar to the row that stays as ``similarity`` in Jaccard terms allows,
-    two standard deviations over; chance neighbours and the far ends of chains stay. Repeated rows (equal id and text)
-    become one. Texts without words are copies of each other. Columns are those of ``docs``.
+    A text's code is its 64-bit fingerprint and ``more`` further ones. Codes meet in tries over drawn layouts (98 in 100
+    pairs at the threshold do, nearly all that are more alike). Pairs two standard deviations within the angle of
+    ``similarity`` are linked; of those from there to three deviations beyond, each code's nearest and least partners are
+    linked if the Jaccard similarity of their ``words``-word shingles is ``similarity`` or more. Groups are the connected
+    components. Repeated rows (equal id and text) become one. Texts without words are copies of each other, null ids come
+    last, an empty table gives no rows. Columns are those of ``docs``. Nodes are 64-bit hashes of codes.
     """
-    keys = [P + "id", P + "h1", P + "h2"]
+    keys, prints = [P + "id", P + "h1", P + "h2"], ["fp", *(f"fp{i + 1}" for i in range(more))]
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     # an empty text counts as the null one; ids that are null come last
     ident = F.struct(F.col("doc_id").isNull().alias("none"), F.coalesce("doc_id", F.lit(0)).alias("id"))
     own = {P + "id": ident, P + "h1": F.xxhash64(text), P + "h2": F.xxhash64(F.lit("second"), text)}
-    rows = written(fingerprints(docs.select("doc_id", "text").withColumns(own), words, more), "sketches")
-    ids = component_ids(rows, budget).select("fp", "root")
-    prints = ["fp", *(f"fp{i + 1}" for i in range(more))]
-    told = rows.join(ids, "fp")
-    first = told.groupBy("root").agg(F.min(F.struct(*keys, *prints)).alias("first"))
-    cosine = 2 * similarity / (1 + similarity)
-    apart = math.acos(cosine) / math.pi
+    rows = fingerprints(docs.select("doc_id", "text").withColumns(own), words, more)
+    nodes = written(rows.groupBy(*prints).agg(F.min(F.struct(*keys)).alias("least")).withColumn("node", F.xxhash64(*prints)), "nodes")
+
     bits = 64 * (1 + more)
-    most = bits * apart + 2 * math.sqrt(bits * apart * (1 - apart))
-    differ = reduce(lambda a, b: a + b, (F.bit_count(F.col(p).bitwiseXOR(F.col(f"first.{p}"))) for p in prints))
-    is_first = reduce(lambda a, b: a & b, (F.col(k) == F.col(f"first.{k}") for k in keys))
-    gone = told.join(first, "root").filter(~is_first & (differ <= most)).select(*keys).distinct()
-    left = docs.withColumns(own).join(gone, keys, "left_anti")
-    return left.dropDuplicates(keys).select(*docs.columns)
+    apart = math.acos(2 * similarity / (1 + similarity)) / math.pi
+    spread = math.sqrt(bits * apart * (1 - apart))
+    links = written(close_links(nodes, prints, 1 - apart, math.floor(bits * apart - 2 * spread), math.ceil(bits * apart + 3 * spread)), "near")
+    sure = written(components(links.filter(F.col("d") == 0).select("a", "b")), "sure")
+
+    # open pairs between different groups, once for two groups, are settled by their texts
+    open_ = links.filter(F.col("d") > 0).groupBy("a").agg(F.min(F.struct("d", "b")).alias("n"), F.min(F.struct("b", "d")).alias("l"))
+    pairs = open_.select("a", F.explode(F.array("n.b", "l.b")).alias("b"), "n.d")
+    named = pairs
+    for c in ("a", "b"):
+        named = named.join(sure.select(F.col("node").alias(c), F.col("root").alias(c + "r")), c, "left").withColumn(c + "r", F.coalesce(c + "r", c))
+    apart_ = named.filter(F.col("ar") != F.col("br")).groupBy(F.greatest("ar", "br").alias("hi"), F.least("ar", "br").alias("lo"))
+    settle = written(apart_.agg(F.min(F.struct("d", F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v"))).alias("p")).select("hi", "lo", "p.u", "p.v"), "open")
+    need = settle.select(F.explode(F.array("u", "v")).alias("node")).distinct().join(nodes.select("node", F.col("least.*")), "node")
+    texts = docs.withColumns(own).select(*keys, text.alias("text")).join(need, keys).select("node", "text").dropDuplicates(["node"])
+    shown = components(alike(settle, texts, words, similarity).select(F.col("hi").alias("a"), F.col("lo").alias("b")))
+
+    placed = nodes.select("node", "least").join(sure, "node", "left").select("least", F.coalesce("root", "node").alias("node"))
+    grouped = placed.join(shown, "node", "left").groupBy(F.coalesce("root", "node").alias("group")).agg(F.min("least").alias("least"))
+    kept = written(grouped.select("least.*"), "kept")
+    return docs.withColumns(own).join(kept, keys, "left_semi").dropDuplicates(keys).select(*docs.columns)
