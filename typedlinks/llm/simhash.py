@@ -377,8 +377,9 @@ def close_links(nodes: DataFrame, prints: list[str], agree: float, sure: int, mo
         linked = np.flatnonzero(root != node)
         yield pd.DataFrame({"a": node[linked], "b": root[linked], "d": np.int32(0)})
         open_ = np.flatnonzero(nearest != np.iinfo(np.int64).max)
-        for at, d in ((nearest[open_] & 0xFFFFFFFF, nearest[open_] >> 32), (least[open_] >> 32, least[open_] & 0xFFFFFFFF)):
-            apart = label[open_] != label[at]
+        closest, lowest = nearest[open_] & 0xFFFFFFFF, least[open_] >> 32
+        for at, d, new in ((closest, nearest[open_] >> 32, True), (lowest, least[open_] & 0xFFFFFFFF, lowest != closest)):
+            apart = new & (label[open_] != label[at])
             yield pd.DataFrame({"a": node[open_[apart]], "b": node[at[apart]], "d": d[apart].astype(np.int32)})
 
     return paired.repartition(tasks, "k", "top", "x", "y").mapInPandas(join, "a long, b long, d int")
@@ -411,10 +412,11 @@ def one_of_each(docs: DataFrame, words: int = 5, similarity: float = 0.8, more:
 
     A text's code is its 64-bit fingerprint and ``more`` further ones. Codes meet in tries over drawn layouts (98 in 100
     pairs at the threshold do, nearly all that are more alike). Pairs two standard deviations within the angle of
-    ``similarity`` are linked; of those from there to three deviations beyond, each code's nearest and least partners are
-    linked if the Jaccard similarity of their ``words``-word shingles is ``similarity`` or more. Groups are the connected
-    components. Repeated rows (equal id and text) become one. Texts without words are copies of each other, null ids come
-    last, an empty table gives no rows. Columns are those of ``docs``. Nodes are 64-bit hashes of codes.
+    ``similarity`` are linked; of those from there to three deviations beyond, each code's nearest and least partners in
+    each group of each layout are linked if the Jaccard similarity of their ``words``-word shingles is ``similarity`` or
+    more. Groups are the connected components. Repeated rows (equal id and text) become one. Texts without words are
+    copies of each other, null ids come last, an empty table gives no rows. Columns are those of ``docs``. Nodes are
+    64-bit hashes of codes.
     """
     keys, prints = [P + "id", P + "h1", P + "h2"], ["fp", *(f"fp{i + 1}" for i in range(more))]
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
@@ -430,14 +432,11 @@ def one_of_each(docs: DataFrame, words: int = 5, similarity: float = 0.8, more:
     links = written(close_links(nodes, prints, 1 - apart, math.floor(bits * apart - 2 * spread), math.ceil(bits * apart + 3 * spread)), "near")
     sure = written(components(links.filter(F.col("d") == 0).select("a", "b")), "sure")
 
-    # open pairs between different groups, once for two groups, are settled by their texts
-    open_ = links.filter(F.col("d") > 0).groupBy("a").agg(F.min(F.struct("d", "b")).alias("n"), F.min(F.struct("b", "d")).alias("l"))
-    pairs = open_.select("a", F.explode(F.array("n.b", "l.b")).alias("b"), "n.d")
-    named = pairs
-    for c in ("a", "b"):
+    # open pairs between different groups, each pair once, are settled by their texts
+    named = links.filter(F.col("d") > 0).select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
+    for c in ("u", "v"):
         named = named.join(sure.select(F.col("node").alias(c), F.col("root").alias(c + "r")), c, "left").withColumn(c + "r", F.coalesce(c + "r", c))
-    apart_ = named.filter(F.col("ar") != F.col("br")).groupBy(F.greatest("ar", "br").alias("hi"), F.least("ar", "br").alias("lo"))
-    settle = written(apart_.agg(F.min(F.struct("d", F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v"))).alias("p")).select("hi", "lo", "p.u", "p.v"), "open")
+    settle = written(named.filter(F.col("ur") != F.col("vr")).select(F.greatest("ur", "vr").alias("hi"), F.least("ur", "vr").alias("lo"), "u", "v"), "open")
     need = settle.select(F.explode(F.array("u", "v")).alias("node")).distinct().join(nodes.select("node", F.col("least.*")), "node")
     texts = docs.withColumns(own).select(*keys, text.alias("text")).join(need, keys).select("node", "text").dropDuplicates(["node"])
     shown = components(alike(settle, texts, words, similarity).select(F.col("hi").alias("a"), F.col("lo").alias("b")))
