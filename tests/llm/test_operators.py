@@ -432,6 +432,20 @@ def test_mix(docs, given, empty):
     assert mixing.copies_of_mix(given).columns == given.columns
 
 
+def test_copies_give_each_source_its_target(spark):
+    r = random.Random(11)
+    rows = [(600 * s + i, " ".join(["w"] * r.randint(40, 160)), f"s{s}") for s in range(6) for i in range(600)]
+    table = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    size, got = Counter(), Counter()
+    for _, text, source in rows:
+        size[source] += len(text.split())
+    for row in mixing.copies_of_mix(table).collect():
+        got[row.source] += len(row.text.split())
+    names = sorted(size)
+    target = mixing.capped_targets([size[n] for n in names], [(5.0, 2.0, 1.0)[i % 3] for i in range(len(names))])
+    assert [got[n] / t for n, t in zip(names, target, strict=True)] == pytest.approx([1.0] * len(names), abs=0.12)
+
+
 def test_targets_and_quotients():
     assert mixing.capped_targets([10, 10, 100], [5, 2, 1]) == pytest.approx([30, 30, 60])
     shares, seats = [53.0, 24.0, 23.0], 7

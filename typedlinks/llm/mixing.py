@@ -65,6 +65,7 @@ def mixed(
     repeat: float = 3.0,
     blocks: int = 1 << 20,
     names: tuple[str, str, str, str] = ("size", "source_size", "target", "taken"),
+    place: str | None = None,
 ) -> DataFrame:
     """All columns of ``docs`` plus its size, its source's size and target, and the words the mix takes of it.
 
@@ -74,7 +75,7 @@ def mixed(
     gives its quota to the word and no row is taken more than ``repeat`` times (rounded up) over. ``key`` orders rows:
     rows with the same key and size may trade places.
 
-    Null sources are one source, the last. Sizes of 0 take nothing; no rows give no rows. Without ``weights`` sources
+    ``place`` names a further column, the words of the source before the row. Null sources are one source, the last. Sizes of 0 take nothing; no rows give no rows. Without ``weights`` sources
     by code point weigh 5, 2, 1 in turn. One row for each source comes to the driver, nothing else does.
     """
     n_size, n_source, n_target, n_taken = names
@@ -126,7 +127,8 @@ def mixed(
     part = part.withColumnsRenamed({P + "src": P + "psrc", P + "before": P + "pbefore"})
     own = (F.col(P + "src") == F.col(P + "psrc")) & (F.col(P + "before") == F.col(P + "pbefore")) & (F.col(P + "size") > 0)
     taken = F.col(P + "passes") * F.col(P + "size") + F.coalesce(F.col(P + "part"), F.lit(0))
-    return lined.join(part, own, "left").select(*kept, F.col(P + "size").alias(n_size), F.col(P + "ssize").alias(n_source), F.col(P + "target").alias(n_target), taken.alias(n_taken))
+    placed = [] if place is None else [F.col(P + "before").alias(place)]
+    return lined.join(part, own, "left").select(*kept, F.col(P + "size").alias(n_size), F.col(P + "ssize").alias(n_source), F.col(P + "target").alias(n_target), taken.alias(n_taken), *placed)
 
 
 def mix_digest(docs: DataFrame, seed: int = 42) -> DataFrame:
@@ -137,10 +139,15 @@ def mix_digest(docs: DataFrame, seed: int = 42) -> DataFrame:
 
 
 def copies_of_mix(docs: DataFrame, seed: int = 42) -> DataFrame:
-    """``docs`` with each row as often as the mix takes it, to the nearest whole number; rows without words stay once."""
-    names = tuple(P + "m" + str(i) for i in range(4))
+    """``docs`` with each row as often as the mix takes it; rows without words stay once.
+
+    What is taken of a row beyond whole copies is the chance of one more, by a draw seeded by the row's place in its
+    source, so that a source's rows give its target without bias however blocks and rows lie to each other.
+    """
+    names, place = tuple(P + "m" + str(i) for i in range(4)), P + "place"
     key = F.xxhash64("doc_id", "source", text_or_empty())
-    out = mixed(docs, word_count(F.col("text")), seed, key=key, names=names)
+    out = mixed(docs, word_count(F.col("text")), seed, key=key, names=names, place=place)
     size, taken = F.col(names[0]), F.col(names[3])
-    times = F.when(size == 0, 1).otherwise(F.floor(taken / size + 0.5)).cast("int")
+    draw = F.shiftrightunsigned(F.xxhash64(F.lit(seed), F.lit("copy"), "source", place), 11) / float(1 << 53)
+    times = F.when(size == 0, 1).otherwise(F.floor(taken / size + draw)).cast("int")
     return out.withColumn(P + "times", times).filter(F.col(P + "times") > 0).select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col(P + "times"))).alias(P + "copy")).drop(P + "copy")
