@@ -387,6 +387,37 @@ def test_one_of_each_equals_brute_force(spark, monkeypatch):
     assert want <= kept and len(kept - want) <= 2
 
 
+def kept_by_brute_force(texts, words=5, similarity=0.8):
+    sets = [set(simhash.shingle_set(t, words).tolist()) for t in texts]
+    where = {g: k for k, g in enumerate(sorted(set().union(*sets)))}
+    on = np.zeros((len(texts), len(where)), dtype=np.float32)
+    for i, s in enumerate(sets):
+        on[i, [where[g] for g in s]] = 1
+    shared, size = on @ on.T, on.sum(axis=1)
+    link = shared >= similarity * (size[:, None] + size[None] - shared) - 1e-6
+    root = np.arange(len(texts))
+    while True:
+        new = np.array([root[x].min() for x in link])
+        if (new == root).all():
+            return set(root.tolist()), link
+        root = new
+
+
+def test_one_of_each_settles_a_large_group(spark):
+    """A thousand variants of one text near the threshold: exactly what brute force keeps."""
+    r = random.Random(21)
+    base, texts = [f"w{r.randrange(4000)}" for _ in range(120)], []
+    for _ in range(1000):
+        own = list(base)
+        for _ in range(r.choice((1, 2, 3))):
+            own[r.randrange(120)] = f"x{r.randrange(10**6)}"
+        texts.append(" ".join(own))
+    want, link = kept_by_brute_force(texts)
+    assert 20 < len(want) < 980 and 1000 < link.sum() - 1000 < 900_000
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(8)
+    assert {row.doc_id for row in simhash.one_of_each(docs).collect()} == want
+
+
 def test_close_nodes_finds_all_pairs():
     r = np.random.default_rng(5)
     base = r.integers(0, 1 << 63, (30, 4), dtype=np.uint64)

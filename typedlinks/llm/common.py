@@ -8,6 +8,7 @@ from collections.abc import Callable, Iterator
 
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, LongType
 
 #: Words end at these characters: space and the five ASCII controls from tab to carriage return.
 SPACES = "\x20\x09-\x0d"
@@ -72,7 +73,7 @@ def with_stream_position(df: DataFrame, group: str, order: str, ties: list[str],
 
 
 def with_answers(df: DataFrame, text_col: str, added: dict[str, str], answer: Callable[[list[str | None]], list], keep_text: bool = False) -> DataFrame:
-    """``df`` (without its text, unless kept) plus the columns ``added`` (name: type) that ``answer`` gives for its texts.
+    """``df`` (without its text, unless kept) plus the columns ``added`` (name: type, "longs" for arrays) that ``answer`` gives.
 
     ``answer`` returns a sequence for each column. Other columns pass as Arrow arrays, so nulls and large ids stay exact.
     """
@@ -81,8 +82,8 @@ def with_answers(df: DataFrame, text_col: str, added: dict[str, str], answer: Ca
     others = [c for c in df.columns if c not in added and (keep_text or c != text_col)]
     schema = df.select(*others).schema
     for name, kind in added.items():
-        schema = schema.add(name, kind)
-    kinds = {"string": pa.string(), "long": pa.int64(), "double": pa.float64(), "boolean": pa.bool_()}
+        schema = schema.add(name, ArrayType(LongType()) if kind == "longs" else kind)
+    kinds = {"string": pa.string(), "long": pa.int64(), "double": pa.float64(), "boolean": pa.bool_(), "longs": pa.list_(pa.int64())}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:

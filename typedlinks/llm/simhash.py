@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from functools import reduce
 from itertools import combinations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import PREFIX, with_answers, written
@@ -20,6 +21,10 @@ SEED = 42
 LOT, FRONT = 1 << 16, 1 << 18
 #: Fingerprints that one task compares within one group; larger groups are dealt out in pairs of chunks.
 CHUNK = 1024
+#: Texts whose shingles are counted to find frequent ones, and the most of these that are held.
+SAMPLE, FREQUENT = 8000, 100_000
+#: Columns of a set's parities, 64 buckets each.
+PARITIES = [f"odd{i}" for i in range(8)]
 #: Laid-out fingerprints for a task of the join.
 TASK = 150_000
 
@@ -249,8 +254,12 @@ def shingle_set(text: str | None, words: int) -> np.ndarray:
     parts = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not parts:
         return np.empty(0, dtype=np.int64)
-    found = {b" ".join(parts[k : k + words]) for k in range(max(1, len(parts) - words + 1))}
-    return np.sort(np.fromiter((xxh64_intdigest(g, SEED) for g in found), dtype=np.uint64, count=len(found)).view(np.int64))
+    line = b" ".join(parts)
+    ends = np.cumsum(np.fromiter(map(len, parts), dtype=np.int64, count=len(parts)) + 1) - 1
+    starts = np.concatenate(([0], ends[:-1] + 1))
+    n = max(1, len(parts) - words + 1)
+    spans = zip(starts[:n].tolist(), (ends[words - 1 :] if len(parts) >= words else ends[-1:]).tolist(), strict=True)
+    return np.unique(np.fromiter((xxh64_intdigest(line[a:b], SEED) for a, b in spans), dtype=np.uint64, count=n).view(np.int64))
 
 
 class Draws:
@@ -385,17 +394,11 @@ def close_links(nodes: DataFrame, prints: list[str], agree: float, sure: int, mo
     return paired.repartition(tasks, "k", "top", "x", "y").mapInPandas(join, "a long, b long, d int")
 
 
-def alike(pairs: DataFrame, texts: DataFrame, words: int, similarity: float, share: int = 200) -> DataFrame:
-    """The rows of ``pairs`` (u, v and others) whose texts have ``similarity`` or more in Jaccard terms.
+def alike(pairs: DataFrame, known: DataFrame, similarity: float, share: int = 200) -> DataFrame:
+    """The rows of ``pairs`` (u, v and others) whose shingle sets have ``similarity`` or more in Jaccard terms.
 
-    ``texts`` has (node, text) once for each node. A node that is asked for by many is copied once for each ``share``.
+    ``known`` has (node, grams) once for each node. A node that is asked for by many is copied once for each ``share``.
     """
-
-    def grams(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            yield pd.DataFrame({"node": batch["node"], "grams": [shingle_set(t, words) for t in batch["text"]]})
-
-    known = written(texts.select("node", "text").mapInPandas(grams, "node long, grams array<long>"), "shingles")
     asked = pairs.groupBy("v").agg(F.ceil(F.count(F.lit(1)) / share).cast("int").alias("parts"))
     many = asked.filter(F.col("parts") > 1)
     part = F.pmod(F.hash("u"), F.coalesce("parts", F.lit(1)))
@@ -407,41 +410,124 @@ def alike(pairs: DataFrame, texts: DataFrame, words: int, similarity: float, sha
     return both.filter(enough).select(*pairs.columns)
 
 
-def one_of_each(docs: DataFrame, words: int = 5, similarity: float = 0.8, more: int = 3) -> DataFrame:
+def frequent_shingles(rows: DataFrame, words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Shingles that recur in about SAMPLE distinct texts (column P + "h1" is their hash), in order, and their counts.
+
+    They only order the shingles of a text; results are the same for any order.
+    """
+    thin = max(1, rows.count() // SAMPLE)
+    some = rows.filter(F.pmod(P + "h1", F.lit(thin)) == 0).dropDuplicates([P + "h1"]).select("text")
+    grams = with_answers(some, "text", {"grams": "longs"}, lambda texts: [[shingle_set(t, words) for t in texts]])
+    counts = grams.select(F.explode("grams").alias("gram")).groupBy("gram").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") >= 3)
+    top = counts.orderBy(F.desc("n"), "gram").limit(FREQUENT).toPandas().sort_values("gram")
+    return top["gram"].to_numpy(np.int64), top["n"].to_numpy(np.int64)
+
+
+def prefixes(rows: DataFrame, words: int, similarity: float) -> DataFrame:
+    """``rows`` less its text, with ``node`` (a hash of its set of shingles), the set's ``size``, parities and ``prefix``.
+
+    Sets of ``similarity`` share that part of the larger one at least, so with the shingles of all sets in one order,
+    what is over in a set beyond that part, and one more, meets the like of the other. Frequent shingles come last.
+    Parities say in which of 512 buckets of hashes a set has an odd number.
+    """
+    shared = rows.sparkSession.sparkContext.broadcast(frequent_shingles(rows, words))
+
+    def run(texts: list[str | None]) -> list:
+        from xxhash import xxh64_intdigest
+
+        known, often = shared.value
+        node, size, prefix = np.empty(len(texts), dtype=np.uint64), np.empty(len(texts), dtype=np.int64), []
+        odd = np.empty((len(texts), len(PARITIES)), dtype=np.int64)
+        for i, t in enumerate(texts):
+            grams = shingle_set(t, words)
+            node[i], size[i] = xxh64_intdigest(grams.tobytes(), SEED), len(grams)
+            held = np.bincount(grams & (64 * len(PARITIES) - 1), minlength=64 * len(PARITIES)) & 1
+            odd[i] = np.packbits(held.astype(np.uint8)).view(np.int64)
+            if len(known):
+                at = np.minimum(np.searchsorted(known, grams), len(known) - 1)
+                grams = grams[np.argsort(np.where(known[at] == grams, often[at], 0), kind="stable")]
+            prefix.append(grams[: len(grams) - math.ceil(similarity * len(grams) - 1e-9) + 1])
+        return [node.view(np.int64), size, *np.ascontiguousarray(odd.T), prefix]
+
+    return with_answers(rows, "text", {"node": "long", "size": "long"} | dict.fromkeys(PARITIES, "long") | {"prefix": "longs"}, run)
+
+
+def may_be_alike(similarity: float, a: str, b: str) -> Column:
+    """Whether two sets with a shared shingle at ``pos`` can be alike by their sizes, if it is the first that they share."""
+    size, pos = (lambda x: F.col(f"{x}.size")), (lambda x: F.col(f"{x}.pos"))
+    part = F.least(size(a) - pos(a), size(b) - pos(b)) >= similarity / (1 + similarity) * (size(a) + size(b)) - 1e-6
+    return part & (F.least(size(a), size(b)) >= similarity * F.greatest(size(a), size(b)) - 1e-6)
+
+
+def not_too_odd(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """``pairs`` (u, v) less those whose parities differ in more buckets than sets of ``similarity`` have odd shingles.
+
+    Each bucket in which the parities of two sets differ has a shingle that only one of them has.
+    """
+    for c in ("u", "v"):
+        pairs = pairs.join(nodes.select(F.col("node").alias(c), F.col("size").alias(c + "size"), *(F.col(p).alias(c + p) for p in PARITIES)), c)
+    apart = reduce(Column.__add__, (F.bit_count(F.col("u" + p).bitwiseXOR(F.col("v" + p))) for p in PARITIES))
+    return pairs.filter(apart <= (1 - similarity) / (1 + similarity) * (F.col("usize") + F.col("vsize")) + 1e-6).select("u", "v")
+
+
+def near_roots(shared: DataFrame, nodes: DataFrame, sets: Callable[[DataFrame], DataFrame], similarity: float, stars: int = 6) -> DataFrame:
+    """(node, root) of each node of ``shared`` that is alike to another, over links of ``similarity`` or more.
+
+    ``shared`` has (gram, node, size, pos), ``sets`` gives (node, grams) of some nodes. In rounds, the sets of a shingle that are in different groups so far are
+    compared with one of them, and groups that are alike are merged, while all their pairs would be many times their
+    number. Then all pairs of sets that share a shingle and are still in different groups are compared. So each pair
+    that may be alike is compared by its sets, or its groups are joined already.
+    """
+    links = roots = None
+    own = Window.partitionBy("gram")
+    for k in range(stars + 1):
+        now = shared if roots is None else shared.join(roots, "node", "left")
+        now = now.withColumn("root", F.col("node") if roots is None else F.coalesce("root", "node"))
+        one = F.struct("node", "size", "pos", "root")
+        now = now.select("gram", one.alias("a"), F.min(F.struct(F.xxhash64("node", F.lit(k)), one.alias("b"))).over(own)["b"].alias("b"), F.min("root").over(own).alias("lo"), F.max("root").over(own).alias("hi"))
+        now = written(now.filter(F.col("lo") != F.col("hi")).select("gram", "a", "b"), "meeting")
+        groups = now.groupBy("gram").agg(F.count(F.lit(1)).alias("n"))
+        n, squared = groups.agg(F.sum("n"), F.sum(F.col("n") * F.col("n"))).first()
+        last = k == stars or (n or 0) * 8 > (squared or 0)
+        if last:
+            now = now.select("gram", "a").join(now.select("gram", F.col("a").alias("b")), "gram")
+        apart = (F.col("a.root") < F.col("b.root")) if last else (F.col("a.root") != F.col("b.root"))
+        met = now.filter(apart & may_be_alike(similarity, "a", "b")).select(F.greatest("a.node", "b.node").alias("u"), F.least("a.node", "b.node").alias("v"))
+        open_ = written(not_too_odd(met.distinct(), nodes, similarity), "open")
+        known = written(sets(open_.select(F.explode(F.array("u", "v")).alias("node")).distinct()), "shingles")
+        found = written(alike(open_, known, similarity).select(F.col("u").alias("a"), F.col("v").alias("b")), "near")
+        links = found if links is None else links.unionByName(found)
+        roots = written(components(links), "roots")
+        if last:
+            return roots
+
+
+def one_of_each(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
     """``docs`` less its near-duplicates: of each group the row with the smallest doc_id stays.
 
-    A text's code is its 64-bit fingerprint and ``more`` further ones. Codes meet in tries over drawn layouts (98 in 100
-    pairs at the threshold do, nearly all that are more alike). Pairs two standard deviations within the angle of
-    ``similarity`` are linked; of those from there to three deviations beyond, each code's nearest and least partners in
-    each group of each layout are linked if the Jaccard similarity of their ``words``-word shingles is ``similarity`` or
-    more. Groups are the connected components. Repeated rows (equal id and text) become one. Texts without words are
-    copies of each other, null ids come last, an empty table gives no rows. Columns are those of ``docs``. Nodes are
-    64-bit hashes of codes.
+    Texts are near-duplicates if the Jaccard similarity of their sets of ``words``-word shingles is ``similarity`` or
+    more, repeats within a text aside; groups are the connected components over all such pairs. Repeated rows (equal id
+    and text) become one. Texts without words are copies of each other, null ids come last, an empty table gives no
+    rows. Columns are those of ``docs``. Shingles and sets stand as 64-bit hashes.
     """
-    keys, prints = [P + "id", P + "h1", P + "h2"], ["fp", *(f"fp{i + 1}" for i in range(more))]
+    keys = [P + "id", P + "h1", P + "h2"]
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
     # an empty text counts as the null one; ids that are null come last
     ident = F.struct(F.col("doc_id").isNull().alias("none"), F.coalesce("doc_id", F.lit(0)).alias("id"))
     own = {P + "id": ident, P + "h1": F.xxhash64(text), P + "h2": F.xxhash64(F.lit("second"), text)}
-    rows = fingerprints(docs.select("doc_id", "text").withColumns(own), words, more)
-    nodes = written(rows.groupBy(*prints).agg(F.min(F.struct(*keys)).alias("least")).withColumn("node", F.xxhash64(*prints)), "nodes")
+    rows = prefixes(docs.select("doc_id", "text").withColumns(own).select(*keys, "text"), words, similarity)
+    nodes = written(rows.groupBy("node").agg(F.min(F.struct(*keys)).alias("least"), *(F.first(c).alias(c) for c in ("size", *PARITIES, "prefix"))), "nodes")
 
-    bits = 64 * (1 + more)
-    apart = math.acos(2 * similarity / (1 + similarity)) / math.pi
-    spread = math.sqrt(bits * apart * (1 - apart))
-    links = written(close_links(nodes, prints, 1 - apart, math.floor(bits * apart - 2 * spread), math.ceil(bits * apart + 3 * spread)), "near")
-    sure = written(components(links.filter(F.col("d") == 0).select("a", "b")), "sure")
+    met = nodes.select("node", "size", F.posexplode("prefix").alias("pos", "gram")).withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("gram")))
+    shared = written(met.filter(F.col("n") > 1).select("gram", "node", "size", "pos"), "shared")
 
-    # open pairs between different groups, each pair once, are settled by their texts
-    named = links.filter(F.col("d") > 0).select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
-    for c in ("u", "v"):
-        named = named.join(sure.select(F.col("node").alias(c), F.col("root").alias(c + "r")), c, "left").withColumn(c + "r", F.coalesce(c + "r", c))
-    settle = written(named.filter(F.col("ur") != F.col("vr")).select(F.greatest("ur", "vr").alias("hi"), F.least("ur", "vr").alias("lo"), "u", "v"), "open")
-    need = settle.select(F.explode(F.array("u", "v")).alias("node")).distinct().join(nodes.select("node", F.col("least.*")), "node")
-    texts = docs.withColumns(own).select(*keys, text.alias("text")).join(need, keys).select("node", "text").dropDuplicates(["node"])
-    shown = components(alike(settle, texts, words, similarity).select(F.col("hi").alias("a"), F.col("lo").alias("b")))
-
-    placed = nodes.select("node", "least").join(sure, "node", "left").select("least", F.coalesce("root", "node").alias("node"))
-    grouped = placed.join(shown, "node", "left").groupBy(F.coalesce("root", "node").alias("group")).agg(F.min("least").alias("least"))
+    def sets(some: DataFrame) -> DataFrame:
+        need = written(nodes.select("node", F.col("least.*")).join(some, "node", "left_semi"), "need")
+        need = F.broadcast(need) if need.count() < 100_000 else need
+        texts = docs.withColumns(own).select(*keys, text.alias("text")).join(need, keys).select("node", "text").dropDuplicates(["node"])
+        return with_answers(texts, "text", {"grams": "longs"}, lambda lot: [[shingle_set(t, words) for t in lot]])
+
+    placed = nodes.select("node", "least").join(near_roots(shared, nodes, sets, similarity), "node", "left")
+    grouped = placed.groupBy(F.coalesce("root", "node").alias("group")).agg(F.min("least").alias("least"))
     kept = written(grouped.select("least.*"), "kept")
     return docs.withColumns(own).join(kept, keys, "left_semi").dropDuplicates(keys).select(*docs.columns)
