@@ -393,7 +393,7 @@ def kept_by_brute_force(texts, words=5, similarity=0.8):
     on = np.zeros((len(texts), len(where)), dtype=np.float32)
     for i, s in enumerate(sets):
         on[i, [where[g] for g in s]] = 1
-    shared, size = on @ on.T, on.sum(axis=1)
+    shared, size = on @ on.T, on.sum(axis=1)  # wordless texts share nothing, of nothing
     link = shared >= similarity * (size[:, None] + size[None] - shared) - 1e-6
     root = np.arange(len(texts))
     while True:
@@ -418,6 +418,22 @@ def test_one_of_each_settles_a_large_group(spark):
     assert {row.doc_id for row in simhash.one_of_each(docs).collect()} == want
 
 
+def test_one_of_each_counts_distinct_shingles(spark):
+    """Repeated lines make no copies of different texts and hide none of equal sets."""
+    r = random.Random(31)
+    words = lambda n: [f"w{r.randrange(4000)}" for _ in range(n)]
+    line = words(12)
+    texts = [" ".join(words(200) + line * 60) for _ in range(12)]
+    for _ in range(6):
+        own = words(60)
+        texts += [" ".join(own + line * n) for n in (2, 20, 40)]
+    texts += ["one two three", "ONE two  three", "one two four", "", None]
+    want, _ = kept_by_brute_force(texts)
+    assert want == {*range(12), 12, 15, 18, 21, 24, 27, 30, 32, 33}
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    assert {row.doc_id for row in simhash.one_of_each(docs).collect()} == want
+
+
 def test_close_nodes_finds_all_pairs():
     r = np.random.default_rng(5)
     base = r.integers(0, 1 << 63, (30, 4), dtype=np.uint64)
