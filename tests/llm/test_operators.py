@@ -276,6 +276,16 @@ def test_added_personal_data(docs):
     assert f"phone:{t.index('555-123')}:{t.index('555-123') + 12}" in spans[13]
 
 
+def test_classifier_decides_on_added_spans(spark, monkeypatch):
+    texts = ["(555) 123-4567", "it is 555.123.4567 here"] * 5 + ["call +1 202 555 0143 now"] * 20
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    added = lambda threshold: sum(len(r.spans) - len(r.base_spans) for r in pii.personal_data(docs, threshold=threshold).collect())
+    assert added(0.0) == 10 and added(1.0) == 0
+    for post, n in ((0.999, 10), (0.001, 0)):
+        monkeypatch.setattr(pii, "em_reliabilities", lambda counts, p=post: {"|".join(k.split("|")[:2]): p for k in counts})
+        assert added(0.9) == n
+
+
 # 7
 
 

@@ -184,22 +184,21 @@ def span_classifier(counts: dict[str, int], soft: dict[str, float], steps: int =
 
 
 def accepted_patterns(counts: dict[str, int], threshold: float = 0.9) -> set[str]:
-    """Patterns that the classifier calls personal data. A loose candidate needs a vote of its context as well."""
+    """Patterns that the classifier calls personal data, and those whose context is for it and whose test isn't against it."""
     weight = span_classifier(counts, em_reliabilities(counts))
     good = set()
     for p in counts:
         z = sum(weight.get(f, 0.0) for f in features(p))
-        if 1 / (1 + math.exp(-max(-60.0, min(60.0, z)))) >= threshold or p.split("|")[1].split(",")[3] == "1":
-            test, context = (int(x) for x in (p.split("|")[1].split(",")[1], p.split("|")[1].split(",")[3]))
-            if test >= 0 and context == 1:
-                good.add(p)
+        test, context = (int(p.split("|")[1].split(",")[i]) for i in (1, 3))
+        if 1 / (1 + math.exp(-max(-60.0, min(60.0, z)))) >= threshold or (test >= 0 and context == 1):
+            good.add(p)
     return good
 
 
 def personal_data(docs: DataFrame, text_col: str = "text", threshold: float = 0.9) -> DataFrame:
     """``docs`` without its text, with ``base_spans`` and ``spans``, arrays of (s, rank, e, kind, ...).
 
-    Base spans always stay; loose candidates join them if the trained classifier accepts their pattern. Texts that are
+    Base spans always stay; candidates of patterns that ``accepted_patterns`` gives join them. Texts that are
     null or empty have no spans, repeated rows have the same spans each, an empty table gives no rows.
     """
     rows = written(candidates(docs, text_col), "candidates")
