@@ -131,6 +131,18 @@ def test_leaks(spark, given, docs, empty):
 # 3 and 6
 
 
+def test_leaks_at_the_promised_budget(spark):
+    """Items of 12 to 80 characters with a tenth of them changed, spread evenly."""
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    r = random.Random(17)
+    items = [(n, "".join(r.choice(letters) for _ in range(n))) for n in (12, 17, 50, 60, 70, 80)]
+    spoilt = [(n, "".join("9" if i % 10 == 5 and i // 10 < n // 10 else c for i, c in enumerate(t))) for n, t in items]
+    docs = spark.createDataFrame([(n, f"before {t} after") for n, t in spoilt], "doc_id long, text string")
+    benchmark = spark.createDataFrame(items, "item_id long, text string")
+    got = {(x.doc_id, x.item_id): x.distance for x in decontam.leaks(docs, benchmark).collect()}
+    assert got == {(n, n): n // 10 for n, _ in items} and decontam.without_leaks(docs, benchmark).count() == 0
+
+
 def bytes_left(texts):
     seen = Counter(b[i : i + 400] for b in texts for i in range(len(b) - 399))
     for b in texts:

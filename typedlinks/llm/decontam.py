@@ -51,7 +51,7 @@ class Item:
 
 
 def budget_of(n: int, rate: float, least_piece: int) -> int:
-    """``rate`` of the length, but no more than leaves pieces of ``least_piece`` characters."""
+    """``rate`` of the length, but no more than leaves pieces of ``least_piece`` characters (1 by default in ``leaks``)."""
     return max(0, min(int(rate * n), n // least_piece - 1))
 
 
@@ -170,7 +170,7 @@ def blocks_of(benchmark: DataFrame, rate: float, least_piece: int, block_chars:
             yield ids, items
 
 
-def leaks(docs: DataFrame, benchmark: DataFrame, rate: float = 0.1, least_piece: int = 9, block_chars: int = 4_000_000) -> DataFrame:
+def leaks(docs: DataFrame, benchmark: DataFrame, rate: float = 0.1, least_piece: int = 1, block_chars: int = 4_000_000) -> DataFrame:
     """doc_id, item_id and edit distance for each item that occurs in a text within ``rate`` edits of its length.
 
     Both are compared as ``plain``. One row for each row of ``docs`` and item (the least distance, for repeated items
@@ -195,7 +195,7 @@ def leaks(docs: DataFrame, benchmark: DataFrame, rate: float = 0.1, least_piece:
     return reduce(DataFrame.unionByName, out)
 
 
-def without_leaks(docs: DataFrame, benchmark: DataFrame, rate: float = 0.1, least_piece: int = 9, block_chars: int = 4_000_000) -> DataFrame:
+def without_leaks(docs: DataFrame, benchmark: DataFrame, rate: float = 0.1, least_piece: int = 1, block_chars: int = 4_000_000) -> DataFrame:
     """Rows of ``docs`` in which no benchmark item occurs; columns and clean rows stay as they were."""
     spark = docs.sparkSession
     for _, items in blocks_of(benchmark, rate, least_piece, block_chars):
