@@ -42,11 +42,11 @@ class Hashing:
     def grams(self, texts: list[str]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         """For each n-gram length, the bucket of each position of ``texts`` set one after another, and where each starts.
 
-        Letters are lower-cased, all else is a space; n-grams that begin with two spaces or pass the end don't count.
+        ``texts`` come from ``pieces``. All but letters is a space; n-grams that begin with two spaces don't count, nor
+        do those that begin in the last places of a piece, which the next piece repeats.
         """
-        padded = [f" {t}  " for t in texts]
-        starts = np.cumsum([0] + [len(p) for p in padded[:-1]])
-        codes = letter_table()[np.frombuffer("".join(padded).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)]
+        starts = np.cumsum([0] + [len(t) for t in texts[:-1]])
+        codes = letter_table()[np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)]
         ends = np.append(starts[1:], len(codes))
         for i, n in enumerate(self.orders):
             h = np.zeros(len(codes) - n + 1, dtype=np.uint32)
@@ -57,21 +57,25 @@ class Hashing:
             at[: len(h)] = (h >> np.uint32(32 - self.bits)).astype(np.int64) + i * (1 << self.bits)
             blank = codes == 32
             at[:-1][blank[:-1] & blank[1:]] = self.buckets - 1
-            for j in range(1, n):
+            for j in range(1, max(self.orders)):
                 at[ends - j] = self.buckets - 1
             yield at, starts
 
 
-def pieces(texts: list[str | None]) -> Iterator[tuple[list[int], list[str]]]:
-    """Lower-cased texts with their places, in lots of about CHUNK characters; long texts come in several pieces."""
+def pieces(texts: list[str | None], longest: int = 3) -> Iterator[tuple[list[int], list[str]]]:
+    """Lower-cased texts between spaces, with their places, in lots of about CHUNK characters.
+
+    A long text comes in pieces that overlap by what an n-gram of ``longest`` characters needs, so each n-gram begins
+    in one piece, before its last ``longest`` - 1 characters, wherever the text is cut.
+    """
     at, lot, size = [], [], 0
     for i, t in enumerate(texts):
         if not t:
             continue
-        low = t.lower()
-        for k in range(0, len(low), CHUNK):
+        low = f" {t.lower()}" + " " * (longest - 1)
+        for k in range(0, len(low) - longest + 1, CHUNK):
             at.append(i)
-            lot.append(low[k : k + CHUNK])
+            lot.append(low[k : k + CHUNK + longest - 1])
             size += len(lot[-1])
             if size >= CHUNK:
                 yield at, lot
@@ -93,7 +97,7 @@ class Model:
 
     def scores(self, texts: list[str | None]) -> np.ndarray:
         out = np.tile(self.prior, (len(texts), 1))
-        for at, lot in pieces(texts):
+        for at, lot in pieces(texts, max(self.hashing.orders)):
             for buckets, starts in self.hashing.grams(lot):
                 for k in range(len(self.langs)):
                     np.add.at(out[:, k], at, np.add.reduceat(self.table[k].take(buckets), starts, dtype=np.float64))
@@ -126,15 +130,15 @@ def fit(docs: DataFrame, rows_per_lang: int = 4000, hashing: Hashing = Hashing()
     langs = sorted(counts)
     if not langs:
         return Model([], np.zeros(0), np.zeros((0, hashing.buckets)), hashing)
-    rate = F.create_map(*(F.lit(x) for g in langs for x in (g, int(min(1.0, rows_per_lang / counts[g]) * 1_000_000))))
-    sample = usable.filter(F.pmod(F.xxhash64(F.lit(seed), "doc_id"), F.lit(1_000_000)) < rate[F.col("lang")]).select("text", "lang")
+    most = F.create_map(*(F.lit(x) for g in langs for x in (g, min((1 << 63) - 1, (rows_per_lang << 63) // counts[g]))))
+    sample = usable.filter(F.shiftrightunsigned(F.xxhash64(F.lit(seed), "doc_id"), 1) <= most[F.col("lang")]).select("text", "lang")
 
     def tally(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         sums: dict[str, np.ndarray] = {}
         for batch in batches:
             for lang, texts in batch.groupby("lang")["text"]:
                 own = sums.setdefault(lang, np.zeros(hashing.buckets, dtype=np.int64))
-                for _, lot in pieces(list(texts)):
+                for _, lot in pieces(list(texts), max(hashing.orders)):
                     for buckets, _ in hashing.grams(lot):
                         own += np.bincount(buckets, minlength=hashing.buckets)
         for lang, own in sums.items():
