@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -37,11 +38,24 @@ def capped_targets(sizes: list[int], weights: list[float], repeat: float = 3.0)
 
 
 def highest_quotient_seats(shares: list[float], seats: int, most: list[int]) -> list[int]:
-    """Seats by largest share/(2k+1), ties by position; the start from floor quotas is where the draw would be then."""
-    whole = sum(shares)
-    if whole <= 0:
+    """Seats by highest quotient share/(2k+1), k seats held, ties by position; nobody gets over ``most``.
+
+    A quotient at which no more than ``seats`` quotients are as high is found by halving. All of those win, so the draw
+    starts from them, less one for each share against rounding, and the last few seats are drawn one by one.
+    """
+
+    def as_high(q: float) -> list[int]:
+        return [min(m, int(s / (2 * q) + 0.5)) if s > 0 else 0 for s, m in zip(shares, most, strict=True)]
+
+    low, high = 0.0, max(shares, default=0.0) * 2 + 1e-300
+    if high <= 1e-300 or seats <= 0:
         return [0] * len(shares)
-    won = [min(m, max(0, int(seats * s / whole) - 1)) for s, m in zip(shares, most, strict=True)]
+    for _ in range(200):
+        mid = (low + high) / 2
+        if mid in (low, high):
+            break
+        low, high = (low, mid) if sum(as_high(mid)) <= seats else (mid, high)
+    won = [max(0, n - 1) for n in as_high(high)]
     queue = [(-s / (2 * k + 1), i) for i, (s, k, m) in enumerate(zip(shares, won, most, strict=True)) if s > 0 and k < m]
     heapq.heapify(queue)
     for _ in range(seats - sum(won)):
@@ -54,6 +68,82 @@ def highest_quotient_seats(shares: list[float], seats: int, most: list[int]) ->
     return won
 
 
+def shard_quotas(shares: list[float], seats: int, most: list[int], shards: int) -> list[list[int]]:
+    """For each shard the blocks of each source: shard after shard draws its part of ``seats`` by highest quotients.
+
+    A draw of more seats only adds to one of fewer, so a shard's quotas are what its seats add, and sum to the whole draw.
+    """
+    upto = [highest_quotient_seats(shares, seats * (j + 1) // shards, most) for j in range(shards)]
+    return [[n - (upto[j - 1][i] if j else 0) for i, n in enumerate(own)] for j, own in enumerate(upto)]
+
+
+@dataclass(frozen=True)
+class Plan:
+    """What the driver decides: for each source (as its key) its words, target, quota in words and blocks for each shard."""
+
+    keys: list[str]
+    sizes: list[int]
+    targets: list[float]
+    block: int
+    quotas: list[list[int]]
+
+    def rows(self, repeat: float = 3.0) -> list[tuple[int, int, int]]:
+        """For each source the words it gives, in whole passes over it and in part of one."""
+        out = []
+        for i, z in enumerate(self.sizes):
+            n = min(sum(q[i] for q in self.quotas) * self.block, int(repeat * z))
+            out.append((n, n // z if z else 0, n % z if z else 0))
+        return out
+
+
+def source_key(source: str = "source") -> Column:
+    """Sources as keys that aren't null: "0" for null, else "1" and the name."""
+    return F.concat(F.when(F.col(source).isNull(), "0").otherwise("1"), F.coalesce(F.col(source).cast("string"), F.lit("")))
+
+
+def planned(rows: DataFrame, weights: dict[str | None, float] | None, repeat: float, blocks: int, shards: int) -> Plan:
+    """The plan for rows with ``__tl_src`` and ``__tl_size``; one row for each source comes to the driver."""
+    sums = {r[0]: r[1] for r in rows.groupBy(P + "src").agg(F.sum(P + "size")).collect()}
+    order = sorted(sums, key=lambda s: (s[0] == "0", s[1:]))
+    of = {(None if s[0] == "0" else s[1:]): s for s in order}
+    by_weight = [WEIGHT_CYCLE[i % len(WEIGHT_CYCLE)] for i in range(len(order))] if weights is None else [float({of[k]: w for k, w in weights.items() if k in of}.get(s, 0.0)) for s in order]
+    sizes = [int(sums[s]) for s in order]
+    targets = capped_targets([z if w > 0 else 0 for z, w in zip(sizes, by_weight, strict=True)], by_weight, repeat)
+    block = max(1, sum(sizes) // blocks)
+    quotas = shard_quotas(targets, round(sum(targets) / block), [int(repeat * z) // block + 1 for z in sizes], shards)
+    return Plan(order, sizes, targets, block, quotas)
+
+
+def seeded_blocks(table: DataFrame, block: int, seed: int) -> DataFrame:
+    """The blocks of each source of ``table``, with their words, and the words of the source before them in seeded order."""
+    starts = F.explode(F.sequence(F.lit(0).cast("long"), F.expr(f"({P}ssize - 1) div {block}L")))
+    rows = (
+        table.filter(F.col(P + "ssize") > 0)
+        .select("*", starts.alias(P + "block"))
+        .withColumn(P + "words", F.least(F.lit(block).cast("long"), F.col(P + "ssize") - F.col(P + "block") * block))
+        .withColumn(P + "bord", F.xxhash64(F.lit(seed), F.lit("block"), P + "src", P + "block"))
+    )
+    return with_stream_position(rows, P + "src", P + "bord", [P + "block"], P + "words")
+
+
+def blocks_of_mix(docs: DataFrame, shards: int = 16, seed: int = 42, *, source_col: str = "source", weights: dict[str | None, float] | None = None, repeat: float = 3.0, blocks: int = 1 << 20) -> DataFrame:
+    """(source, pass, block, words, shard): the blocks that ``mixed`` takes with the same settings, dealt to shards.
+
+    A source's blocks, pass after pass in their seeded order, fill the shards' quotas of it one after another. A block's
+    words are those it gives; the last one may give a part.
+    """
+    rows = docs.select(source_key(source_col).alias(P + "src"), word_count(F.col("text")).alias(P + "size"))
+    plan = planned(rows, weights, repeat, blocks, shards)
+    shares = [(s, z, n, p, r, [sum(q[i] for q in plan.quotas[: j + 1]) for j in range(shards)]) for i, (s, z, (n, p, r)) in enumerate(zip(plan.keys, plan.sizes, plan.rows(repeat), strict=True))]
+    table = docs.sparkSession.createDataFrame(shares, f"{P}src string, {P}ssize long, {P}all long, {P}passes long, {P}rest long, {P}upto array<long>")
+    lined = seeded_blocks(table, plan.block, seed).select("*", F.explode(F.sequence(F.lit(0).cast("long"), F.col(P + "passes"))).alias("pass"))
+    given = lined.withColumn("words", F.least(P + "words", F.when(F.col("pass") < F.col(P + "passes"), F.col(P + "words")).otherwise(F.col(P + "rest") - F.col(P + "before")))).filter("words > 0")
+    done = F.col("pass") * F.col(P + "ssize") + F.col(P + "before")
+    shard = F.least(F.size(F.filter(P + "upto", lambda n: n * plan.block <= done)), F.lit(shards - 1))
+    source = F.when(F.substring(P + "src", 1, 1) == "1", F.expr(f"substring({P}src, 2)"))
+    return given.select(source.alias("source"), "pass", F.col(P + "block").alias("block"), "words", shard.cast("int").alias("shard"))
+
+
 def mixed(
     docs: DataFrame,
     size: Column,
@@ -64,13 +154,15 @@ def mixed(
     weights: dict[str | None, float] | None = None,
     repeat: float = 3.0,
     blocks: int = 1 << 20,
+    shards: int = 16,
     names: tuple[str, str, str, str] = ("size", "source_size", "target", "taken"),
     place: str | None = None,
 ) -> DataFrame:
     """All columns of ``docs`` plus its size, its source's size and target, and the words the mix takes of it.
 
     The words of a source, its rows in seeded order, are cut into blocks of total // ``blocks`` words (1 at least).
-    Each source gets its target in whole blocks by highest quotients. Whole passes over a source take every word once
+    Each of ``shards`` shards gets its blocks of each source by highest quotients (``blocks_of_mix`` lists them), which
+    sum to the source's target in whole blocks. Whole passes over a source take every word once
     for each pass; what is left of the quota is filled with blocks in a seeded order, the last in part, so that a source
     gives its quota to the word and no row is taken more than ``repeat`` times (rounded up) over. ``key`` orders rows:
     rows with the same key and size may trade places.
@@ -80,34 +172,19 @@ def mixed(
     """
     n_size, n_source, n_target, n_taken = names
     kept = [c for c in docs.columns if c not in names]
-    src = F.concat(F.when(F.col(source_col).isNull(), "0").otherwise("1"), F.coalesce(F.col(source_col).cast("string"), F.lit("")))
-    rows = docs.withColumns({P + "size": size.cast("long"), P + "src": src, P + "key": key}).select(*kept, P + "size", P + "src", P + "key")
-    sums = {r[0]: r[1] for r in rows.groupBy(P + "src").agg(F.sum(P + "size")).collect()}
-    order = sorted(sums, key=lambda s: (s[0] == "0", s[1:]))
-    of = {(None if s[0] == "0" else s[1:]): s for s in order}
-    by_weight = [WEIGHT_CYCLE[i % len(WEIGHT_CYCLE)] for i in range(len(order))] if weights is None else [float({of[k]: w for k, w in weights.items() if k in of}.get(s, 0.0)) for s in order]
-    sizes = [int(sums[s]) for s in order]
-    targets = capped_targets([z if w > 0 else 0 for z, w in zip(sizes, by_weight, strict=True)], by_weight, repeat)
-    block = max(1, sum(sizes) // blocks)
-    seats = highest_quotient_seats(targets, round(sum(targets) / block), [int(repeat * z) // block + 1 for z in sizes])
-    quota = [min(n * block, int(repeat * z)) for n, z in zip(seats, sizes, strict=True)]
+    rows = docs.withColumns({P + "size": size.cast("long"), P + "src": source_key(source_col), P + "key": key}).select(*kept, P + "size", P + "src", P + "key")
+    plan = planned(rows, weights, repeat, blocks, shards)
+    block = plan.block
     table = docs.sparkSession.createDataFrame(
-        [(s, z, t, q // z if z else 0, q % z if z else 0) for s, z, t, q in zip(order, sizes, targets, quota, strict=True)],
+        [(s, z, t, p, r) for s, z, t, (_, p, r) in zip(plan.keys, plan.sizes, plan.targets, plan.rows(repeat), strict=True)],
         f"{P}src string, {P}ssize long, {P}target double, {P}passes long, {P}rest long",
     )
     drawn = F.xxhash64(F.lit(seed), P + "key")
     lined = with_stream_position(rows.withColumn(P + "ord", drawn), P + "src", P + "ord", [P + "key", P + "size"], P + "size").join(table, P + "src")
 
     # blocks of the part pass, in seeded order: the running sum of their words says how far the quota reaches
-    starts = F.explode(F.sequence(F.lit(0).cast("long"), F.expr(f"({P}ssize - 1) div {block}L")))
-    block_rows = (
-        table.filter(F.col(P + "rest") > 0)
-        .select(P + "src", P + "ssize", P + "rest", starts.alias(P + "block"))
-        .withColumn(P + "words", F.least(F.lit(block).cast("long"), F.col(P + "ssize") - F.col(P + "block") * block))
-        .withColumn(P + "bord", F.xxhash64(F.lit(seed), F.lit("block"), P + "src", P + "block"))
-    )
     chosen = (
-        with_stream_position(block_rows, P + "src", P + "bord", [P + "block"], P + "words")
+        seeded_blocks(table.filter(F.col(P + "rest") > 0).select(P + "src", P + "ssize", P + "rest"), block, seed)
         .withColumn(P + "used", F.least(P + "words", F.col(P + "rest") - F.col(P + "before")))
         .filter(F.col(P + "used") > 0)
         .select(P + "src", P + "block", P + "used")
