@@ -15,7 +15,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import text_or_empty, written
-from .spans import found, joined, placed
+from .spans import apart_from, found, joined, placed
 
 KINDS = ("email", "ip", "card", "phone")
 #: Base patterns. ``\G`` lets a match start where the last one ended, the lookbehind elsewhere only at the start of a
@@ -119,11 +119,8 @@ def candidates(docs: DataFrame, text_col: str = "text") -> DataFrame:
         return F.when(worth, F.transform(every, one)).otherwise(F.array().cast(CANDIDATE))
 
     rows = rows.withColumns({f"__pii_c_{w}_{k}": made(w, k) for w, k in hits})
-    def apart(loose: Column, base: Column) -> Column:
-        meets = lambda x: F.exists(base, lambda y: y["base"] & (y["s"] < x["e"]) & (x["s"] < y["e"]))
-        return F.when(F.size(loose) > 0, F.filter(loose, lambda x: ~meets(x))).otherwise(loose)
-
-    rows = rows.withColumns({f"__pii_c_loose_{k}": apart(F.col(f"__pii_c_loose_{k}"), F.col(f"__pii_c_base_{k}")) for k in LOOSE})
+    clear = {k: apart_from(F.col(f"__pii_c_loose_{k}"), F.filter(f"__pii_c_base_{k}", lambda y: y["base"])) for k in LOOSE}
+    rows = rows.withColumns({f"__pii_c_loose_{k}": c for k, c in clear.items()})
     return rows.select(*(c for c in docs.columns if c not in (text_col, "candidates")), F.concat(*(F.col(f"__pii_c_{w}_{k}") for w, k in hits)).alias("candidates"))
 
 
