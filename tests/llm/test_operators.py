@@ -82,8 +82,53 @@ def test_language_in_pieces(given, monkeypatch):
     model = langid.fit(given)
     long = " ".join(r.text for r in given.limit(20).collect())
     whole = model.predict([long, "", None])
-    monkeypatch.setattr(langid, "CHUNK", 1000)
-    assert model.predict([long, "", None])[0] == whole[0] and whole[0][1:] == ["und", "und"]
+    raw = model.scores([long, None])
+    for n in (7, 1000):
+        monkeypatch.setattr(langid, "CHUNK", n)
+        assert model.predict([long, "", None])[0] == whole[0] and whole[0][1:] == ["und", "und"]
+        assert model.scores([long, None]) == pytest.approx(raw, rel=1e-6)
+
+
+def test_language_equals_brute_force(given):
+    """Counts and posteriors by dictionaries and plain integers, over every row."""
+    import math
+    import zlib
+
+    def grams(text):
+        s = " " + "".join(c if c.isalpha() else " " for c in text.lower()) + "  "
+        for o, n in enumerate((2, 3)):
+            for i in range(len(s) - n + 1):
+                if s[i : i + 2] != "  ":
+                    h = 0
+                    for c in s[i : i + n]:
+                        h = ((h ^ (32 if c == " " else ord(c))) * 0x9E3779B1) & 0xFFFFFFFF
+                        h ^= h >> 15
+                    yield o, h >> 16
+
+    rows = given.collect()
+    held = {r.doc_id: zlib.crc32(str(r.doc_id).encode()) % 4 == 2 for r in rows}
+    count, total, rows_of = {}, Counter(), Counter()
+    for r in rows:
+        if not held[r.doc_id] and r.lang is not None and r.text is not None:
+            rows_of[r.lang] += 1
+            own = count.setdefault(r.lang, Counter())
+            for g in grams(r.text):
+                own[g] += 1
+                total[r.lang, g[0]] += 1
+    out = {r.doc_id: r for r in langid.language_digest(given).collect()}
+    langs = sorted(rows_of)
+    for r in rows:
+        if not langid.has_letter(r.text):
+            assert (out[r.doc_id].lang_pred, out[r.doc_id].score) == ("und", 0.0)
+            continue
+        own = Counter(grams(r.text))
+        logs = []
+        for g in langs:
+            base = [total[g, o] + 0.5 * 65536 for o in (0, 1)]
+            logs.append(math.log(rows_of[g] / sum(rows_of.values())) + sum(k * math.log((count[g][x] + 0.5) / base[x[0]]) for x, k in own.items()))
+        best = max(range(len(langs)), key=lambda i: logs[i])
+        assert out[r.doc_id].held_out == held[r.doc_id] and out[r.doc_id].lang_pred == langs[best]
+        assert out[r.doc_id].score == pytest.approx(1 / sum(math.exp(x - logs[best]) for x in logs), abs=1e-3)
 
 
 # 2
@@ -270,6 +315,24 @@ def test_spans(docs, given, empty, digest, spans):
     assert digest(empty).count() == 0
 
 
+def test_spans_of_very_long_texts(spark):
+    """Some 32000 matches in a text: places by running sums of blocks, in time that grows with the text."""
+    import time
+
+    r = random.Random(12)
+    keys = " ".join("".join(r.choice("0123456789abcdef") for _ in range(r.randint(16, 40))) for _ in range(32000))
+    mails = " ".join(f"{r.choice('abc')}{i}@x{i % 7}.com" if i % 3 else f"joe{i} (at) example{i} (dot) com" for i in range(32000))
+    calls = " ".join(f"+1 202 555 {r.randrange(10000):04} or 555-123-{r.randrange(10000):04};" for _ in range(8000))
+    docs = spark.createDataFrame([(0, keys), (1, mails), (2, calls), (3, "a@b.c")], "doc_id long, text string").repartition(4)
+    for digest, spans in ((secrets.secret_digest, secret_spans), (pii.personal_data_digest, personal_spans)):
+        digest(docs.filter("doc_id = 3")).collect()
+        began = time.time()
+        out = {x.doc_id: x for x in digest(docs).collect()}
+        assert time.time() - began < 30
+        for i, t in ((0, keys), (1, mails), (2, calls)):
+            assert out[i].base_sha256 == hashlib.sha256(",".join(f"{k}:{a}:{b}" for a, _, b, k in sorted(spans(t))).encode()).hexdigest()
+
+
 def test_ledger_scans_only_what_is_new(spark, docs, given, tmp_path):
     ledger = secrets.BlobLedger(f"file://{tmp_path}/ledger")
     first = multiset(secrets.secret_digest(given, ledger).collect())
@@ -372,8 +435,9 @@ def test_components(spark):
     for _ in range(100):
         for a, b in pairs:
             root[a] = root[b] = min(root[a], root[b])
-    got = {row.node: row.root for row in components(spark.createDataFrame(pairs, "a long, b long")).collect()}
-    assert got == {x: v for x, v in root.items() if any(x in p and p[0] != p[1] for p in pairs)}
+    for most in (0, 1000):
+        got = {row.node: row.root for row in components(spark.createDataFrame(pairs, "a long, b long"), one_task=most).collect()}
+        assert got == {x: v for x, v in root.items() if any(x in p and p[0] != p[1] for p in pairs)}
 
 
 def test_one_of_each_group(spark, docs, empty):
@@ -400,13 +464,11 @@ def test_one_of_each_equals_brute_force(spark, monkeypatch):
             if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j]):
                 a, b = root[i], root[j]
                 root = [min(a, b) if x in (a, b) else x for x in root]
-    close, alike = simhash.close_links, simhash.alike
-    monkeypatch.setattr(simhash, "close_links", lambda *a: close(*a, chunk=16))
-    monkeypatch.setattr(simhash, "alike", lambda *a: alike(*a, share=3))
+    beside = simhash.beside
+    monkeypatch.setattr(simhash, "beside", lambda *a: beside(*a[:5], share=3))
+    monkeypatch.setattr(simhash, "FEW", 10)
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    kept = {row.doc_id for row in simhash.one_of_each(docs).collect()}
-    want = set(root)
-    assert want <= kept and len(kept - want) <= 2
+    assert {row.doc_id for row in simhash.one_of_each(docs, chunk=16).collect()} == set(root)
 
 
 def kept_by_brute_force(texts, words=5, similarity=0.8):
@@ -456,29 +518,6 @@ def test_one_of_each_counts_distinct_shingles(spark):
     assert {row.doc_id for row in simhash.one_of_each(docs).collect()} == want
 
 
-def test_close_nodes_finds_all_pairs():
-    r = np.random.default_rng(5)
-    base = r.integers(0, 1 << 63, (30, 4), dtype=np.uint64)
-    codes = base[r.integers(0, 30, 200)].copy()
-    for _ in range(12):
-        codes[np.arange(200), r.integers(0, 4, 200)] ^= np.uint64(1) << r.integers(0, 63, 200).astype(np.uint64)
-    codes = np.unique(codes, axis=0)
-    n = len(codes)
-    label, nearest, least = simhash.close_nodes(codes, np.zeros(n, int), 20, 24)
-    d = np.bitwise_count(codes[:, None] ^ codes[None]).sum(axis=2)
-    want = np.arange(n)
-    while True:
-        new = np.array([want[d[i] <= 20].min() for i in range(n)])
-        if (new == want).all():
-            break
-        want = new
-    assert (label == want).all()
-    for i in range(n):
-        lone = [j for j in range(n) if 20 < d[i, j] <= 24 and label[i] != label[j]]
-        none = nearest[i] == np.iinfo(np.int64).max
-        assert not (lone and none) and (none or 20 < d[i, nearest[i] & 0xFFFFFFFF] <= 24)
-
-
 # 8
 
 
@@ -515,15 +554,51 @@ def test_copies_give_each_source_its_target(spark):
     assert [got[n] / t for n, t in zip(names, target, strict=True)] == pytest.approx([1.0] * len(names), abs=0.12)
 
 
+def seats_one_by_one(shares, seats, most):
+    won = [0] * len(shares)
+    for _ in range(min(seats, sum(m for s, m in zip(shares, most, strict=True) if s > 0))):
+        i = max((i for i in range(len(shares)) if won[i] < most[i] and shares[i] > 0), key=lambda i: (shares[i] / (2 * won[i] + 1), -i))
+        won[i] += 1
+    return won
+
+
 def test_targets_and_quotients():
     assert mixing.capped_targets([10, 10, 100], [5, 2, 1]) == pytest.approx([30, 30, 60])
-    shares, seats = [53.0, 24.0, 23.0], 7
-    plain, won = Counter(), [0, 0, 0]
-    for _ in range(seats):
-        i = max(range(3), key=lambda i: (shares[i] / (2 * plain[i] + 1), -i))
-        plain[i] += 1
-        won[i] += 1
-    assert mixing.highest_quotient_seats(shares, seats, [99] * 3) == won
+    r = random.Random(5)
+    cases = [([53.0, 24.0, 23.0], 7, [99] * 3), ([64.0] + [0.6] * 60, 100, [99] * 61), ([1.0] * 9, 4, [99] * 9), ([0.0, 0.0], 5, [9, 9]), ([], 3, [])]
+    cases += [([r.choice((0.0, r.random(), r.random() * 50)) for _ in range(n)], r.randrange(300), [r.randrange(1, 90) for _ in range(n)]) for n in range(1, 40)]
+    for shares, seats, most in cases:
+        assert mixing.highest_quotient_seats(shares, seats, most) == seats_one_by_one(shares, seats, most)
+        quotas = mixing.shard_quotas(shares, seats, most, 16)
+        assert all(n >= 0 for q in quotas for n in q) and [sum(q[i] for q in quotas) for i in range(len(shares))] == seats_one_by_one(shares, seats, most)
+    assert mixing.highest_quotient_seats([64.0] + [0.6] * 60, 100, [99] * 61)[0] == 53
+
+
+def test_mix_equals_brute_force(given):
+    """Words taken of each row, recomputed from the rows' seeded order and the blocks that the shards' quotas take."""
+    from pyspark.sql import functions as F
+
+    key = F.xxhash64("doc_id", "source", F.xxhash64(F.coalesce("text", F.lit(""))))
+    order = {r.doc_id: r.o for r in given.select("doc_id", F.xxhash64(F.lit(42), key).alias("o")).collect()}
+    blocks = mixing.blocks_of_mix(given, blocks=1 << 10).collect()
+    slim = given.select("doc_id", "source", F.xxhash64(F.coalesce("text", F.lit(""))).alias("t"), mixing.word_count(F.col("text")).alias("n"))
+    out = {r.doc_id: r for r in mixing.mixed(slim, F.col("n"), key=F.xxhash64("doc_id", "source", "t"), blocks=1 << 10).collect()}
+    rows = given.collect()
+    total = sum(len(WORD.findall(r.text or "")) for r in rows)
+    block, taken = max(1, total >> 10), {}
+    for s in {r.source for r in rows}:
+        words = [r.doc_id for r in sorted((r for r in rows if r.source == s), key=lambda r: order[r.doc_id] % (1 << 64)) for _ in WORD.findall(r.text or "")]
+        for b in blocks:
+            if b.source == s:
+                for d in words[b.block * block : b.block * block + b.words]:
+                    taken[d] = taken.get(d, 0) + 1
+    assert {d: r.taken for d, r in out.items()} == {r.doc_id: taken.get(r.doc_id, 0) for r in rows}
+    names = sorted({r.source for r in rows})
+    size = [sum(len(WORD.findall(r.text or "")) for r in rows if r.source == s) for s in names]
+    target = mixing.capped_targets(size, [(5.0, 2.0, 1.0)[i % 3] for i in range(len(names))])
+    want = mixing.shard_quotas(target, round(sum(target) / block), [3 * z // block + 1 for z in size], 16)
+    got = Counter((b.source, b.shard) for b in blocks)
+    assert all(abs(got[s, j] - want[j][i]) <= 4 for i, s in enumerate(names) for j in range(16))
 
 
 # 9

@@ -25,6 +25,8 @@ CHUNK = 1024
 SAMPLE, FREQUENT = 8000, 100_000
 #: Columns of a set's parities, 64 buckets each.
 PARITIES = [f"odd{i}" for i in range(8)]
+#: Rows of two or three longs that may go to every task: some 5 MB.
+FEW = 100_000
 #: Laid-out fingerprints for a task of the join.
 TASK = 150_000
 
@@ -262,152 +264,37 @@ def shingle_set(text: str | None, words: int) -> np.ndarray:
     return np.unique(np.fromiter((xxh64_intdigest(line[a:b], SEED) for a, b in spans), dtype=np.uint64, count=n).view(np.int64))
 
 
-class Draws:
-    """Layouts of long codes: in each, some drawn bits lead, and codes that share them are joined as one trie.
+def beside(pairs: DataFrame, key: str, other: str, known: DataFrame, columns: dict[str, str], share: int = 200) -> DataFrame:
+    """``pairs`` with ``columns`` (theirs: ours) of ``known``, one row for each ``node``, by the pairs' column ``key``.
 
-    ``lead`` bits leave about EACH of ``n`` evenly spread codes to a group. A pair at the threshold shares a bit with
-    probability ``agree``; there are as many layouts as find it with probability 1 - ``miss``.
+    A node that is asked for by many pairs is copied once for each ``share`` of them, and its pairs are dealt out by
+    their ``other`` node, so that no task gets all pairs of a node.
     """
+    asked = pairs.groupBy(key).agg(F.ceil(F.count(F.lit(1)) / share).cast("int").alias(P + "parts"))
+    many = asked.filter(F.col(P + "parts") > 1)
+    left = pairs.join(F.broadcast(many) if many.count() < FEW else many, key, "left").withColumn(P + "part", F.pmod(F.hash(other), F.coalesce(P + "parts", F.lit(1)))).drop(P + "parts")
+    right = known.select(F.col("node").alias(key), *(F.col(c).alias(n) for c, n in columns.items())).join(asked, key)
+    right = right.withColumn(P + "part", F.explode(F.sequence(F.lit(0), F.col(P + "parts") - 1))).drop(P + "parts")
+    return left.join(right, [key, P + "part"]).drop(P + "part")
 
-    EACH = 16
 
-    def __init__(self, n: int, bits: int, agree: float, miss: float = 0.02):
-        self.lead = min(60, max(2, math.ceil(math.log2(max(1, n) / self.EACH))))
-        self.count = max(1, math.ceil(math.log(miss) / math.log1p(-(agree**self.lead))))
-        rng = np.random.default_rng(20240611)
-        self.places = [rng.permutation(bits)[: self.lead] for _ in range(self.count)]
+def with_both(pairs: DataFrame, known: DataFrame, column: str, few: int | None = None) -> DataFrame:
+    """``pairs`` (u and v, each pair once) with ``column`` of ``known`` for both, as ``ours`` and ``theirs``.
 
-    def top(self, codes: np.ndarray, layout: int) -> np.ndarray:
-        out = np.zeros(len(codes), dtype=np.int64)
-        for p in self.places[layout].tolist():
-            out = (out << 1) | ((codes[:, p // 64] >> np.uint64(63 - p % 64)) & np.uint64(1)).astype(np.int64)
-        return out
-
-
-def close_nodes(codes: np.ndarray, group: np.ndarray, sure: int, most: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Joins rows of several words of bits (sorted in their group): labels, and two open partners of each row.
-
-    The traversal is that of ``trie_join``. Rows within ``sure`` bits share a label, directly or through others. Of the
-    pairs beyond that and within ``most`` bits, each row keeps the nearest and the one of least index, as
-    ``distance << 32 | index`` and ``index << 32 | distance`` (the largest long: none).
-    """
-    n, bits = len(codes), 64 * codes.shape[1]
-    label = np.arange(n)
-    nearest, least = (np.full(n, np.iinfo(np.int64).max) for _ in range(2))
-    first = np.flatnonzero(np.concatenate(([True], group[1:] != group[:-1])))
-    last = np.append(first[1:], n)
-    ones: dict[int, np.ndarray] = {}
-
-    def upto(depth: int) -> np.ndarray:
-        if depth not in ones:
-            bit = (codes[:, depth // 64] >> np.uint64(63 - depth % 64)) & np.uint64(1)
-            ones[depth] = np.concatenate(([0], np.cumsum(bit))).astype(np.int64)
-        return ones[depth]
-
-    def leaves(i: np.ndarray, j: np.ndarray) -> None:
-        d = np.zeros(len(i), dtype=np.int64)
-        for w in range(codes.shape[1]):
-            d = d + np.bitwise_count(codes[i, w] ^ codes[j, w])
-            near = d <= most
-            i, j, d = i[near], j[near], d[near]
-        merge(label, i[d <= sure], j[d <= sure])
-        i, j, d = i[d > sure], j[d > sure], d[d > sure]
-        for a, b in ((i, j), (j, i)):
-            np.minimum.at(nearest, a, (d << 32) | b)
-            np.minimum.at(least, a, (b << 32) | d)
-
-    wait = [(0, first, last, first, last, np.zeros(len(first), dtype=np.int64))]
-    while wait:
-        depth, a, b, c, d, diff = wait.pop()
-        own = (a == c) & (b == d)
-        changes = np.concatenate(([0], np.cumsum(label[1:] != label[:-1])))
-        keep = ~((changes[b - 1] == changes[a]) & (changes[d - 1] == changes[c]) & (label[a] == label[c]))
-        a, b, c, d, diff, own = a[keep], b[keep], c[keep], d[keep], diff[keep], own[keep]
-        lone = ~own & (b - a == 1) & (d - c == 1)
-        if lone.any():
-            leaves(a[lone], c[lone])
-            a, b, c, d, diff, own = (x[~lone] for x in (a, b, c, d, diff, own))
-        if not len(a):
-            continue
-        if depth == bits:  # equal codes
-            merge(label, a, b - 1)
-            merge(label, a, c)
-            continue
-        if len(a) > FRONT:
-            half = len(a) // 2
-            wait += [(depth, *(x[half:] for x in (a, b, c, d, diff))), (depth, *(x[:half] for x in (a, b, c, d, diff)))]
-            continue
-        set_ = upto(depth)
-        m, k = b - (set_[b] - set_[a]), d - (set_[d] - set_[c])
-        cross = ~own
-        parts = [(a, m, c, k, diff), (m, b, k, d, diff), (a, m, k, d, diff + 1), (m[cross], b[cross], c[cross], k[cross], diff[cross] + 1)]
-        a, b, c, d, diff = (np.concatenate(x) for x in zip(*parts, strict=True))
-        ok = (b > a) & (d > c) & (diff <= most)
-        wait.append((depth + 1, a[ok], b[ok], c[ok], d[ok], diff[ok]))
-    return label, nearest, least
-
-
-def close_links(nodes: DataFrame, prints: list[str], agree: float, sure: int, most: int, chunk: int = CHUNK) -> DataFrame:
-    """Links (a, b, d) between ``node`` values: d = 0 joins a to the least of those sure to be near, d > 0 is open.
-
-    A task gives three rows at most for each code it got. Groups of over ``chunk`` codes are dealt out in pairs of chunks.
+    Up to ``few`` pairs go to every task, so that only what they ask for moves, dealt out by pairs.
     """
-    n = nodes.count()
-    draws = Draws(n, 64 * len(prints), agree)
-    tasks = max(int(nodes.sparkSession.conf.get("spark.sql.shuffle.partitions")), n * draws.count // TASK)
-    columns = ", ".join(f"{p} long" for p in prints)
+    if pairs.count() > (FEW if few is None else few):
+        return beside(beside(pairs, "u", "v", known, {column: "ours"}), "v", "u", known, {column: "theirs"})
+    ours = known.select(F.col("node").alias("u"), F.col(column).alias("ours")).join(F.broadcast(pairs), "u")
+    theirs = known.select(F.col("node").alias("v"), F.col(column).alias("theirs")).join(F.broadcast(pairs.select("u", "v")), "v")
+    return ours.join(theirs, ["u", "v"])
 
-    def lay(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            codes = batch[prints].to_numpy(np.int64).view(np.uint64)
-            for k in range(draws.count):
-                yield batch.assign(k=k, top=draws.top(codes, k))
 
-    laid = nodes.select("node", *prints).mapInPandas(lay, f"node long, {columns}, k int, top long")
-    large = laid.groupBy("k", "top").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > chunk).select("k", "top", F.ceil(F.col("n") / chunk).cast("int").alias("parts"))
-    dealt = laid.join(large, ["k", "top"], "left").withColumn("parts", F.coalesce("parts", F.lit(1))).withColumn("own", F.pmod(F.hash("node"), F.col("parts")).cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
-    paired = dealt.withColumn("other", other).select("node", *prints, "k", "top", F.least("own", "other").alias("x"), F.greatest("own", "other").alias("y"))
-
-    def join(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        lots = list(batches)
-        if not lots:
-            return
-        rows = pd.concat(lots, ignore_index=True)
-        codes = rows[prints].to_numpy(np.int64).view(np.uint64)
-        keys = rows[["k", "x", "y", "top"]].to_numpy(np.int64)
-        order = np.lexsort((*codes.T[::-1], *keys.T))
-        codes, keys, node = codes[order], keys[order], rows["node"].to_numpy()[order]
-        new = np.concatenate(([False], (keys[1:] != keys[:-1]).any(axis=1)))
-        label, nearest, least = close_nodes(codes, np.cumsum(new), sure, most)
-        root = np.full(len(node), np.iinfo(np.int64).max)
-        np.minimum.at(root, label, node)
-        root = root[label]
-        linked = np.flatnonzero(root != node)
-        yield pd.DataFrame({"a": node[linked], "b": root[linked], "d": np.int32(0)})
-        open_ = np.flatnonzero(nearest != np.iinfo(np.int64).max)
-        closest, lowest = nearest[open_] & 0xFFFFFFFF, least[open_] >> 32
-        for at, d, new in ((closest, nearest[open_] >> 32, True), (lowest, least[open_] & 0xFFFFFFFF, lowest != closest)):
-            apart = new & (label[open_] != label[at])
-            yield pd.DataFrame({"a": node[open_[apart]], "b": node[at[apart]], "d": d[apart].astype(np.int32)})
-
-    return paired.repartition(tasks, "k", "top", "x", "y").mapInPandas(join, "a long, b long, d int")
-
-
-def alike(pairs: DataFrame, known: DataFrame, similarity: float, share: int = 200) -> DataFrame:
-    """The rows of ``pairs`` (u, v and others) whose shingle sets have ``similarity`` or more in Jaccard terms.
-
-    ``known`` has (node, grams) once for each node. A node that is asked for by many is copied once for each ``share``.
-    """
-    asked = pairs.groupBy("v").agg(F.ceil(F.count(F.lit(1)) / share).cast("int").alias("parts"))
-    many = asked.filter(F.col("parts") > 1)
-    part = F.pmod(F.hash("u"), F.coalesce("parts", F.lit(1)))
-    left = pairs.join(F.broadcast(many) if many.count() < 100_000 else many, "v", "left").withColumn("part", part).drop("parts")
-    right = known.join(asked, known["node"] == asked["v"]).select("v", F.col("grams").alias("theirs"), F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"))
-    both = left.join(known.select(F.col("node").alias("u"), F.col("grams").alias("ours")), "u").join(right, ["v", "part"])
+def alike(pairs: DataFrame, known: DataFrame, similarity: float) -> DataFrame:
+    """The ``pairs`` (u, v) whose shingle sets have ``similarity`` or more; ``known`` has (node, grams) once for each node."""
     shared = F.size(F.array_intersect("ours", "theirs"))
     enough = shared >= similarity * (F.size("ours") + F.size("theirs") - shared) - 1e-9
-    return both.filter(enough).select(*pairs.columns)
+    return with_both(pairs, known, "grams").filter(enough).select("u", "v")
 
 
 def frequent_shingles(rows: DataFrame, words: int) -> tuple[np.ndarray, np.ndarray]:
@@ -423,12 +310,27 @@ def frequent_shingles(rows: DataFrame, words: int) -> tuple[np.ndarray, np.ndarr
     return top["gram"].to_numpy(np.int64), top["n"].to_numpy(np.int64)
 
 
+def odd_buckets(grams: np.ndarray, buckets: int) -> np.ndarray:
+    """Which of ``buckets`` (a power of two) hold an odd number of a set's shingles, by their lowest bits, as longs."""
+    held = np.bincount(grams & (buckets - 1), minlength=buckets) & 1
+    return np.packbits(held.astype(np.uint8)).view(np.int64)
+
+
+def majority(grams: np.ndarray) -> int:
+    """The fingerprint of a set of shingle hashes: a bit is 1 if it is set in over half of them; 0 for none."""
+    set_bits = np.zeros(64, dtype=np.int64)
+    for k in range(0, len(grams), LOT):
+        set_bits += np.unpackbits(grams[k : k + LOT].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+    return int(np.packbits(2 * set_bits > len(grams), bitorder="little").view(np.int64)[0])
+
+
 def prefixes(rows: DataFrame, words: int, similarity: float) -> DataFrame:
-    """``rows`` less its text, with ``node`` (a hash of its set of shingles), the set's ``size``, parities and ``prefix``.
+    """``rows`` less its text, with ``node`` (a hash of its set of shingles) and what is known of the set.
 
-    Sets of ``similarity`` share that part of the larger one at least, so with the shingles of all sets in one order,
-    what is over in a set beyond that part, and one more, meets the like of the other. Frequent shingles come last.
-    Parities say in which of 512 buckets of hashes a set has an odd number.
+    That is its fingerprint ``fp``, its ``size``, its ``prefix`` and its parities: which of 512 buckets (PARITIES) and
+    which of four times its size or more (``odd``) hold an odd number of it. Sets of ``similarity`` share that part of
+    the larger one at least, so with the shingles of all sets in one order, what is over in a set beyond that part, and
+    one more, meets the like of the other. Frequent shingles come last.
     """
     shared = rows.sparkSession.sparkContext.broadcast(frequent_shingles(rows, words))
 
@@ -436,98 +338,138 @@ def prefixes(rows: DataFrame, words: int, similarity: float) -> DataFrame:
         from xxhash import xxh64_intdigest
 
         known, often = shared.value
-        node, size, prefix = np.empty(len(texts), dtype=np.uint64), np.empty(len(texts), dtype=np.int64), []
+        node, fp, size, prefix, own = np.empty(len(texts), dtype=np.uint64), np.empty(len(texts), dtype=np.int64), np.empty(len(texts), dtype=np.int64), [], []
         odd = np.empty((len(texts), len(PARITIES)), dtype=np.int64)
         for i, t in enumerate(texts):
             grams = shingle_set(t, words)
-            node[i], size[i] = xxh64_intdigest(grams.tobytes(), SEED), len(grams)
-            held = np.bincount(grams & (64 * len(PARITIES) - 1), minlength=64 * len(PARITIES)) & 1
-            odd[i] = np.packbits(held.astype(np.uint8)).view(np.int64)
+            node[i], size[i], fp[i] = xxh64_intdigest(grams.tobytes(), SEED), len(grams), majority(grams)
+            odd[i] = odd_buckets(grams, 64 * len(PARITIES))
+            own.append(odd_buckets(grams, max(64 * len(PARITIES), 1 << (4 * len(grams)).bit_length())))
             if len(known):
                 at = np.minimum(np.searchsorted(known, grams), len(known) - 1)
                 grams = grams[np.argsort(np.where(known[at] == grams, often[at], 0), kind="stable")]
             prefix.append(grams[: len(grams) - math.ceil(similarity * len(grams) - 1e-9) + 1])
-        return [node.view(np.int64), size, *np.ascontiguousarray(odd.T), prefix]
+        return [node.view(np.int64), fp, size, *np.ascontiguousarray(odd.T), own, prefix]
 
-    return with_answers(rows, "text", {"node": "long", "size": "long"} | dict.fromkeys(PARITIES, "long") | {"prefix": "longs"}, run)
+    return with_answers(rows, "text", {"node": "long", "fp": "long", "size": "long"} | dict.fromkeys(PARITIES, "long") | {"odd": "longs", "prefix": "longs"}, run)
 
 
 def may_be_alike(similarity: float, a: str, b: str) -> Column:
     """Whether two sets with a shared shingle at ``pos`` can be alike by their sizes, if it is the first that they share."""
-    size, pos = (lambda x: F.col(f"{x}.size")), (lambda x: F.col(f"{x}.pos"))
+    size, pos = (lambda x: F.col(f"{x}size")), (lambda x: F.col(f"{x}pos"))
     part = F.least(size(a) - pos(a), size(b) - pos(b)) >= similarity / (1 + similarity) * (size(a) + size(b)) - 1e-6
     return part & (F.least(size(a), size(b)) >= similarity * F.greatest(size(a), size(b)) - 1e-6)
 
 
-def not_too_odd(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
-    """``pairs`` (u, v) less those whose parities differ in more buckets than sets of ``similarity`` have odd shingles.
+def odd_bound(similarity: float, u: str, v: str) -> Column:
+    """In how many buckets the parities of two sets of ``similarity`` may differ: those that only one of them has shingles in."""
+    return (1 - similarity) / (1 + similarity) * (F.col(u) + F.col(v)) + 1e-6
 
-    Each bucket in which the parities of two sets differ has a shingle that only one of them has.
-    """
+
+def odd_apart(u: str, v: str) -> Column:
+    return reduce(Column.__add__, (F.bit_count(F.col(u + p).bitwiseXOR(F.col(v + p))) for p in PARITIES))
+
+
+def not_too_odd(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """``pairs`` (u, v) less those whose sizes or 512 parities forbid ``similarity``."""
     for c in ("u", "v"):
         pairs = pairs.join(nodes.select(F.col("node").alias(c), F.col("size").alias(c + "size"), *(F.col(p).alias(c + p) for p in PARITIES)), c)
-    apart = reduce(Column.__add__, (F.bit_count(F.col("u" + p).bitwiseXOR(F.col("v" + p))) for p in PARITIES))
-    return pairs.filter(apart <= (1 - similarity) / (1 + similarity) * (F.col("usize") + F.col("vsize")) + 1e-6).select("u", "v")
+    near = F.least("usize", "vsize") >= similarity * F.greatest("usize", "vsize") - 1e-6
+    return pairs.filter(near & (odd_apart("u", "v") <= odd_bound(similarity, "usize", "vsize"))).select("u", "v")
 
 
-def near_roots(shared: DataFrame, nodes: DataFrame, sets: Callable[[DataFrame], DataFrame], similarity: float, stars: int = 6) -> DataFrame:
-    """(node, root) of each node of ``shared`` that is alike to another, over links of ``similarity`` or more.
+def not_too_odd_by_size(pairs: DataFrame, nodes: DataFrame, similarity: float) -> DataFrame:
+    """``pairs`` (u, v) of like sizes less those whose parities, in buckets by the size of their sets, forbid ``similarity``.
 
-    ``shared`` has (gram, node, size, pos), ``sets`` gives (node, grams) of some nodes. In rounds, the sets of a shingle that are in different groups so far are
-    compared with one of them, and groups that are alike are merged, while all their pairs would be many times their
-    number. Then all pairs of sets that share a shingle and are still in different groups are compared. So each pair
-    that may be alike is compared by its sets, or its groups are joined already.
+    The buckets of the larger set, if twice as many, are folded to those of the smaller one.
+    """
+    both = with_both(pairs, nodes.select("node", F.struct("size", "odd").alias("own")), "own")
+    few = F.least(F.size("ours.odd"), F.size("theirs.odd"))
+    fold = lambda c: F.when(F.size(c) > few, F.zip_with(F.slice(c, F.lit(1), few), F.slice(c, few + 1, few), lambda x, y: x.bitwiseXOR(y))).otherwise(F.col(c))
+    apart = F.aggregate(F.zip_with(fold("ours.odd"), fold("theirs.odd"), lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda n, x: n + x)
+    return both.filter(apart <= odd_bound(similarity, "ours.size", "theirs.size")).select("u", "v")
+
+
+def fingerprint_pairs(nodes: DataFrame, budget: int = 4, chunk: int = CHUNK) -> DataFrame:
+    """(u, v) of nodes whose fingerprints are within ``budget`` bits, directly or through others, as the trie join gives them."""
+    first = written(nodes.groupBy("fp").agg(F.min("node").alias("node")), "fingerprints")
+    links = near_links(first.select("fp"), budget, chunk)
+    for c in ("a", "b"):
+        links = links.join(first.select(F.col("fp").alias(c), F.col("node").alias(c + "node")), c)
+    same = nodes.select("fp", F.col("node").alias("anode")).join(first.select("fp", F.col("node").alias("bnode")), "fp").filter("anode <> bnode")
+    both = links.select("anode", "bnode").unionByName(same.select("anode", "bnode"))
+    return both.select(F.greatest("anode", "bnode").alias("u"), F.least("anode", "bnode").alias("v")).distinct()
+
+
+def near_roots(nodes: DataFrame, sets: Callable[[DataFrame], DataFrame], similarity: float, chunk: int = CHUNK, stars: int = 6, ample: int = 64) -> DataFrame:
+    """(node, root) of each of ``nodes`` that is alike to another, over links of ``similarity`` or more.
+
+    ``sets`` gives (node, grams) of some nodes. The trie join of fingerprints names pairs, those that are alike by their
+    sets are linked. Sets in different groups then meet by the shingles of their prefixes. While all pairs of a shingle
+    would be over ``ample`` times the sets and rounds still link many, each set is compared with one of them, in rounds.
+    At last all pairs of sets that share a shingle and are in different groups are compared. So each pair that may be
+    alike is compared by its sets, or its groups are joined already.
     """
-    links = roots = None
+
+    def linked(few: DataFrame) -> DataFrame:
+        few = written(few, "few")
+        open_ = written(not_too_odd_by_size(few, nodes, similarity), "open")
+        known = written(sets(open_.select(F.explode(F.array("u", "v")).alias("node"))), "shingles")
+        return written(alike(open_, known, similarity).select(F.col("u").alias("a"), F.col("v").alias("b")), "near")
+
+    links = linked(not_too_odd(fingerprint_pairs(nodes, chunk=chunk), nodes, similarity))
+    roots = written(components(links), "roots")
     own = Window.partitionBy("gram")
+    shared, found = nodes.select("node", "size", F.posexplode("prefix").alias("pos", "gram")), None
     for k in range(stars + 1):
-        now = shared if roots is None else shared.join(roots, "node", "left")
-        now = now.withColumn("root", F.col("node") if roots is None else F.coalesce("root", "node"))
-        one = F.struct("node", "size", "pos", "root")
-        now = now.select("gram", one.alias("a"), F.min(F.struct(F.xxhash64("node", F.lit(k)), one.alias("b"))).over(own)["b"].alias("b"), F.min("root").over(own).alias("lo"), F.max("root").over(own).alias("hi"))
-        now = written(now.filter(F.col("lo") != F.col("hi")).select("gram", "a", "b"), "meeting")
-        groups = now.groupBy("gram").agg(F.count(F.lit(1)).alias("n"))
-        n, squared = groups.agg(F.sum("n"), F.sum(F.col("n") * F.col("n"))).first()
-        last = k == stars or (n or 0) * 8 > (squared or 0)
+        now = shared.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+        apart = now.withColumns({"lo": F.min("root").over(own), "hi": F.max("root").over(own)}).filter(F.col("lo") != F.col("hi"))
+        now = written(apart.select("gram", "node", "size", F.col("pos").cast("int").alias("pos"), "root"), "meeting")
+        shared = now.drop("root")
+        groups = now.groupBy("gram").agg(F.count(F.lit(1)).alias("n"), F.approx_count_distinct("root").alias("roots"))
+        n, squared, apart = groups.agg(F.sum("n"), F.sum(F.col("n") * F.col("n")), F.max("roots")).first()
+        last = k == stars or (n or 0) * ample >= (squared or 0) or (found is not None and found * 8 < apart)
         if last:
-            now = now.select("gram", "a").join(now.select("gram", F.col("a").alias("b")), "gram")
-        apart = (F.col("a.root") < F.col("b.root")) if last else (F.col("a.root") != F.col("b.root"))
-        met = now.filter(apart & may_be_alike(similarity, "a", "b")).select(F.greatest("a.node", "b.node").alias("u"), F.least("a.node", "b.node").alias("v"))
-        open_ = written(not_too_odd(met.distinct(), nodes, similarity), "open")
-        known = written(sets(open_.select(F.explode(F.array("u", "v")).alias("node")).distinct()), "shingles")
-        found = written(alike(open_, known, similarity).select(F.col("u").alias("a"), F.col("v").alias("b")), "near")
-        links = found if links is None else links.unionByName(found)
+            held = now.join(nodes.select("node", *PARITIES), "node")
+            a, b = (held.select("gram", *(F.col(c).alias(side + c) for c in ("node", "size", "pos", "root", *PARITIES))) for side in ("a", "b"))
+            near = a.join(b, (a["gram"] == b["gram"]) & (F.col("aroot") < F.col("broot")) & may_be_alike(similarity, "a", "b") & (odd_apart("a", "b") <= odd_bound(similarity, "asize", "bsize")))
+            met = near.select(F.greatest("anode", "bnode").alias("u"), F.least("anode", "bnode").alias("v")).distinct()
+        else:
+            one = F.struct(F.xxhash64("node", F.lit(k)), *(F.col(c).alias("b" + c) for c in ("node", "size", "pos", "root")))
+            near = now.select("gram", *(F.col(c).alias("a" + c) for c in ("node", "size", "pos", "root")), F.min(one).over(own).alias("b")).select("*", "b.*")
+            met = near.filter((F.col("aroot") != F.col("broot")) & may_be_alike(similarity, "a", "b")).select(F.greatest("anode", "bnode").alias("u"), F.least("anode", "bnode").alias("v")).distinct()
+            met = not_too_odd(met, nodes, similarity)
+        new = linked(met)
+        found, links = new.count(), links.unionByName(new)
         roots = written(components(links), "roots")
         if last:
             return roots
 
 
-def one_of_each(docs: DataFrame, words: int = 5, similarity: float = 0.8) -> DataFrame:
+def one_of_each(docs: DataFrame, words: int = 5, similarity: float = 0.8, chunk: int = CHUNK) -> DataFrame:
     """``docs`` less its near-duplicates: of each group the row with the smallest doc_id stays.
 
     Texts are near-duplicates if the Jaccard similarity of their sets of ``words``-word shingles is ``similarity`` or
     more, repeats within a text aside; groups are the connected components over all such pairs. Repeated rows (equal id
     and text) become one. Texts without words are copies of each other, null ids come last, an empty table gives no
-    rows. Columns are those of ``docs``. Shingles and sets stand as 64-bit hashes.
+    rows. Columns are those of ``docs``. Shingles and sets stand as 64-bit hashes. Ids may be of any orderable type.
     """
     keys = [P + "id", P + "h1", P + "h2"]
     text = F.coalesce(F.col("text").cast("string"), F.lit(""))
-    # an empty text counts as the null one; ids that are null come last
-    ident = F.struct(F.col("doc_id").isNull().alias("none"), F.coalesce("doc_id", F.lit(0)).alias("id"))
+    # an empty text counts as the null one; ids that are null come last, and equal each other
+    ident = F.struct(F.col("doc_id").isNull().alias("none"), F.coalesce("doc_id", F.lit(0).cast(docs.schema["doc_id"].dataType)).alias("id"))
     own = {P + "id": ident, P + "h1": F.xxhash64(text), P + "h2": F.xxhash64(F.lit("second"), text)}
     rows = prefixes(docs.select("doc_id", "text").withColumns(own).select(*keys, "text"), words, similarity)
-    nodes = written(rows.groupBy("node").agg(F.min(F.struct(*keys)).alias("least"), *(F.first(c).alias(c) for c in ("size", *PARITIES, "prefix"))), "nodes")
-
-    met = nodes.select("node", "size", F.posexplode("prefix").alias("pos", "gram")).withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("gram")))
-    shared = written(met.filter(F.col("n") > 1).select("gram", "node", "size", "pos"), "shared")
+    nodes = written(rows.groupBy("node").agg(F.min(F.struct(*keys)).alias("least"), *(F.first(c).alias(c) for c in ("fp", "size", *PARITIES, "odd", "prefix"))), "nodes")
 
     def sets(some: DataFrame) -> DataFrame:
+        some = F.broadcast(some) if some.count() <= 2 * FEW else some
         need = written(nodes.select("node", F.col("least.*")).join(some, "node", "left_semi"), "need")
-        need = F.broadcast(need) if need.count() < 100_000 else need
+        need = F.broadcast(need) if need.count() <= 2 * FEW else need
         texts = docs.withColumns(own).select(*keys, text.alias("text")).join(need, keys).select("node", "text").dropDuplicates(["node"])
         return with_answers(texts, "text", {"grams": "longs"}, lambda lot: [[shingle_set(t, words) for t in lot]])
 
-    placed = nodes.select("node", "least").join(near_roots(shared, nodes, sets, similarity), "node", "left")
+    placed = nodes.select("node", "least").join(near_roots(nodes, sets, similarity, chunk), "node", "left")
     grouped = placed.groupBy(F.coalesce("root", "node").alias("group")).agg(F.min("least").alias("least"))
     kept = written(grouped.select("least.*"), "kept")
     return docs.withColumns(own).join(kept, keys, "left_semi").dropDuplicates(keys).select(*docs.columns)
