@@ -35,6 +35,16 @@ def assign(dist: DataFrame) -> DataFrame:
     return dist.groupBy("x").agg(near).select("x", F.col("near.k").alias("k"))
 
 
+def reseeded(labels: DataFrame, dist: DataFrame, k: int) -> DataFrame:
+    """``labels`` with each empty cluster given a target: those farthest from their own centres, the first by id of equals."""
+    empty = sorted(set(range(k)) - {r["k"] for r in labels.select("k").distinct().collect()})
+    if not empty:
+        return labels
+    own = dist.join(labels, ["x", "k"]).orderBy(F.desc(F.round("distance", 6)), "x").limit(len(empty)).collect()
+    moved = F.coalesce(*(F.when(F.col("x") == F.lit(r["x"]), F.lit(i)) for i, r in zip(empty, own, strict=False)), F.col("k"))
+    return labels.select("x", moved.cast("int").alias("k"))
+
+
 def assign_by_coefficient(coef: DataFrame) -> DataFrame:
     """(x, k) of the largest coefficient; the lowest k of equally large ones."""
     own = dims(coef)
@@ -42,6 +52,11 @@ def assign_by_coefficient(coef: DataFrame) -> DataFrame:
     return coef.select("x", F.array_min(rows)["k"].alias("k"))
 
 
+def coefficient_frame(coef: DataFrame, truth: DataFrame) -> DataFrame:
+    """(x, c*, t): coefficients beside the true class, to be drawn; targets without a class have none."""
+    return coef.join(truth.select("x", "t"), "x", "left")
+
+
 def change_ratio(old: DataFrame, new: DataFrame) -> DataFrame:
     """One row: the share of targets whose label differs."""
     both = old.select("x", F.col("k").alias("o")).join(new.select("x", "k"), "x")

@@ -4,15 +4,15 @@ from __future__ import annotations
 
 import logging
 import time
-from dataclasses import dataclass, field
+from dataclasses import dataclass, field, replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from ..functions.vec import names
-from ..sources.store import cut, load_parts, save_parts
-from .geometry import assign, assign_by_coefficient, centres, concatenated, distances
+from ..sources.store import cleared, cut, load_parts, save_parts, shelf
+from .geometry import assign, assign_by_coefficient, centres, concatenated, distances, reseeded
 from .mixture import coefficients, fit_prior
 from .network import Network
 from .rank import Ranker, Ranks, SimpleRanker, propagate
@@ -112,7 +112,10 @@ class MutualRefiner:
     """The full loop over one network, or over several that share their targets (one for each attribute type).
 
     Stops when no more than ``eps`` of the targets change their label, when labels come back that were there before, or
-    after ``max_iter`` rounds. A cluster that runs empty restarts it with the next seed, ``max_restarts`` times.
+    after ``max_iter`` rounds. A cluster that runs empty restarts it from random labels by the next seed, whatever the
+    first start was, ``max_restarts`` times. A ranker whose ``start`` is "previous" goes on from the last round's ranks.
+    With ``on_empty`` "reseed" an empty cluster takes the target farthest from its own centre instead, and the loop goes
+    on. State of rounds that nothing reads any more is freed on the way.
     """
 
     k: int
@@ -123,6 +126,7 @@ class MutualRefiner:
     init: str | DataFrame = "random"
     seed: int = 0
     max_restarts: int = 5
+    on_empty: str = "restart"
     assign_by: str = "centre"
     prior: str = "em"
     block_weights: list[float] | None = None
@@ -135,18 +139,18 @@ class MutualRefiner:
         if nets[0].m() > n_attr and not self.allow_large_target:
             log.warning("%d targets but %d attributes: the smaller type converges faster as the target", nets[0].m(), n_attr)
         for tried in range(self.max_restarts + 1):
-            fit = self.run(nets, self.seed + tried)
+            fit = self.run(nets, self.seed + tried, self.init if tried == 0 else "random")
             if fit is not None:
                 return fit
-            if not isinstance(self.init, str) or self.init == "modulo":
-                break
+            log.info("a cluster ran empty; start %d is random", tried + 1)
         raise EmptyCluster(f"a cluster of {self.k} ran empty in {tried + 1} starts")
 
-    def step(self, nets: list[Network], labels: DataFrame) -> tuple[list[Ranks], list[DataFrame], list[list[float]], DataFrame, DataFrame, list[list[float]]]:
+    def step(self, nets: list[Network], labels: DataFrame, last: list[Ranks] | None = None) -> tuple[list[Ranks], list[DataFrame], list[list[float]], DataFrame, DataFrame, list[list[float]]]:
         ranks, pkxs, priors, coefs, traces = [], [], [], [], []
-        for net in nets:
-            r = self.ranker.rank(net, labels, self.k)
-            r = Ranks(r.rin, cut(r.pky, "pky"), self.k)
+        for i, net in enumerate(nets):
+            ranker = replace(self.ranker, previous=last[i].pky) if last and getattr(self.ranker, "start", None) == "previous" else self.ranker
+            r = ranker.rank(net, labels, self.k)
+            r = replace(r, pky=cut(r.pky, "pky"))
             pkx = cut(propagate(net, r.pky, self.k), "pkx")
             prior, trace = fit_prior(net, pkx, r.pky, self.k, 0 if self.prior == "uniform" else self.em_rounds)
             ranks.append(r)
@@ -158,19 +162,27 @@ class MutualRefiner:
         coef = cut(coef, "coef")
         return ranks, pkxs, priors, coef, cut(centres(coef, labels), "centres"), traces
 
-    def run(self, nets: list[Network], seed: int) -> Fit | None:
-        labels = cut(initial_labels(nets[0], self.k, self.init, seed), "labels")
+    def run(self, nets: list[Network], seed: int, init: str | DataFrame) -> Fit | None:
+        spark = nets[0].links.sparkSession
+        labels = cut(initial_labels(nets[0], self.k, init, seed), "labels")
         history: list[dict] = []
         before: set[int] = set()
+        ranks, shelves = None, []
         for _ in range(self.max_iter):
             if labels.select("k").distinct().count() < self.k:
                 return None
             began = time.time()
-            ranks, pkxs, priors, coef, centre, traces = self.step(nets, labels)
-            new = assign_by_coefficient(coef) if self.assign_by == "coefficient" else assign(distances(coef, centre))
-            new = cut(new, "labels")
+            with shelf(spark) as place:
+                ranks, pkxs, priors, coef, centre, traces = self.step(nets, labels, ranks)
+                dist = distances(coef, centre)
+                new = cut(assign_by_coefficient(coef) if self.assign_by == "coefficient" else assign(dist), "labels")
+                if self.on_empty == "reseed":
+                    new = cut(reseeded(new, dist, self.k), "labels")
+            shelves.append(place)
+            if len(shelves) > 2:  # the last round's labels and ranks are still read
+                cleared(spark, shelves.pop(0))
             row = new.join(labels.select("x", F.col("k").alias("o")), "x").agg(F.avg(F.when(F.col("o") != F.col("k"), 1.0).otherwise(0.0)).alias("changed"), F.bit_xor(F.xxhash64("x", "k")).alias("state")).first()
-            history.append({"iter": len(history) + 1, "changed": row["changed"], "loglik": traces[0][-1] if traces[0] else None, "loglik_by_round": traces[0], "prior": priors[0], "seconds": time.time() - began})
+            history.append({"iter": len(history) + 1, "changed": row["changed"], "loglik": traces[0][-1] if traces[0] else None, "loglik_by_round": traces[0], "prior": priors[0], "rank_rounds": ranks[0].rounds, "seconds": time.time() - began})
             labels = new
             if row["changed"] <= self.eps or row["state"] in before:
                 break
@@ -178,7 +190,7 @@ class MutualRefiner:
         if labels.select("k").distinct().count() < self.k:
             return None
         if self.final_rank and history and history[-1]["changed"] > 0:
-            ranks, pkxs, priors, coef, centre, _ = self.step(nets, labels)
+            ranks, pkxs, priors, coef, centre, _ = self.step(nets, labels, ranks)
         net = nets[0]
         scored = net.links.join(ranks[0].pky, "y").agg(*(F.sum(F.col("w") * F.col(c)).alias(c) for c in names(self.k))).first()
         rounds = getattr(self.ranker, "rounds", 1)
@@ -188,8 +200,6 @@ class MutualRefiner:
 
 def best_of(net: Network, refiner: MutualRefiner, runs: int) -> Fit:
     """The run with the highest log-likelihood of several seeds; runs that end with an empty cluster don't count."""
-    from dataclasses import replace
-
     best = None
     for i in range(runs):
         try:

@@ -20,6 +20,7 @@ class Ranks:
     rin: DataFrame
     pky: DataFrame
     k: int
+    rounds: int = 1
 
 
 class Ranker(Protocol):
@@ -88,8 +89,8 @@ class AuthorityRanker:
             state = SimpleRanker().rank(net, labels, k).pky
         else:
             state = normalised(net.links.select("y").distinct().withColumns({c: F.lit(1.0) for c in cols}), cols)
-        state, rin = cut(state, "authority"), None
-        for _ in range(self.rounds):
+        state, rin, done = cut(state, "authority"), None, 0
+        for done in range(1, self.rounds + 1):  # noqa: B007
             own = F.expr("CASE " + " ".join(f"WHEN k = {i} THEN {c}" for i, c in enumerate(cols)) + " END")
             rin = within(linked.join(state, "y").groupBy("x", "k").agg(F.sum(F.col("w") * own).alias("score")))
             scored = linked.join(small(rin.select("x", "score"), net.m(), 2), "x").withColumn("v", F.col("w") * F.col("score"))
@@ -105,7 +106,7 @@ class AuthorityRanker:
                     state = nxt
                     break
             state = nxt
-        return Ranks(SimpleRanker().rank(net, labels, k).rin if rin is None else rin, state, k)
+        return Ranks(SimpleRanker().rank(net, labels, k).rin if rin is None else rin, state, k, done)
 
 
 def propagate(net: Network, pky: DataFrame, k: int) -> DataFrame:

@@ -73,9 +73,9 @@ def posterior(c: Chain, both: str, prior: str) -> str:
     return c.add(f"SELECT x, y, w, k, v / SUM(v) OVER (PARTITION BY x, y) AS p, SUM(v) OVER (PARTITION BY x, y) AS z FROM (SELECT j.x, j.y, j.w, j.k, j.a * u.p AS v FROM {both} j JOIN {prior} u USING (k)) WHERE v > 0")
 
 
-def em(c: Chain, both: str, k: int, rounds: int) -> list[str]:
+def em(c: Chain, both: str, k: int, rounds: int, start: str | None = None) -> list[str]:
     """Prior before the first round and after each."""
-    priors = [uniform_prior(c, k)]
+    priors = [start or uniform_prior(c, k)]
     for _ in range(rounds):
         post = posterior(c, both, priors[-1])
         sums = c.add(f"SELECT k, SUM(w * p) AS s FROM {post} GROUP BY k")

@@ -46,7 +46,7 @@ PEERS = "SELECT a.l_partkey AS y1, b.l_partkey AS y2, COUNT(*) AS w FROM (SELECT
 SUPPLIER_PEERS = PEERS.replace("partkey", "suppkey")
 HREF = "SELECT page_id AS x, href AS y, COUNT(*) AS w FROM (SELECT page_id, UNNEST(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages) GROUP BY 1, 2"
 EU = "SELECT event_type AS x, user_id AS y, COUNT(*) AS w FROM events GROUP BY 1, 2"
-GROUP_START = "SELECT x, (CAST(replace(split_part(x, '|', 1), 'src', '') AS INT) + ascii(split_part(x, '|', 2))) % {k} AS k FROM (SELECT DISTINCT x FROM {links})"
+GROUP_START = "SELECT x, (CASE split_part(x, '|', 2) WHEN 'de' THEN 0 WHEN 'en' THEN 1 WHEN 'es' THEN 2 ELSE 3 END + CASE WHEN CAST(replace(split_part(x, '|', 1), 'src', '') AS INT) % 10 = 0 THEN 1 ELSE 0 END) % {k} AS k FROM (SELECT DISTINCT x FROM {links})"
 
 
 def sp(spark: SparkSession, d: str) -> Network:
@@ -514,7 +514,7 @@ def refine_simple_sp_3it(spark, d):
 @query(labels_sql(DW, 3, 4, "group"))
 def refine_simple_dw_3it(spark, d):
     net = dw(spark, d)
-    return refined(net, 3, 4, W.language_start(net, 4)).labels
+    return refined(net, 3, 4, W.language_start(net, 4), on_empty="reseed").labels
 
 
 @query(labels_sql(SP, 2, ranker="authority", rank_rounds=3))
@@ -544,7 +544,7 @@ def _trace_sql() -> str:
 @query(_trace_sql())
 def refine_dw_trace(spark, d):
     net = dw(spark, d)
-    h = refined(net, 3, 4, W.language_start(net, 4)).history
+    h = refined(net, 3, 4, W.language_start(net, 4), on_empty="reseed").history
     return spark.createDataFrame([(r["iter"], round(r["changed"], 6)) for r in h], "iter int, changed double")
 
 
@@ -620,7 +620,7 @@ def _fold_sql(table: str, key: str) -> str:
 
 def folded(spark, d, name: str, key: str) -> DataFrame:
     net = dw(spark, d)
-    fit = refined(net, 1, 4, W.language_start(net, 4))
+    fit = refined(net, 1, 4, W.language_start(net, 4), on_empty="reseed")
     out = fit.predict(Network.from_observations(W.words(T(spark, d, name), key), key, "word"))
     parts = F.array(*(F.struct(F.lit(i).alias("dim"), F.round(f"c{i}", 6).alias("score")) for i in range(4)))
     return out.select("x", "k", F.explode(parts).alias("e")).select("x", "k", "e.dim", "e.score")
@@ -696,7 +696,7 @@ def jaccard_weighted_suppliers(spark, d):
 
 def _simrank_sql(rounds: int) -> str:
     c = Q.Chain()
-    net = c.add(f"SELECT * FROM ({SP}) WHERE x < 10 AND y < 60", "links")
+    net = c.add(SP, "links")
     p = {"x": c.add(f"SELECT x AS o, y AS n, 1.0 / COUNT(*) OVER (PARTITION BY x) AS p FROM {net}"), "y": c.add(f"SELECT y AS o, x AS n, 1.0 / COUNT(*) OVER (PARTITION BY y) AS p FROM {net}")}
     s = {r: c.add(f"SELECT DISTINCT o AS a, o AS b, 1.0::DOUBLE AS s FROM {p[r]}") for r in "xy"}
     for _ in range(rounds):
@@ -710,7 +710,7 @@ def _simrank_sql(rounds: int) -> str:
 
 @query(_simrank_sql(2))
 def simrank_suppliers_r2(spark, d):
-    return rounded(baselines.simrank(Network(sp(spark, d).links.filter("x < 10 AND y < 60")), rounds=2)[0], "s")
+    return rounded(baselines.simrank_targets(sp(spark, d), rounds=2), "s")
 
 
 @query(f"SELECT CAST(x % {K} AS INT) AS k, y AS id, CAST(r AS INT) AS place FROM (SELECT x % {K} AS x, y, ROW_NUMBER() OVER (PARTITION BY x % {K} ORDER BY SUM(w) DESC, y) AS r FROM ({SP}) GROUP BY 1, 2) WHERE r <= 10")
@@ -731,7 +731,7 @@ def ncut_jaccard_dw(spark, d):
 @query()
 def ncut_subspace_dw(spark, d):
     net = dw(spark, d)
-    labels = baselines.ncut_subspace(cut(baselines.jaccard(net), "sim"), 4, rounds=20)
+    labels = baselines.ncut_subspace(cut(baselines.jaccard(net), "sim"), 4)
     return measures.nmi(measures.contingency(labels, W.group_truth(spark, d)))
 
 
@@ -800,8 +800,7 @@ def head_mix_conditional(spark, d):
 def cluster_overlap_dw(spark, d):
     net = dw(spark, d)
     truth = W.group_truth(spark, d)
-    code = F.when(F.col("t") == "de", 0).when(F.col("t") == "en", 1).when(F.col("t") == "es", 2).otherwise(3)
-    return rounded(loop.cluster_overlap(SimpleRanker().rank(net, truth.select("x", code.alias("k")), 4).pky, 4), "cosine")
+    return rounded(loop.cluster_overlap(SimpleRanker().rank(net, truth.select("x", W.language_number(F.col("t")).alias("k")), 4).pky, 4), "cosine")
 
 
 @query(f"SELECT 2 AS t, 1 AS t1, 5 AS t2, {K} AS k, COUNT(DISTINCT x) AS m, COUNT(*) AS links, 2 * (COUNT(*) + 5 * ({K} * COUNT(*) + {K} + COUNT(DISTINCT x) * {K}) + COUNT(DISTINCT x) * {K} * {K}) AS operations FROM ({SP})")
@@ -828,23 +827,50 @@ def spearman_rankers(spark, d):
 
 @query()
 def experiment_accuracy(spark, d):
-    return W.accuracy(spark, (1,), datasets=1, runs=1, simrank_rounds=2)
+    return rounded(W.accuracy(spark), "nmi", "spread")
+
+
+@query()
+def experiment_poor_data(spark, d):
+    """Forty links a target."""
+    return rounded(W.accuracy(spark, density=40), "nmi", "spread")
 
 
 @query()
 def experiment_em_rounds(spark, d):
-    return W.em_rounds(spark, (0, 5), seeds=1)
+    return rounded(W.em_rounds(spark, settings=(1, 2, 5), runs=20), "nmi")
+
+
+@query()
+def experiment_scaling(spark, d):
+    return W.scaling(spark)
 
 
 @query()
 def experiment_bibliography(spark, d):
-    k = 3 if T(spark, d, "supplier").count() < 100 else 15
-    return rounded(W.bibliography(spark, d, k, rounds=2, max_iter=1).top(10, "target"), "score")
+    fit = W.bibliography(spark, d)
+    heads = [fit.top(10, of).select("k", "place", F.lit(of).alias("of"), "id", "score") for of in ("target", "attribute")]
+    return rounded(heads[0].unionByName(heads[1]), "score")
 
 
 @query()
 def experiment_language(spark, d):
-    return spark.createDataFrame([("simple", W.language_fit(spark, d, max_iter=5)[1])], "ranker string, nmi double")
+    return spark.createDataFrame([("simple", W.language_fit(spark, d)[1])], "ranker string, nmi double")
+
+
+@query()
+def experiment_language_authority(spark, d):
+    return spark.createDataFrame([("authority", W.language_fit(spark, d, "authority", max_iter=6)[1])], "ranker string, nmi double")
+
+
+@query()
+def experiment_documents(spark, d):
+    return spark.createDataFrame([(W.documents_by_language(spark, d),)], "nmi double")
+
+
+@query()
+def experiment_web(spark, d):
+    return W.web(spark, d).labels
 
 
 @query()
@@ -854,7 +880,125 @@ def experiment_negative_control(spark, d):
 
 @query()
 def experiment_pruning(spark, d):
-    return W.pruning(spark, d, (0.0, 0.8)).drop("seconds")
+    return W.pruning(spark, d)
+
+
+@query()
+def experiment_rank_starts(spark, d):
+    return W.rank_starts(spark, d)
+
+
+@query()
+def experiment_target_choice(spark, d):
+    return W.target_choice_ablation(spark)
+
+
+# --- the two-area example
+
+
+_AREA = f"SELECT * FROM ({TOKENS}) WHERE lang IN ('en', 'de')"
+TOY = (
+    f"SELECT s.grp AS x, s.word AS y, COUNT(*) AS w FROM ({_AREA}) s"
+    f" WHERE grp IN (SELECT grp FROM (SELECT grp, ROW_NUMBER() OVER (PARTITION BY lang ORDER BY COUNT(*) DESC, grp) AS r FROM ({_AREA}) GROUP BY lang, grp) WHERE r <= 10)"
+    f" AND word IN (SELECT word FROM (SELECT word, ROW_NUMBER() OVER (PARTITION BY lang ORDER BY COUNT(*) DESC, word) AS r FROM ({_AREA}) GROUP BY lang, word) WHERE r <= 100) GROUP BY 1, 2"
+)
+_AREA_OF = "CASE split_part(x, '|', 2) WHEN 'de' THEN 0 ELSE 1 END"
+
+
+def toy_areas(net: Network) -> DataFrame:
+    return W.toy_truth(net).select("x", F.when(F.col("t") == "de", 0).otherwise(1).alias("k"))
+
+
+def _toy_sql(what: str) -> str:
+    c = Q.Chain()
+    net = c.add(TOY, "links")
+    lab = c.add(f"SELECT DISTINCT x, {'0' if what.startswith('mixed') else _AREA_OF} AS k FROM {net}", "start")
+    if what.endswith("simple"):
+        return c.select(f"SELECT x, CAST(k AS INT) AS k, ROUND(p, 6) AS score FROM {Q.within(c, net, lab)}")
+    if what.endswith("authority"):
+        return c.select(f"SELECT x, CAST(k AS INT) AS k, ROUND(p, 6) AS score FROM {Q.authority(c, net, lab, 1 if what.startswith('mixed') else 2, 1.0, 5)[1]}")
+    pky = Q.simple_rank(c, net, lab)
+    if what == "attributes":
+        return c.select(f"SELECT y, CAST(k AS INT) AS k, ROUND(p, 6) AS score FROM {pky} WHERE ROUND(p, 6) > 0")
+    pkx = Q.propagate(c, net, pky, 2)
+    coef = Q.coefficients(c, pkx, Q.em(c, Q.joint(c, net, pkx, pky), 2, 5)[-1], 2)
+    return c.select(f"SELECT x, split_part(x, '|', 2) AS t, ROUND(MAX(CASE WHEN k = 0 THEN v END), 6) AS c0, ROUND(MAX(CASE WHEN k = 1 THEN v END), 6) AS c1 FROM {coef} GROUP BY 1, 2")
+
+
+@query(TOY)
+def toy_links(spark, d):
+    return W.toy(spark, d).links
+
+
+@query(_toy_sql("mixed_simple"))
+def toy_mixed_ranking_simple(spark, d):
+    net = W.toy(spark, d)
+    return rounded(SimpleRanker().rank(net, one_cluster(net), 1).rin, "score")
+
+
+@query(_toy_sql("mixed_authority"))
+def toy_mixed_ranking_authority(spark, d):
+    net = W.toy(spark, d)
+    return rounded(AuthorityRanker(1.0, 5).rank(net.counted(), one_cluster(net), 1).rin, "score")
+
+
+@query(_toy_sql("area_simple"))
+def toy_area_ranking_simple(spark, d):
+    net = W.toy(spark, d)
+    return rounded(SimpleRanker().rank(net, toy_areas(net), 2).rin, "score")
+
+
+@query(_toy_sql("area_authority"))
+def toy_area_ranking_authority(spark, d):
+    net = W.toy(spark, d)
+    return rounded(AuthorityRanker(1.0, 5).rank(net.counted(), toy_areas(net), 2).rin, "score")
+
+
+@query(_toy_sql("attributes"))
+def toy_attribute_ranks(spark, d):
+    net = W.toy(spark, d)
+    return positive(vec.to_rows(SimpleRanker().rank(net, toy_areas(net), 2).pky, "y", 2))
+
+
+@query(_toy_sql("coefficients"))
+def toy_coefficient_scatter(spark, d):
+    net = W.toy(spark, d).counted()
+    pky = SimpleRanker().rank(net, toy_areas(net), 2).pky
+    pkx = propagate(net, pky, 2)
+    frame = geometry.coefficient_frame(mixture.coefficients(pkx, mixture.fit_prior(net, pkx, pky, 2, 5)[0]), W.toy_truth(net))
+    return rounded(frame, "c0", "c1")
+
+
+@query(f"SELECT host AS x, href AS y, COUNT(*) AS w FROM (SELECT regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1) AS host, UNNEST(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages) GROUP BY 1, 2")
+def host_links(spark, d):
+    return W.host_href(spark, d).links
+
+
+def _event_labels_sql() -> str:
+    c = Q.Chain()
+    net = c.add(EU, "links")
+    lab, _ = Q.refine(c, [net], 2, 2, c.add(f"SELECT x, ascii(x) % 2 AS k FROM (SELECT DISTINCT x FROM {net})"))
+    return c.select(f"SELECT x, CAST(k AS INT) AS k FROM {lab}")
+
+
+@query(_event_labels_sql())
+def refine_events_2it(spark, d):
+    net = Network(cut(W.event_user(spark, d).links, "links"))
+    start = net.links.select("x").distinct().select("x", (F.ascii("x") % 2).alias("k"))
+    return refined(net, 2, 2, start, on_empty="reseed").labels
+
+
+def _given_prior_sql() -> str:
+    c, net, s, _ = _first()
+    start = c.add("SELECT * FROM (VALUES (0, 0.5), (1, 0.3), (2, 0.2)) v(k, p)")
+    return c.select(f"SELECT CAST(k AS INT) AS k, ROUND(p, 6) AS prior FROM {Q.em(c, s.both, K, 3, start)[-1]}")
+
+
+@query(_given_prior_sql())
+def prior_from_given_start(spark, d):
+    net, _, pky, pkx = first(spark, d)
+    prior, _ = mixture.fit_prior(net, pkx, pky, K, 3, start=[0.5, 0.3, 0.2])
+    return spark.createDataFrame([(i, round(p, 6)) for i, p in enumerate(prior)], "k int, prior double")
 
 
 def _typed_network(spark, d) -> DataFrame:
@@ -959,6 +1103,41 @@ def simple_rank_sql(spark, d):
     return spark.sql("SELECT x, ROUND(w / (SELECT SUM(w) FROM tl_links), 6) AS score FROM (SELECT x, SUM(w) AS w FROM tl_links l WHERE EXISTS (SELECT 1 FROM tl_supplier WHERE s_suppkey = l.x AND s_acctbal > 0) GROUP BY x)")
 
 
+@query(f"WITH r AS (SELECT y, SUM(w) AS d FROM ({SP}) GROUP BY y) SELECT y, CAST(d AS BIGINT) AS degree FROM r ORDER BY d DESC, y LIMIT 10")
+def top10_global(spark, d):
+    return W.supplier_part(spark, d).degrees("y").orderBy(F.desc("degree"), "y").limit(10).select("y", "degree")
+
+
+@query(f"SELECT x, COUNT(*) AS n FROM ({SP}) l WHERE EXISTS (SELECT 1 FROM part WHERE p_partkey = l.y AND p_size > 25) GROUP BY x")
+def exists_sql(spark, d):
+    W.supplier_part(spark, d).links.createOrReplaceTempView("tl_links")
+    T(spark, d, "part").createOrReplaceTempView("tl_part")
+    return spark.sql("SELECT x, COUNT(*) AS n FROM tl_links l WHERE EXISTS (SELECT 1 FROM tl_part WHERE p_partkey = l.y AND p_size > 25) GROUP BY x")
+
+
+@query("SELECT l_orderkey, l_linenumber, l_suppkey FROM lineitem WHERE substr(md5(CAST(l_orderkey AS VARCHAR) || '-' || CAST(l_linenumber AS VARCHAR)), 1, 1) IN ('0', '1', '2', '3')")
+def links_sampled(spark, d):
+    """A quarter of the link slots, by a digest of their ids: the same rows in each run and on each engine."""
+    drawn = F.substring(F.md5(F.concat_ws("-", F.col("l_orderkey").cast("string"), F.col("l_linenumber").cast("string")).cast("binary")), 1, 1)
+    return T(spark, d, "lineitem").filter(drawn.isin("0", "1", "2", "3")).select("l_orderkey", "l_linenumber", "l_suppkey")
+
+
+def _label_changes_sql() -> str:
+    c, net, lab = chain(SP)
+    last, steps = Q.refine(c, [net], K, 2, lab)
+    rows = " UNION ALL ".join(f"SELECT x, {i} AS iter, k FROM {t}" for i, t in enumerate([s.lab for s in steps] + [last]))
+    return c.select(f"SELECT x, CAST(iter AS INT) AS iter, CAST(k AS INT) AS k, CAST(LAG(k) OVER (PARTITION BY x ORDER BY iter) AS INT) AS before FROM ({rows})")
+
+
+@query(_label_changes_sql())
+def label_changes(spark, d):
+    net = sp(spark, d)
+    labels = [modulo(net), refined(net, 1).labels, refined(net, 2).labels]
+    rows = [lab.select("x", F.lit(i).alias("iter"), "k") for i, lab in enumerate(labels)]
+    every = rows[0].unionByName(rows[1]).unionByName(rows[2])
+    return every.withColumn("before", F.lag("k").over(Window.partitionBy("x").orderBy("iter")))
+
+
 # --- scalar, user-defined and streaming surface
 
 
@@ -1010,7 +1189,29 @@ def pandas_vector_mean(spark, d):
     return W.supplier_part(spark, d).links.groupBy("x").agg(F.round(mean("w"), 6).alias("mean"))
 
 
-@query(f"SELECT x, y, w FROM ({SP}) WHERE x < 5")
+@query(f"SELECT x, y, ROUND(w / SUM(w) OVER (PARTITION BY x), 6) AS share FROM ({SP})")
+def sql_function_normalise(spark, d):
+    """Shares by a SQL function."""
+    spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION tl_share(part DOUBLE, whole DOUBLE) RETURNS DOUBLE RETURN CASE WHEN whole > 0 THEN part / whole ELSE 0 END")
+    whole = F.sum("w").over(Window.partitionBy("x"))
+    return W.supplier_part(spark, d).links.withColumn("whole", whole).select("x", "y", F.expr("round(tl_share(w, whole), 6)").alias("share"))
+
+
+@query(f"SELECT x, COUNT(*) AS n, CAST(SUM(w) AS BIGINT) AS w FROM ({SP}) GROUP BY x")
+def arrow_link_sums(spark, d):
+    """Partial sums of Arrow batches, then their sums."""
+    import pyarrow as pa
+
+    def sums(batches):
+        for batch in batches:
+            part = pa.Table.from_batches([batch]).group_by("x").aggregate([("w", "count"), ("w", "sum")])
+            yield from part.select(["x", "w_count", "w_sum"]).rename_columns(["x", "n", "w"]).to_batches()
+
+    parts = W.supplier_part(spark, d).links.select("x", "w").mapInArrow(sums, "x long, n long, w long")
+    return parts.groupBy("x").agg(F.sum("n").alias("n"), F.sum("w").alias("w"))
+
+
+@query(SP)
 def udtf_explode_links(spark, d):
     from pyspark.sql.functions import udtf
 
@@ -1020,7 +1221,7 @@ def udtf_explode_links(spark, d):
                 yield e["x"], y, e["w"]
 
     spark.udtf.register("tl_explode_links", udtf(ExplodeLinks, returnType="x: long, y: long, w: long"))
-    Network(W.supplier_part(spark, d).links.filter("x < 5")).adjacency().createOrReplaceTempView("tl_adjacency")
+    W.supplier_part(spark, d).adjacency().createOrReplaceTempView("tl_adjacency")
     return spark.sql("SELECT t.x, t.y, t.w FROM tl_adjacency a, LATERAL tl_explode_links(a.y, a.adj) t")
 
 
@@ -1077,6 +1278,37 @@ def stream_interval_join(spark, d):
     return S.run_to_end(S.co_events(S.event_stream(spark, path).filter("event_type = 'view'"), S.event_stream(spark, path).filter("event_type = 'purchase'")))
 
 
+def _online_sql() -> str:
+    c = Q.Chain()
+    net = c.add(EU, "links")
+    lab = c.add(f"SELECT x, ascii(x) % 2 AS k FROM (SELECT DISTINCT x FROM {net})")
+    pky = Q.simple_rank(c, net, lab)
+    g = c.add(f"SELECT l.x, r.k, SUM(l.w * r.p) AS s FROM {net} l JOIN {pky} r USING (y) GROUP BY 1, 2")
+    return c.select(f"SELECT x, CAST(SUM(CASE WHEN k = 0 THEN n ELSE 0 END) AS BIGINT) AS n, CAST(ARG_MAX(k, ROUND(s, 9) * 10 - k * 1e-9) AS INT) AS k, ROUND(SUM(CASE WHEN k = 0 THEN s END) / SUM(s), 6) AS c0, ROUND(SUM(CASE WHEN k = 1 THEN s END) / SUM(s), 6) AS c1 FROM {g} JOIN (SELECT x, SUM(w) AS n FROM {net} GROUP BY 1) USING (x) GROUP BY 1")
+
+
+@query(_online_sql())
+def stream_online_labels(spark, d):
+    """The label of each target as its events come, by coefficients kept as state; without decay the last ones are those of all events."""
+    net = Network(cut(W.event_user(spark, d).links, "links"))
+    pky = cut(SimpleRanker().rank(net, net.links.select("x").distinct().select("x", (F.ascii("x") % 2).alias("k")), 2).pky, "pky")
+    out = S.run_to_end(S.online_labels(S.event_stream(spark, events_copy(spark, d), files_per_trigger=2), pky, 2, decay=1.0), "update")
+    last = out.withColumn("r", F.row_number().over(Window.partitionBy("x").orderBy(F.desc("n")))).filter("r = 1")
+    return rounded(last.select("x", "n", "k", "c0", "c1"), "c0", "c1")
+
+
+@query("SELECT COUNT(*) AS rows_in, COUNT(*) FILTER (WHERE late) AS dropped FROM (SELECT false AS late FROM events UNION ALL SELECT true FROM events WHERE ts < (SELECT MIN(ts) FROM events) + INTERVAL 1 DAY)")
+def stream_late_rows(spark, d):
+    """Events of the first day that come again after all others: rows read, and rows that the watermark drops."""
+    from .sources.store import state_root
+
+    path, events = f"{state_root(spark)}/late-{abs(hash(d))}", T(spark, d, "events")
+    first_day = events.crossJoin(F.broadcast(events.agg(F.min("ts").alias("_from")))).filter(F.col("ts") < F.col("_from") + F.expr("INTERVAL 1 DAY")).drop("_from")
+    events.repartitionByRange(2, "ts").write.mode("overwrite").parquet(path)  # what is late shows a batch later
+    first_day.coalesce(1).write.mode("append").parquet(path)
+    return S.late_rows(S.event_stream(spark, path, files_per_trigger=1))
+
+
 @query()
 def stream_refit(spark, d):
     def refit(net, labels):

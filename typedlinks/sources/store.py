@@ -5,6 +5,8 @@ from __future__ import annotations
 import json
 import tempfile
 import uuid
+from collections.abc import Iterator
+from contextlib import contextmanager
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -23,9 +25,27 @@ def state_root(spark: SparkSession) -> str:
     return root.rstrip("/")
 
 
+_shelves: list[str] = []
+
+
+@contextmanager
+def shelf(spark: SparkSession) -> Iterator[str]:
+    """A folder that takes what ``cut`` writes inside, so that ``cleared`` can free all of it at once."""
+    _shelves.append(f"{state_root(spark)}/shelf-{uuid.uuid4().hex}")
+    try:
+        yield _shelves[-1]
+    finally:
+        _shelves.pop()
+
+
+def cleared(spark: SparkSession, path: str) -> None:
+    """Frees a folder of tables that nothing reads any more, in whatever store it is: an empty table takes its place."""
+    spark.range(0).coalesce(1).write.mode("overwrite").parquet(path)
+
+
 def cut(df: DataFrame, label: str = "state") -> DataFrame:
     """``df`` as a table in the shared folder: later plans start from it, and a lost executor costs nothing before it."""
-    path = f"{state_root(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
+    path = f"{_shelves[-1] if _shelves else state_root(df.sparkSession)}/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 

@@ -41,6 +41,43 @@ class Planted:
 SETTINGS = {1: Planted(MEDIUM, 150), 2: Planted(MEDIUM, 80), 3: Planted(MEDIUM, 300), 4: Planted(HIGH, 150), 5: Planted(POOR, 150)}
 
 
+@dataclass(frozen=True)
+class Varied:
+    """A planted network whose clusters differ in size: targets and attributes of each, and the links of a target."""
+
+    transition: tuple[tuple[float, ...], ...] = MEDIUM
+    density: int = 70
+    targets: tuple[int, ...] = (10, 20, 15)
+    attributes: tuple[int, ...] = (500, 800, 700)
+    s_x: float = S_X
+    s_y: float = S_Y
+
+    def grown(self, factor: int) -> Varied:
+        return Varied(self.transition, self.density, tuple(n * factor for n in self.targets), tuple(n * factor for n in self.attributes), self.s_x, self.s_y)
+
+
+GRID_SETTINGS = {1: Varied(MEDIUM, 70), 2: Varied(MEDIUM, 45), 3: Varied(MEDIUM, 140), 4: Varied(HIGH, 70), 5: Varied(POOR, 70)}
+
+
+def sampled_arrays(p: Varied, seed: int, density: int | None = None):
+    """Sampled links as numpy arrays x, y, w, and a function that gives the clusters of target ids."""
+    import numpy as np
+
+    rng = np.random.default_rng(seed)
+    mass = lambda n, s: (v := 1 / np.arange(1, n + 1) ** s) / v.sum()
+    xs, ys = [], []
+    for i, row in enumerate(p.transition):
+        links = (density or p.density) * p.targets[i]
+        xs.append(i * 1000000 + rng.choice(p.targets[i], links, p=mass(p.targets[i], p.s_x)))
+        to, y = rng.choice(len(row), links, p=row), np.empty(links, dtype=np.int64)
+        for j in range(len(row)):
+            own = to == j
+            y[own] = j * 1000000 + rng.choice(p.attributes[j], int(own.sum()), p=mass(p.attributes[j], p.s_y))
+        ys.append(y)
+    pairs, w = np.unique(np.stack((np.concatenate(xs), np.concatenate(ys))), axis=1, return_counts=True)
+    return pairs[0], pairs[1], w, lambda ids: ids // 1000000
+
+
 def zipf_mass(n: int, s: float) -> float:
     return sum(1 / i**s for i in range(1, n + 1))
 

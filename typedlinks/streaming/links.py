@@ -53,20 +53,45 @@ def co_events(left: DataFrame, right: DataFrame, within: str = "1 hour", late: s
     return a.join(b, (F.col("key") == F.col("b_key")) & (F.col("b_ts") >= F.col("a_ts")) & (F.col("b_ts") <= F.col("a_ts") + F.expr(f"INTERVAL {within}"))).select("key", "a_id", "b_id")
 
 
-def running_coefficients(links: DataFrame, decay: float = 0.9) -> DataFrame:
-    """(x, share): for each target a decayed share of link weight, kept as state; links are (x string, w double)."""
+def online_labels(events: DataFrame, pky: DataFrame, k: int, decay: float = 0.9, x: str = "event_type", y: str = "user_id") -> DataFrame:
+    """(x, n, k, c*) after each micro-batch: events of a target so far, its label and its K coefficients, kept as state.
+
+    Each event adds its attribute's frozen ranks to the target's scores, which a new micro-batch first multiplies by
+    ``decay``. Coefficients are the scores' shares; a target without a score has equal ones and label 0.
+    """
     import pandas as pd
     from pyspark.sql.streaming.state import GroupStateTimeout
 
+    cols = names(k)
+    linked = events.join(F.broadcast(pky.withColumnRenamed("y", "_y")), F.col(y) == F.col("_y"), "left").select(F.col(x).alias("x"), *(F.coalesce(c, F.lit(0.0)).alias(c) for c in cols))
+
     def update(key, batches, state):
-        (score,) = state.get if state.exists else (0.0,)
+        n, *score = state.get if state.exists else (0, *[0.0] * k)
+        score = [decay * s for s in score]
         for pdf in batches:
-            for w in pdf["w"]:
-                score = decay * score + (1 - decay) * float(w)
-        state.update((score,))
-        yield pd.DataFrame({"x": [key[0]], "share": [score]})
-
-    return links.groupBy("x").applyInPandasWithState(update, "x string, share double", "score double", "update", GroupStateTimeout.NoTimeout)
+            n += len(pdf)
+            score = [s + float(pdf[c].sum()) for s, c in zip(score, cols, strict=True)]
+        state.update((n, *score))
+        whole = sum(score)
+        coef = [s / whole if whole > 0 else 1 / k for s in score]
+        label = max(range(k), key=lambda i: (round(coef[i], 9), -i))
+        yield pd.DataFrame([(key[0], n, label, *coef)], columns=["x", "n", "k", *(f"c{i}" for i in range(k))])
+
+    kind = dict(linked.dtypes)["x"]
+    out = f"x {kind}, n long, k int, " + ", ".join(f"c{i} double" for i in range(k))
+    held = "n long, " + ", ".join(f"s{i} double" for i in range(k))
+    return linked.groupBy("x").applyInPandasWithState(update, out, held, "update", GroupStateTimeout.NoTimeout)
+
+
+def late_rows(events: DataFrame, late: str = "1 hour") -> DataFrame:
+    """(rows_in, dropped): rows that a stream read, and those of them that came after their watermark, by its own metrics."""
+    spark = events.sparkSession
+    seen = events.withWatermark("ts", late).dropDuplicates(["event_id", "ts"])
+    q = seen.writeStream.format("noop").outputMode("append").option("checkpointLocation", f"{state_root(spark)}/late-{uuid.uuid4().hex}").trigger(availableNow=True).start()
+    q.awaitTermination()
+    progress = q.recentProgress
+    dropped = sum(op["numRowsDroppedByWatermark"] for p in progress for op in p["stateOperators"])
+    return spark.createDataFrame([(sum(p["numInputRows"] for p in progress), dropped)], "rows_in long, dropped long")
 
 
 def run_to_end(stream: DataFrame, mode: str = "append") -> DataFrame:

@@ -92,7 +92,7 @@ def toy(spark: SparkSession, sf_dir: str) -> Network:
     """Two languages, 10 groups each by words, 100 most frequent words each."""
     seen = words(table(spark, sf_dir, "documents").filter(F.col("lang").isin("en", "de")), group_key(), "lang", "source")
     groups = seen.groupBy("lang", "grp", "source").agg(F.count(F.lit(1)).alias("n"))
-    best = groups.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "source"))).filter("r <= 10").select("grp")
+    best = groups.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "grp"))).filter("r <= 10").select("grp")
     counts = seen.groupBy("lang", "word").agg(F.count(F.lit(1)).alias("n"))
     common = counts.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "word"))).filter("r <= 100").select("word").distinct()
     kept = seen.join(F.broadcast(best), "grp", "left_semi").join(F.broadcast(common), "word", "left_semi")
@@ -110,9 +110,14 @@ def bad_start(net: Network) -> DataFrame:
     return own.select("x", F.when(place <= 7, 0).otherwise(1).alias("k"))
 
 
+def language_number(lang):
+    return F.when(lang == "de", 0).when(lang == "en", 1).when(lang == "es", 2).otherwise(3)
+
+
 def language_start(net: Network, k: int) -> DataFrame:
-    """Start labels that SQL can say as well: number of the source plus first letter of the language, modulo K."""
-    code = F.substring_index(F.substring_index("x", "|", 1), "src", -1).cast("int") + F.ascii(F.substring_index("x", "|", -1))
+    """Start labels that SQL can say as well: number of the language, one more for every tenth source, modulo K."""
+    source = F.substring_index(F.substring_index("x", "|", 1), "src", -1).cast("int")
+    code = language_number(F.substring_index("x", "|", -1)) + F.when(source % 10 == 0, 1).otherwise(0)
     return net.links.select("x").distinct().select("x", F.pmod(code, F.lit(k)).cast("int").alias("k"))
 
 
@@ -138,55 +143,73 @@ def planted_network(spark: SparkSession, setting: int, seed: int | None = None,
     return Network(cut(links, "planted")), cut(synth.truth_x(spark, p), "truth")
 
 
-def accuracy(spark: SparkSession, settings: tuple[int, ...] = (1, 2, 3, 4, 5), datasets: int = 3, runs: int = 5, simrank_rounds: int = 3, density: int | None = None) -> DataFrame:
-    """(setting, algorithm, nmi, runs): mean accuracy of both refinements and both spectral baselines."""
-    out = []
-    for s in settings:
-        got: dict[str, list[float]] = {a: [] for a in ("simple", "authority", "jaccard_ncut", "simrank_ncut")}
-        for d in range(datasets):
-            net, truth = planted_network(spark, s, seed=d + 1, density=density)
-            for r in range(runs):
-                for name, ranker in (("simple", SimpleRanker()), ("authority", AuthorityRanker(alpha=1.0, rounds=5))):
-                    try:
-                        fit = MutualRefiner(3, ranker, seed=100 * r, final_rank=False).fit(net)
-                        got[name].append(measures.nmi_of(fit.labels, truth))
-                    except loop.EmptyCluster:
-                        got[name].append(0.0)
-            got["jaccard_ncut"].append(measures.nmi_of(baselines.baseline_jaccard_ncut(net, 3), truth))
-            got["simrank_ncut"].append(measures.nmi_of(baselines.baseline_simrank_ncut(net, 3, rounds=simrank_rounds), truth))
-        out += [(s, a, sum(v) / len(v), len(v)) for a, v in got.items()]
-    return rows_of(spark, out, "setting int, algorithm string, nmi double, runs int")
-
-
-def scaling(spark: SparkSession, factors: tuple[int, ...] = (1, 2, 4, 8), simrank: bool = True) -> DataFrame:
-    """(factor, algorithm, links, seconds): time by network size, objects and links doubled each time."""
-    out = []
-    for f in factors:
-        net, _ = planted_network(spark, 1, seed=1, factor=f)
-        n = net.links.count()
-        jobs = {"simple": lambda net=net: MutualRefiner(3, seed=1, max_iter=5, final_rank=False).fit(net), "authority": lambda net=net: MutualRefiner(3, AuthorityRanker(1.0, 5), seed=1, max_iter=5, final_rank=False).fit(net), "jaccard_ncut": lambda net=net: baselines.baseline_jaccard_ncut(net, 3)}
-        if simrank:
-            jobs["simrank_ncut"] = lambda net=net: baselines.baseline_simrank_ncut(net, 3, rounds=3)
-        for name, job in jobs.items():
-            began = time.time()
-            job()
-            out.append((f, name, n, time.time() - began))
-    return rows_of(spark, out, "factor int, algorithm string, links long, seconds double")
-
-
-def em_rounds(spark: SparkSession, rounds: tuple[int, ...] = (0, 1, 2, 3, 5, 10, 20), setting: int = 1, seeds: int = 2) -> DataFrame:
-    """(em_rounds, nmi): accuracy by rounds of the mixture."""
-    net, truth = planted_network(spark, setting, seed=1)
-    out = []
-    for t2 in rounds:
-        got = []
-        for s in range(seeds):
-            try:
-                got.append(measures.nmi_of(MutualRefiner(3, em_rounds=t2, seed=10 * s, final_rank=False).fit(net).labels, truth))
-            except loop.EmptyCluster:
-                got.append(0.0)
-        out.append((t2, sum(got) / len(got)))
-    return rows_of(spark, out, "em_rounds int, nmi double")
+GRID = "setting int, algorithm string, em_rounds int, density int, dataset int, run int, nmi double, iterations int"
+
+
+def grid(spark: SparkSession, settings: tuple[int, ...] = (1, 2, 3, 4, 5), datasets: int = 10, runs: int = 100, em_rounds: tuple[int, ...] = (5,), density: int | None = None, rank_rounds: int = 5, simrank_rounds: int = 5, block: int = 10, baseline: bool = True) -> DataFrame:
+    """One row for each fit of each sampled network: both refinements ``runs`` times, both spectral baselines once.
+
+    Each task makes a few networks of some thousand links by itself and fits them there, so that thousands of small
+    fits need neither shuffles nor a job each; ``density`` sets the links of a target for all settings. A run that
+    loses a cluster in all its starts counts as accuracy 0.
+    """
+    from .operators import dense
+
+    def run(batches):
+        import pandas as pd
+
+        for batch in batches:
+            for s, d, lot in zip(batch["setting"].tolist(), batch["dataset"].tolist(), batch["lot"].tolist(), strict=True):
+                x, y, w, truth_of = synth.sampled_arrays(synth.GRID_SETTINGS[s], d + 1, density)
+                net, ids = dense.Small.of(x, y, w)
+                truth, out = truth_of(ids), []
+                for r in range(lot * block, min(runs, (lot + 1) * block)):
+                    for name, rounds in (("simple", 0), ("authority", rank_rounds)):
+                        for t2 in em_rounds:
+                            label, n = net.refine(3, 1000 * d + r, t2, rounds)
+                            out.append((s, name, t2, density, d, r, 0.0 if label is None else dense.nmi(label, truth), n))
+                if lot == 0 and baseline:
+                    for name, sim in (("jaccard_ncut", net.jaccard()), ("simrank_ncut", net.simrank(rounds=simrank_rounds))):
+                        out.append((s, name, None, density, d, None, dense.nmi(dense.ncut_labels(sim, 3), truth), None))
+                frame = pd.DataFrame(out, columns=["setting", "algorithm", "em_rounds", "density", "dataset", "run", "nmi", "iterations"])
+                yield frame.astype({c: "Int32" for c in ("setting", "em_rounds", "density", "dataset", "run", "iterations")})
+
+    lots = -(-runs // block)
+    cells = [(s, d, lot) for s in settings for d in range(datasets) for lot in range(lots)]
+    tasks = spark.createDataFrame(cells, "setting int, dataset int, lot int").repartition(min(len(cells), 200), "setting", "dataset", "lot")
+    return tasks.mapInPandas(run, GRID)
+
+
+def accuracy(spark: SparkSession, **more) -> DataFrame:
+    """(setting, algorithm, density, nmi, spread, runs): mean accuracy of both refinements and both spectral baselines."""
+    return grid(spark, **more).groupBy("setting", "algorithm", "density").agg(F.avg("nmi").alias("nmi"), F.stddev_pop("nmi").alias("spread"), F.count(F.lit(1)).alias("runs"))
+
+
+def em_rounds(spark: SparkSession, rounds: tuple[int, ...] = (0, 1, 2, 3, 5, 10, 20), **more) -> DataFrame:
+    """(setting, algorithm, em_rounds, nmi): accuracy by rounds of the mixture."""
+    return grid(spark, em_rounds=rounds, baseline=False, **more).groupBy("setting", "algorithm", "em_rounds").agg(F.avg("nmi").alias("nmi"))
+
+
+def scaling(spark: SparkSession, factors: tuple[int, ...] = (1, 2, 4, 8), setting: int = 1) -> DataFrame:
+    """(factor, algorithm, links, seconds): time of one fit by network size, objects and links doubled each time, in a task each."""
+    from .operators import dense
+
+    def run(batches):
+        import pandas as pd
+
+        for batch in batches:
+            for f, name in zip(batch["factor"].tolist(), batch["algorithm"].tolist(), strict=True):
+                x, y, w, _ = synth.sampled_arrays(synth.GRID_SETTINGS[setting].grown(f), 1)
+                net, _ = dense.Small.of(x, y, w)
+                began = time.time()
+                if name in ("simple", "authority"):
+                    net.refine(3, 1, rank_rounds=0 if name == "simple" else 5)
+                else:
+                    dense.ncut_labels(net.jaccard() if name == "jaccard_ncut" else net.simrank(), 3)
+                yield pd.DataFrame([(f, name, len(x), time.time() - began)], columns=["factor", "algorithm", "links", "seconds"])
+
+    cells = [(f, a) for f in factors for a in ("simple", "authority", "jaccard_ncut", "simrank_ncut")]
+    return spark.createDataFrame(cells, "factor int, algorithm string").repartition(len(cells), "factor", "algorithm").mapInPandas(run, "factor int, algorithm string, links long, seconds double")
 
 
 def bad_start_trace(spark: SparkSession, sf_dir: str, assign_by: str = "centre") -> DataFrame:
@@ -206,32 +229,36 @@ def bad_start_trace(spark: SparkSession, sf_dir: str, assign_by: str = "centre")
     return rows_of(spark, out, "iter int, changed double, nmi double")
 
 
-def bibliography(spark: SparkSession, sf_dir: str, k: int = 15, top: int = 20000, lo: str = "1992-01-01", hi: str = "1999-01-01", rounds: int = 3, max_iter: int = 3) -> Fit:
-    """The large run: suppliers by parts in a range of dates, authority with peers, alpha 0.95."""
+def bibliography(spark: SparkSession, sf_dir: str, k: int = 15, top: int = 20000, lo: str = "1992-01-01", hi: str = "1999-01-01", rounds: int = 3, max_iter: int = 20) -> Fit:
+    """The large run: suppliers by parts in a range of dates, authority with peers, alpha 0.95, to the stop rule."""
     orders = between(table(spark, sf_dir, "orders"), "o_orderdate", lo, hi).select(F.col("o_orderkey").alias("l_orderkey"))
     items = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_suppkey", "l_partkey").join(orders, "l_orderkey", "left_semi")
     net = Network.from_observations(items, "l_suppkey", "l_partkey").with_peers(Network.co_occurrence(items, "l_orderkey", "l_partkey")).top_attributes(top)
     net = Network(cut(net.links, "links"), cut(net.peers, "peers"))
-    return MutualRefiner(k, AuthorityRanker(0.95, rounds), max_iter=max_iter).fit(net)
+    return MutualRefiner(k, AuthorityRanker(0.95, rounds), max_iter=max_iter, on_empty="reseed", max_restarts=20).fit(net)
 
 
 def language_fit(spark: SparkSession, sf_dir: str, ranker: str = "simple", k: int = 4, seed: int = 1, max_iter: int = 10) -> tuple[Fit, float]:
     """Groups by words, with the accuracy against language."""
     net = group_word(spark, sf_dir)
     net = Network(cut(net.links, "links"), cut(word_peers(spark, sf_dir), "peers") if ranker == "authority" else None)
-    fit = MutualRefiner(k, AuthorityRanker(0.95, 5) if ranker == "authority" else SimpleRanker(), seed=seed, max_iter=max_iter).fit(net)
+    fit = MutualRefiner(k, AuthorityRanker(0.95, 5) if ranker == "authority" else SimpleRanker(), seed=seed, max_iter=max_iter, on_empty="reseed").fit(net)
     return fit, measures.nmi_of(fit.labels, group_truth(spark, sf_dir))
 
 
 def documents_by_language(spark: SparkSession, sf_dir: str, max_iter: int = 8) -> float:
     """The finer target: single documents."""
     net = Network(cut(document_word(spark, sf_dir).links, "links"))
-    fit = MutualRefiner(4, seed=1, max_iter=max_iter, final_rank=False).fit(net)
+    fit = MutualRefiner(4, seed=1, max_iter=max_iter, final_rank=False, on_empty="reseed").fit(net)
     return measures.nmi_of(fit.labels, table(spark, sf_dir, "documents").select(F.col("doc_id").alias("x"), F.col("lang").alias("t")))
 
 
 def web(spark: SparkSession, sf_dir: str, k: int = 4) -> Fit:
-    return MutualRefiner(k, seed=1, max_iter=5).fit(Network(cut(page_href(spark, sf_dir).links, "links")))
+    return MutualRefiner(k, seed=1, max_iter=5, on_empty="reseed").fit(Network(cut(page_href(spark, sf_dir).links, "links")))
+
+
+def host_href(spark: SparkSession, sf_dir: str) -> Network:
+    return Network.from_observations(hrefs(table(spark, sf_dir, "pages"), F.parse_url("url", F.lit("HOST")).alias("host")), "host", "href")
 
 
 def junk_resistant(spark: SparkSession, sf_dir: str, rounds: int = 10) -> tuple[DataFrame, DataFrame]:
@@ -243,14 +270,17 @@ def junk_resistant(spark: SparkSession, sf_dir: str, rounds: int = 10) -> tuple[
     return WalkRanker(0.85, rounds).scores(both), WalkRanker(0.85, rounds, good).scores(both)
 
 
-def nearest_neighbours(spark: SparkSession, sf_dir: str, n: int = 10) -> DataFrame:
-    """(y1, y2, w) of each vector's ``n`` nearest by cosine, ties by id: blocks of vectors against all, in numpy."""
+def nearest_neighbours(spark: SparkSession, sf_dir: str, n: int = 10, tile: int = 512) -> DataFrame:
+    """(y1, y2, w) of each vector's ``n`` nearest by cosine, ties by id: tiles of ``tile`` vectors, packed to a row each, in pairs."""
     import numpy as np
     import pandas as pd
 
     rows = table(spark, sf_dir, "embeddings").select("vec_id", "embedding")
-    side = rows.groupBy(F.pmod(F.col("vec_id"), F.lit(64)).alias("part")).agg(F.collect_list("vec_id").alias("ids"), F.flatten(F.collect_list("embedding")).alias("flat"))
-    pairs = side.select(F.col("part").alias("p"), "ids", "flat").crossJoin(side.select(F.col("part").alias("q"), F.col("ids").alias("jds"), F.col("flat").alias("glat")))
+    tiles = max(1, -(-rows.count() // tile))
+    side = rows.groupBy(F.pmod(F.xxhash64("vec_id"), F.lit(tiles)).alias("part")).agg(F.collect_list(F.struct("vec_id", "embedding")).alias("rows"))
+    side = cut(side.select("part", F.col("rows.vec_id").alias("ids"), F.flatten(F.col("rows.embedding")).alias("flat")), "tiles")
+    left = side.select(F.col("part").alias("p"), "ids", "flat", F.explode(F.sequence(F.lit(0), F.lit(tiles - 1))).alias("part"))
+    pairs = left.join(side.select("part", F.col("ids").alias("jds"), F.col("flat").alias("glat")), "part").repartition(min(tiles * tiles, 2000), "p", "part")
 
     def best(batches):
         for batch in batches:
@@ -270,7 +300,7 @@ def nearest_neighbours(spark: SparkSession, sf_dir: str, n: int = 10) -> DataFra
 def negative_control(spark: SparkSession, sf_dir: str) -> float:
     """Labels that carry no signal: accuracy near what chance gives."""
     net = Network(cut(Network.one_type(nearest_neighbours(spark, sf_dir)).links, "links"))
-    fit = MutualRefiner(10, seed=1, max_iter=4, final_rank=False, max_restarts=20).fit(net)
+    fit = MutualRefiner(10, seed=1, max_iter=4, final_rank=False, on_empty="reseed").fit(net)
     return measures.nmi_of(fit.labels, table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("x"), F.col("label").alias("t")))
 
 
@@ -280,7 +310,7 @@ def pruning(spark: SparkSession, sf_dir: str, cuts: tuple[float, ...] = (0.0, 0.
     for q in cuts:
         small = Network(cut((net.prune_attributes(q) if q else net).links, "links"))
         began = time.time()
-        fit = MutualRefiner(4, seed=1, max_iter=5, final_rank=False, max_restarts=20).fit(small)
+        fit = MutualRefiner(4, seed=1, max_iter=5, final_rank=False, on_empty="reseed").fit(small)
         out.append((q, small.links.count(), measures.nmi_of(fit.labels, truth), time.time() - began))
     return rows_of(spark, out, "quantile double, links long, nmi double, seconds double")
 
@@ -288,32 +318,33 @@ def pruning(spark: SparkSession, sf_dir: str, cuts: tuple[float, ...] = (0.0, 0.
 def warm_starts(spark: SparkSession, sf_dir: str) -> DataFrame:
     """(start, n_iter, nmi): a random start against two seed targets for each cluster."""
     net, truth = Network(cut(group_word(spark, sf_dir).links, "links")), cut(group_truth(spark, sf_dir), "truth")
-    code = F.when(F.col("t") == "de", 0).when(F.col("t") == "en", 1).when(F.col("t") == "es", 2).otherwise(3)
-    seeds = truth.withColumn("r", F.row_number().over(Window.partitionBy("t").orderBy("x"))).filter("r <= 2").select("x", code.alias("k"))
+    seeds = truth.withColumn("r", F.row_number().over(Window.partitionBy("t").orderBy("x"))).filter("r <= 2").select("x", language_number(F.col("t")).alias("k"))
     out = []
     for name, init in (("random", "random"), ("seeds", loop.seeded_labels(net, cut(seeds, "seeds"), 4))):
-        fit = MutualRefiner(4, init=init, seed=1, final_rank=False).fit(net)
+        fit = MutualRefiner(4, init=init, seed=1, final_rank=False, on_empty="reseed").fit(net)
         out.append((name, fit.n_iter, measures.nmi_of(fit.labels, truth)))
     return rows_of(spark, out, "start string, n_iter int, nmi double")
 
 
+def rank_starts(spark: SparkSession, sf_dir: str, tol: float = 1e-3, most: int = 10, max_iter: int = 4) -> DataFrame:
+    """(start, rank_rounds, n_iter): rounds of the authority ranking to ``tol`` over a fit, by what each ranking starts from."""
+    net, out = Network(cut(supplier_part(spark, sf_dir).links, "links")), []
+    for start in ("uniform", "simple", "previous"):
+        fit = MutualRefiner(3, AuthorityRanker(1.0, most, tol, start), init="modulo", max_iter=max_iter, final_rank=False, on_empty="reseed").fit(net)
+        out.append((start, sum(h["rank_rounds"] for h in fit.history), fit.n_iter))
+    return rows_of(spark, out, "start string, rank_rounds int, n_iter int")
+
+
 def target_choice_ablation(spark: SparkSession) -> DataFrame:
     """(target, n_iter, nmi): clustering the smaller and the larger type of a planted network."""
     net, truth = planted_network(spark, 1, seed=1)
     out = []
     for name, n, t in (("smaller", net, truth), ("larger", net.transpose(), net.links.select(F.col("y").alias("x")).distinct().withColumn("t", F.floor(F.col("x") / 1000000)))):
-        fit = MutualRefiner(3, seed=1, final_rank=False, allow_large_target=True).fit(n)
+        fit = MutualRefiner(3, seed=1, final_rank=False, allow_large_target=True, on_empty="reseed").fit(n)
         out.append((name, fit.n_iter, measures.nmi_of(fit.labels, t)))
     return rows_of(spark, out, "target string, n_iter int, nmi double")
 
 
-def fold_in(spark: SparkSession, sf_dir: str, name: str, key: str) -> DataFrame:
-    """(x, k, c*) of benchmark items or conversations by the words they share with clustered groups."""
-    net = Network(cut(group_word(spark, sf_dir).links, "links"))
-    fit = MutualRefiner(4, init=language_start(net, 4), max_iter=4, final_rank=False).fit(net)
-    return fit.predict(Network.from_observations(words(table(spark, sf_dir, name), key), key, "word"))
-
-
 def typed_links(spark: SparkSession, sf_dir: str) -> DataFrame:
     nets = star(spark, sf_dir)
     parts = [n.links.select(F.lit("supplier").alias("src_type"), F.col("x").cast("string").alias("src"), F.lit(t).alias("dst_type"), F.col("y").cast("string").alias("dst"), "w") for n, t in zip(nets[:2], ("part", "customer"), strict=True)]
