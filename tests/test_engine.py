@@ -4,7 +4,8 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from typedlinks.operators import baselines, geometry, loop, measures, mixture
+from typedlinks import workloads
+from typedlinks.operators import baselines, dense as small, geometry, loop, measures, mixture
 from typedlinks.operators.loop import EmptyCluster, MutualRefiner
 from typedlinks.operators.network import Network, choose_target
 from typedlinks.operators.rank import AuthorityRanker, HubAuthorityRanker, SimpleRanker, WalkRanker, assert_ranking, global_shares, one_cluster, propagate
@@ -179,3 +180,68 @@ def test_planted_source(spark):
     spark.dataSource.register(synth.planted_source())
     got = spark.read.format("planted").option("setting", 2).option("partitions", 3).load()
     assert got.count() == 3 * synth.SETTINGS[2].links
+
+
+def test_restart_and_reseed(spark):
+    """A given start that loses a cluster: another start, or the target farthest from its centre."""
+    rows = [(i, j, 1) for i in range(6) for j in range(5)] + [(6, 10 + j, 2) for j in range(5)] + [(6, 0, 1)]
+    net = Network(spark.createDataFrame(rows, "x long, y long, w long"))
+    start = spark.createDataFrame([(i, i % 3) for i in range(6)] + [(6, 2)], "x long, k int")
+    fit = MutualRefiner(3, init=start, max_iter=4, on_empty="reseed", final_rank=False).fit(net)
+    assert {r.k for r in fit.labels.collect()} == {0, 1, 2}
+    with pytest.raises(EmptyCluster, match="2 starts"):
+        MutualRefiner(3, init=start, max_iter=2, max_restarts=1, final_rank=False).fit(Network(net.links.filter("x < 6")))
+    labels = spark.createDataFrame([(1, 0), (2, 0), (3, 1)], "x long, k int")
+    dist = spark.createDataFrame([(1, 0, 0.1), (2, 0, 0.3), (3, 1, 0.3), (1, 1, 9.0)], "x long, k int, distance double")
+    assert {r.x: r.k for r in geometry.reseeded(labels, dist, 4).collect()} == {1: 0, 2: 2, 3: 3}
+
+
+def test_ranks_go_on_from_the_last_round(spark):
+    links = synth.sampled_links(spark, synth.Planted(nx=4, ny=30, density=30), seed=2).cache()
+    rounds = {}
+    for start in ("uniform", "previous"):
+        fit = MutualRefiner(3, AuthorityRanker(1.0, 6, 1e-2, start), init="modulo", max_iter=2, eps=-1.0, on_empty="reseed", final_rank=False).fit(Network(links))
+        rounds[start] = [h["rank_rounds"] for h in fit.history]
+    assert rounds["previous"][0] == rounds["uniform"][0] and sum(rounds["previous"]) <= sum(rounds["uniform"])
+
+
+def test_small_networks_in_tasks_follow_the_operators(spark):
+    x, y, w, truth = synth.sampled_arrays(synth.Varied(density=30, targets=(4, 5, 3), attributes=(40, 50, 30)), 3)
+    net, ids = small.Small.of(x, y, w)
+    links = Network(spark.createDataFrame([tuple(map(int, r)) for r in zip(x, y, w, strict=True)], "x long, y long, w long"))
+    start = np.arange(len(ids)) % 3
+    label = net.step(net.step(start, 3), 3)
+    given = spark.createDataFrame([(int(i), int(k)) for i, k in zip(ids, start, strict=True)], "x long, k int")
+    fit = MutualRefiner(3, init=given, max_iter=2, eps=-1.0, final_rank=False).fit(links)
+    assert [r.k for r in fit.labels.orderBy("x").collect()] == label.tolist()
+    assert net.refine(3, 5)[0] is None or len(net.refine(3, 5)[0]) == len(ids)
+    for r in (2, 3):
+        mine = {(q.a, q.b): q.s for q in baselines.simrank_targets(links, rounds=r).collect()}
+        theirs = {(q.a, q.b): q.s for q in baselines.simrank(links, rounds=r)[0].collect()}
+        s = net.simrank(rounds=r)
+        for i, a in enumerate(ids.tolist()):
+            for j, b in enumerate(ids.tolist()):
+                assert mine.get((a, b), 0.0) == pytest.approx(theirs.get((a, b), 0.0)) == pytest.approx(s[i, j])
+    jac = {(q.a, q.b): q.s for q in baselines.jaccard(links).collect()}
+    s = net.jaccard()
+    assert all(jac.get((a, b), 0.0) == pytest.approx(s[i, j]) for i, a in enumerate(ids.tolist()) for j, b in enumerate(ids.tolist()))
+    t = truth(ids)
+    other = measures.nmi_of(spark.createDataFrame(list(zip(ids.tolist(), label.tolist(), strict=True)), "x long, k int"), spark.createDataFrame(list(zip(ids.tolist(), t.tolist(), strict=True)), "x long, t long"))
+    assert small.nmi(label, t) == pytest.approx(other)
+
+
+def test_reported_trends(spark):
+    """Authority beats simple, separation and density help, Jaccard is the weakest where clusters are hard to tell."""
+    nmi = {(r.setting, r.algorithm): r.nmi for r in workloads.accuracy(spark, runs=20).collect()}
+    assert all(nmi[s, "authority"] > nmi[s, "simple"] - 0.01 for s in range(1, 6))
+    for a in ("simple", "authority", "jaccard_ncut"):
+        assert nmi[3, a] > nmi[1, a] > nmi[2, a] and nmi[4, a] > nmi[1, a] > nmi[5, a]
+    assert all(nmi[s, a] > nmi[s, "jaccard_ncut"] for s in (2, 5) for a in ("simple", "authority"))
+    poor = {r.algorithm: r.nmi for r in workloads.accuracy(spark, settings=(5,), runs=20, density=40).collect()}
+    assert min(poor["simple"], poor["authority"]) > max(poor["simrank_ncut"], poor["jaccard_ncut"])
+
+
+def test_simrank_grows_faster_than_refinement(spark):
+    took = {(r.factor, r.algorithm): r.seconds for r in workloads.scaling(spark, factors=(2, 16)).collect()}
+    growth = lambda a: took[16, a] / took[2, a]
+    assert growth("simrank_ncut") > growth("authority")

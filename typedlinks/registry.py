@@ -833,7 +833,7 @@ def experiment_accuracy(spark, d):
 @query()
 def experiment_poor_data(spark, d):
     """Forty links a target."""
-    return rounded(W.accuracy(spark, density=40), "nmi", "spread")
+    return rounded(W.accuracy(spark, settings=(1, 4, 5), density=40), "nmi", "spread")
 
 
 @query()
