@@ -328,9 +328,9 @@ def warm_starts(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def rank_starts(spark: SparkSession, sf_dir: str, tol: float = 1e-3, most: int = 10, max_iter: int = 4) -> DataFrame:
     """(start, rank_rounds, n_iter): rounds of the authority ranking to ``tol`` over a fit, by what each ranking starts from."""
-    net, out = Network(cut(supplier_part(spark, sf_dir).links, "links")), []
+    net, out = Network(cut(group_word(spark, sf_dir).links, "links")), []
     for start in ("uniform", "simple", "previous"):
-        fit = MutualRefiner(3, AuthorityRanker(1.0, most, tol, start), init="modulo", max_iter=max_iter, final_rank=False, on_empty="reseed").fit(net)
+        fit = MutualRefiner(4, AuthorityRanker(1.0, most, tol, start), seed=1, max_iter=max_iter, final_rank=False, on_empty="reseed").fit(net)
         out.append((start, sum(h["rank_rounds"] for h in fit.history), fit.n_iter))
     return rows_of(spark, out, "start string, rank_rounds int, n_iter int")
 
