@@ -22,7 +22,7 @@ LOT, FRONT = 1 << 16, 1 << 18
 #: Fingerprints that one task compares within one group; larger groups are dealt out in pairs of chunks.
 CHUNK = 1024
 #: Texts whose shingles are counted to find frequent ones, and the most of these that are held.
-SAMPLE, FREQUENT = 8000, 100_000
+SAMPLE, FREQUENT = 32_000, 100_000
 #: Columns of a set's parities, 64 buckets each.
 PARITIES = [f"odd{i}" for i in range(8)]
 #: Rows of two or three longs that may go to every task: some 5 MB.
