@@ -401,12 +401,13 @@ def fingerprint_pairs(nodes: DataFrame, budget: int = 4, chunk: int = CHUNK) ->
     return both.select(F.greatest("anode", "bnode").alias("u"), F.least("anode", "bnode").alias("v")).distinct()
 
 
-def near_roots(nodes: DataFrame, sets: Callable[[DataFrame], DataFrame], similarity: float, chunk: int = CHUNK, stars: int = 6, ample: int = 64) -> DataFrame:
+def near_roots(nodes: DataFrame, sets: Callable[[DataFrame], DataFrame], similarity: float, chunk: int = CHUNK, stars: int = 6, ample: tuple[int, int] = (8, 64)) -> DataFrame:
     """(node, root) of each of ``nodes`` that is alike to another, over links of ``similarity`` or more.
 
     ``sets`` gives (node, grams) of some nodes. The trie join of fingerprints names pairs, those that are alike by their
     sets are linked. Sets in different groups then meet by the shingles of their prefixes. While all pairs of a shingle
-    would be over ``ample`` times the sets and rounds still link many, each set is compared with one of them, in rounds.
+    would be over ``ample`` times the sets (first before any round, then after one) and rounds still link many, each set is
+    compared with one of them, in rounds, so that large groups are joined by few pairs.
     At last all pairs of sets that share a shingle and are in different groups are compared. So each pair that may be
     alike is compared by its sets, or its groups are joined already.
     """
@@ -428,7 +429,7 @@ def near_roots(nodes: DataFrame, sets: Callable[[DataFrame], DataFrame], similar
         shared = now.drop("root")
         groups = now.groupBy("gram").agg(F.count(F.lit(1)).alias("n"), F.approx_count_distinct("root").alias("roots"))
         n, squared, apart = groups.agg(F.sum("n"), F.sum(F.col("n") * F.col("n")), F.max("roots")).first()
-        last = k == stars or (n or 0) * ample >= (squared or 0) or (found is not None and found * 8 < apart)
+        last = k == stars or (n or 0) * ample[k > 0] >= (squared or 0) or (found is not None and found * 8 < apart)
         if last:
             held = now.join(nodes.select("node", *PARITIES), "node")
             a, b = (held.select("gram", *(F.col(c).alias(side + c) for c in ("node", "size", "pos", "root", *PARITIES))) for side in ("a", "b"))
