@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions.vec import names
 from ..operators.network import Network
-from ..sources.store import state_root
+from ..sources.store import cleared, state_root
 
 EVENTS = "event_id long, ts timestamp, user_id long, event_type string, value double, props string"
 
@@ -95,11 +95,24 @@ def late_rows(events: DataFrame, late: str = "1 hour") -> DataFrame:
 
 
 def run_to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
-    """All of a stream's available input through a memory sink, as a batch DataFrame."""
-    spark, name = stream.sparkSession, f"stream_{uuid.uuid4().hex}"
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{state_root(spark)}/{name}").trigger(availableNow=True).start()
+    """All of a stream's available input as a batch DataFrame over files that its tasks wrote: nothing comes to the driver.
+
+    A micro-batch has its own folder, so one that is repeated writes over itself; in mode "complete" the last one counts.
+    """
+    spark, schema, root = stream.sparkSession, stream.schema, f"{state_root(stream.sparkSession)}/stream-{uuid.uuid4().hex}"
+    done: list[str] = []
+
+    def keep(batch: DataFrame, epoch: int) -> None:
+        path = f"{root}/{epoch}"
+        batch.write.mode("overwrite").parquet(path)
+        old = [p for p in done if p != path] if mode == "complete" else []
+        done[:] = [path] if mode == "complete" else [*(p for p in done if p != path), path]
+        for p in old:
+            cleared(spark, p)
+
+    q = stream.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{root}/checkpoint").trigger(availableNow=True).start()
     q.awaitTermination()
-    return spark.table(name)
+    return spark.read.schema(schema).parquet(*done) if done else spark.createDataFrame([], schema)
 
 
 def refit_each_batch(events: DataFrame, refit: Callable[[Network, DataFrame | None], DataFrame], x: str = "event_type", y: str = "user_id") -> DataFrame:
